@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+from ontorank.llm.decontaminate import OP5_SQL, op5_decontaminate
 from ontorank.llm.language import op2_language
 from ontorank.llm.licenses import op10_license_scan
 from ontorank.llm.mixing import OP7_SQL, op7_mixing
@@ -9,5 +10,5 @@ from ontorank.llm.token_counts import op1_token_counts
 from ontorank.llm.toxicity import op4_toxicity
 from ontorank.llm.urls import OP3_SQL, op3_url_filter
 
-QUERIES = {f.__name__: f for f in (op1_token_counts, op2_language, op3_url_filter, op4_toxicity, op7_mixing, op10_license_scan)}
-ORACLE_SQL: dict[str, str] = {"op3_url_filter": OP3_SQL, "op7_mixing": OP7_SQL}
+QUERIES = {f.__name__: f for f in (op1_token_counts, op2_language, op3_url_filter, op4_toxicity, op5_decontaminate, op7_mixing, op10_license_scan)}
+ORACLE_SQL: dict[str, str] = {"op3_url_filter": OP3_SQL, "op5_decontaminate": OP5_SQL, "op7_mixing": OP7_SQL}
