@@ -26,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from ontorank.llm.common import table
+from ontorank.llm.common import materialize, table
 
 #: Vectors that centroids are fitted on, at most: those of smallest hash.
 FIT_VECTORS = 20_000
@@ -120,6 +120,22 @@ def choose(lists: Lists, x: np.ndarray, most: int, ratio: float) -> tuple[np.nda
     return np.array(rows, int), np.array(cols, int)
 
 
+def boundaries(lists: Lists, x: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """As choose(), for the vectors to be indexed: against all centroids at once, which is faster for many vectors."""
+    rows, cols = [np.zeros(0, int)], [np.zeros(0, int)]
+    c = lists.centroids
+    most = min(REPLICAS, len(c))
+    for i in range(0, len(x), 4096):
+        part = x[i : i + 4096]
+        d = np.maximum((part * part).sum(1)[:, None] - 2 * part @ c.T + (c * c).sum(1), 0)
+        best = np.argpartition(d, most - 1, axis=1)[:, :most]
+        own = np.take_along_axis(d, best, 1)
+        r, j = np.nonzero(own <= NEAR * NEAR * own.min(1, keepdims=True) + 1e-12)
+        rows.append(r + i)
+        cols.append(best[r, j])
+    return np.concatenate(rows), np.concatenate(cols)
+
+
 def classes_of(vectors: DataFrame, keep: int) -> DataFrame:
     """The different usable vectors: class_id (their smallest id), vector, and ids (the smallest `keep`)."""
     v = vectors.select(F.col("vec_id").cast("long").alias("vec_id"), F.col("embedding").cast("array<double>").alias("vector")).where(F.col("vec_id").isNotNull() & F.col("vector").isNotNull())
@@ -134,8 +150,6 @@ def classes_of(vectors: DataFrame, keep: int) -> DataFrame:
 
 def search(vectors: DataFrame, query_ids: DataFrame, k: int = 10) -> DataFrame:
     """query_id, rank, vec_id, score: for each query (query_ids: vec_id) its k nearest of all other vectors (vec_id, embedding)."""
-    from ontorank.llm.common import materialize
-
     spark = vectors.sparkSession
     classes = materialize(classes_of(vectors, k + 1), "vector-classes")
     n = classes.count()
@@ -146,22 +160,22 @@ def search(vectors: DataFrame, query_ids: DataFrame, k: int = 10) -> DataFrame:
     x = np.array(sample.toPandas()["vector"].to_list(), float)
     sent = spark.sparkContext.broadcast(fit(x, n))
 
-    def assign(most: int, ratio: float):
+    def assign(queries: bool):
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             for b in batches:
                 x = b.column("vector").flatten().to_numpy(zero_copy_only=False).reshape(b.num_rows, -1) if b.num_rows else np.zeros((0, 1))
-                rows, cols = choose(sent.value, x, most, ratio)
+                rows, cols = choose(sent.value, x, PROBES, RATIO) if queries else boundaries(sent.value, x)
                 at = pa.array(rows)
                 yield pa.RecordBatch.from_arrays([*(c.take(at) for c in b.columns), pa.array(cols.astype(np.int32))], [*b.schema.names, "list"])
 
         return run
 
-    postings = classes.mapInArrow(assign(REPLICAS, NEAR), "class_id long, vector array<double>, ids array<long>, list int")
+    postings = classes.mapInArrow(assign(False), "class_id long, vector array<double>, ids array<long>, list int")
     usable = vectors.select(F.col("vec_id").cast("long").alias("query_id")).join(query_ids.select(F.col("vec_id").cast("long").alias("query_id")).distinct(), "query_id", "left_semi").distinct()
     members = vectors.select(F.col("vec_id").cast("long").alias("query_id"), F.transform(F.col("embedding").cast("array<double>"), lambda x: x + F.lit(0.0)).alias("vector")).join(usable, "query_id")
     asked = members.join(classes.select("vector", "class_id"), "vector").select("query_id", "class_id").distinct()
     # each different query vector is searched once
-    queries = classes.join(asked.select("class_id").distinct(), "class_id", "left_semi").select("class_id", "vector").mapInArrow(assign(PROBES, RATIO), "class_id long, vector array<double>, list int")
+    queries = classes.join(asked.select("class_id").distinct(), "class_id", "left_semi").select("class_id", "vector").mapInArrow(assign(True), "class_id long, vector array<double>, list int")
     postings, queries = materialize(postings, "vector-lists"), materialize(queries, "vector-queries")
     # at most MOST_LISTS rows each
     slices = {r["list"]: -(-r["count"] // SLICE) for r in postings.groupBy("list").count().collect()}
