@@ -18,7 +18,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ontorank.llm.common import ascii_lower, table
+from ontorank.llm.common import ascii_lower, materialize, table
 
 WIDTH = 10
 BROADCAST_WINDOWS = 200_000
@@ -85,6 +85,12 @@ def decontaminate(docs: DataFrame, items: DataFrame, width: int = WIDTH, broadca
     return out.select("doc_id", "n_words", "n_hit", F.size("item_ids").cast("long").alias("n_items"), F.sha2(F.array_join("item_ids", ",").cast("binary"), 256).alias("items_sha256"), (F.col("n_hit") > 0).alias("contaminated"), "item_ids", "hits")
 
 
+def without_leaks(docs: DataFrame, items: DataFrame, broadcast_ids: int = 2_000_000) -> DataFrame:
+    """The rows of docs, with all columns, that hold no window of any item. The ids to go are broadcast behind a check of their number."""
+    found = materialize(decontaminate(docs, items).where("contaminated").select(F.col("doc_id").alias("leak_id")), "leaks")
+    return docs.join(F.broadcast(found) if found.count() <= broadcast_ids else found, F.col("doc_id").eqNullSafe(F.col("leak_id")), "left_anti")
+
+
 def op5_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontaminate(table(spark, sf_dir, "documents", "doc_id", "text"), table(spark, sf_dir, "benchmark", "item_id", "text")).drop("item_ids", "hits")
 

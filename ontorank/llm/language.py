@@ -194,35 +194,49 @@ def vocabulary(model_path: str) -> list[str]:
     return [sp.id_to_piece(i) for i in range(sp.get_piece_size()) if not (sp.is_control(i) or sp.is_unknown(i) or sp.is_byte(i))]
 
 
+def predicted(texts: pa.Array, model: Model) -> tuple[list[str], np.ndarray]:
+    """Language and score of each text."""
+    n = len(texts)
+    rows, words, number = words_of(texts)
+    if not model.languages:
+        return ["und"] * n, np.zeros(n)
+    total = np.tile(np.log(model.prior), (n, 1))
+    has = np.zeros(n, bool)
+    has[rows] = True
+    each = log_likelihood(words, model)
+    for x in range(len(model.languages)):
+        total[:, x] += np.bincount(rows, each[number, x], n)
+    odds = np.exp(total - total.max(1, keepdims=True))
+    return [model.languages[i] if h else "und" for i, h in zip(total.argmax(1), has)], np.where(has, 1 / odds.sum(1), 0.0)
+
+
 def identify(docs: DataFrame, model: Model) -> DataFrame:
     """doc_id, held_out, lang_pred, score of each row of docs (doc_id, text). The model's size is fixed by the vocabulary."""
     sent = docs.sparkSession.sparkContext.broadcast(model)
     kind = docs.schema["doc_id"].dataType.simpleString()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        model = sent.value
         for big in batches:
             for b in slices(big, "text", 24 << 20):
-                n = b.num_rows
-                rows, words, number = words_of(b.column("text"))
-                total = np.tile(np.log(model.prior), (n, 1)) if model.languages else np.zeros((n, 0))
-                has = np.zeros(n, bool)
-                has[rows] = True
-                if model.languages:
-                    each = log_likelihood(words, model)
-                    for x in range(len(model.languages)):
-                        total[:, x] += np.bincount(rows, each[number, x], n)
-                    best = total.argmax(1)
-                    odds = np.exp(total - total.max(1, keepdims=True))
-                    score = np.where(has, odds.max(1) / odds.sum(1), 0.0)
-                    pred = [model.languages[i] if h else "und" for i, h in zip(best, has)]
-                else:
-                    score, pred = np.zeros(n), ["und"] * n
-                yield pa.RecordBatch.from_arrays([b.column("doc_id"), b.column("held_out"), pa.array(pred, pa.string()), pa.array(score)], ["doc_id", "held_out", "lang_pred", "score"])
+                pred, score = predicted(b.column("text"), sent.value)
+                yield pa.RecordBatch.from_arrays([b.column("doc_id"), b.column("held_out"), pa.array(pred, pa.string()), pa.array(score, pa.float64())], ["doc_id", "held_out", "lang_pred", "score"])
 
     return docs.select("doc_id", "text", held_out(F.col("doc_id")).alias("held_out")).mapInArrow(run, f"doc_id {kind}, held_out boolean, lang_pred string, score double")
 
 
+def with_language(docs: DataFrame, model: Model, least: float = 0.4) -> DataFrame:
+    """The rows of docs, with all columns, whose text is in a learned language by a score of `least` or more. Nothing is shuffled."""
+    sent = docs.sparkSession.sparkContext.broadcast(model)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for big in batches:
+            for b in slices(big, "text", 24 << 20):
+                pred, score = predicted(b.column("text"), sent.value)
+                yield b.filter(pa.array([p != "und" and s >= least for p, s in zip(pred, score)], pa.bool_()))
+
+    return docs.mapInArrow(run, docs.schema)
+
+
 def fit_on(docs: DataFrame, most: int = FIT_DOCS) -> Model:
     from ontorank import _tokenizer_assets
 

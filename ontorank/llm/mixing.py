@@ -65,11 +65,12 @@ def boundary(sums: DataFrame, budgets: DataFrame, level: int) -> DataFrame:
     return found.select("k", F.coalesce("x.b", F.lit(1 << BITS).cast("long")).alias(f"b{level}"), F.coalesce("x.remainder", F.lit(0.0)).alias("remainder"), F.coalesce("x.words", F.lit(0).cast("long")).alias("words"))
 
 
-def mix(docs: DataFrame) -> DataFrame:
-    """doc_id, size, source_size, target, taken of each row of docs (doc_id, text, source)."""
+def mix(docs: DataFrame, keep: tuple[str, ...] = ()) -> DataFrame:
+    """doc_id, size, source_size, target, taken, and the columns to keep, of each row of docs (doc_id, text, source)."""
     digest = F.conv(F.substring(F.md5(F.coalesce(F.col("doc_id").cast("string"), F.lit("null")).cast("binary")), 1, 8), 16, 10).cast("long")
     # k: the source as a key that is never null
-    sized = docs.select("doc_id", "source", F.coalesce(F.concat(F.lit("+"), "source"), F.lit("")).alias("k"), words_in(F.col("text")).alias("size"), F.shiftright(digest, 32 - BITS * LEVELS).alias("h"))
+    hashed = ["doc_id", F.coalesce(F.concat(F.lit("+"), "source"), F.lit("")).alias("k"), words_in(F.col("text")).alias("size"), F.shiftright(digest, 32 - BITS * LEVELS).alias("h")]
+    sized = docs.select("source", *hashed)
     first = sized.groupBy("k", "source", bucket(1).alias("b")).agg(F.sum("size").alias("words"))
     plan = targets(first.groupBy("k", "source").agg(F.sum("words").alias("source_size")))
     whole = F.when(F.col("source_size") > 0, F.least(F.floor(F.col("target") / F.col("source_size")), F.lit(MOST_REPEATS))).otherwise(F.lit(0)).cast("long")
@@ -89,8 +90,10 @@ def mix(docs: DataFrame) -> DataFrame:
     nearer = F.when((F.col("words") > 0) & (F.col("words") - F.col("remainder") < F.col("remainder")), 1).otherwise(0)
     threshold = sum((F.col(f"b{n}") * (1 << BITS * (LEVELS - n)) for n in range(1, LEVELS + 1)), nearer).cast("long")
     plan = plan.join(cut.select("k", threshold.alias("threshold")), "k").select("k", "source_size", "target", "whole", F.when(F.col("remainder") > 0, F.col("threshold")).otherwise(F.lit(0)).alias("threshold"))
-    out = sized.select("doc_id", "k", "size", "h").join(F.broadcast(plan), "k")  # a row for each source
-    return out.select("doc_id", "size", "source_size", "target", (F.col("size") * (F.col("whole") + (F.col("h") < F.col("threshold")).cast("long"))).alias("taken"))
+    if keep:
+        sized = docs.select(*keep, *hashed)
+    out = sized.select("doc_id", *keep, "k", "size", "h").join(F.broadcast(plan), "k")  # a row for each source
+    return out.select("doc_id", *keep, "size", "source_size", "target", (F.col("size") * (F.col("whole") + (F.col("h") < F.col("threshold")).cast("long"))).alias("taken"))
 
 
 def op7_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -213,6 +213,19 @@ def judge(docs: DataFrame, grammar: Grammar, threshold: float = 0.7) -> DataFram
     return out.select("doc_id", "held_out", "score", (F.col("score") >= threshold).cast("int").alias("predicted"), "kinds")
 
 
+def without_toxic(docs: DataFrame, grammar: Grammar, threshold: float = 0.7) -> DataFrame:
+    """The rows of docs, with all columns, that score below the threshold. Nothing is shuffled."""
+    sent = docs.sparkSession.sparkContext.broadcast((grammar.stems, grammar.words, grammar.weights))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        g = Grammar(*sent.value)
+        for b in batches:
+            counts = np.array([g.matches(t.as_py()) for t in b.column("text")], float)
+            yield b.filter(pa.array(g.score(counts) < threshold if b.num_rows else [], pa.bool_()))
+
+    return docs.mapInArrow(run, docs.schema)
+
+
 def op4_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents", "doc_id", "text")
     return judge(docs, learn(docs, table(spark, sf_dir, "labels", "doc_id", "toxic")))
