@@ -11,8 +11,10 @@ fall into components; blocks that hold one component are done. A second pivot fo
 every row outside a block's largest component against all rows of other components in it. No link between different
 components can be missed, and rows of one component need no more links to be found.
 
-Which columns are common is counted over all documents, on the first sixteenth of their columns. It only sets the order: any
-set of common columns gives the same links.
+Which columns are common is counted over all columns of all documents: tasks send sorted arrays of hash prefixes, four
+bytes a column, and groups of prefixes are added up apart. It only sets the order: any set of common columns gives the same
+links. Before overlaps are counted, a pair's bound is checked on small bitmaps of its rows: the bits in which parities of
+two rows differ are no more than the columns in which the rows do.
 
 Defined cases: documents without words or text have n_shingles 0 and are their own component; those of fewer words than
 `width` have one n-gram, their whole sequence; rows without doc_id get their count and a null component; rows that share
@@ -36,8 +38,10 @@ from ontorank.llm.common import materialize, slices, table
 WIDTH, PERCENT = 5, 75
 #: Ids that are broadcast, at most; more are joined by shuffle.
 BROADCAST_IDS = 2_000_000
-#: Columns in the short prefixes of this many documents are common; of them, so many of the commonest are told to all tasks.
-COMMON, MOST_COMMON = 16, 1_000_000
+#: Columns of this many documents are common; of them, so many of the commonest are told to all tasks (8 bytes each).
+COMMON, MOST_COMMON = 8, 1_000_000
+#: Columns that a group adds up, about; bits of the largest bitmap.
+GROUP, MOST_BITS = 4_000_000, 1 << 13
 
 
 def mixed(h: np.ndarray) -> np.ndarray:
@@ -80,8 +84,25 @@ def prefix_size(n: int, percent: int) -> int:
     return n + (-n * percent) // 100 + 1 if n else 0
 
 
-def summaries(docs: DataFrame, width: int, percent: int) -> DataFrame:
-    """doc_id, n_shingles, digest (of the set; null if empty) and short (the first columns by hash)."""
+def bitmap(s: np.ndarray) -> bytes:
+    """Parities of a row's columns by their low bits; twice as many bits as columns, within limits."""
+    bits = min(MOST_BITS, max(256, 1 << (2 * max(1, len(s)) - 1).bit_length()))
+    odd = np.bincount((s & np.uint64(bits - 1)).astype(np.int64), minlength=bits) & 1
+    return np.packbits(odd.astype(bool), bitorder="little").tobytes()
+
+
+def differing(x: bytes, y: bytes) -> int:
+    """Columns in which two rows differ, at least: the larger bitmap is folded to the smaller's size first."""
+    a, b = np.frombuffer(x, np.uint64), np.frombuffer(y, np.uint64)
+    if len(a) < len(b):
+        a, b = b, a
+    while len(a) > len(b):
+        a = a[: len(a) // 2] ^ a[len(a) // 2 :]
+    return int(np.bitwise_count(a ^ b).sum())
+
+
+def summaries(docs: DataFrame, width: int) -> DataFrame:
+    """doc_id, n_shingles, digest (of the set; null if empty) and bits (its bitmap)."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         import hashlib
@@ -90,13 +111,51 @@ def summaries(docs: DataFrame, width: int, percent: int) -> DataFrame:
             for b in slices(big, "text"):
                 sets = shingles(b.column("text"), width)
                 digests = [hashlib.blake2b(s.tobytes(), digest_size=16).digest() if len(s) else None for s in sets]
-                short = [s[: -(-len(s) // 16)].view(np.int64) for s in sets]
-                yield pa.RecordBatch.from_arrays([b.column("doc_id"), pa.array([len(s) for s in sets], pa.int64()), pa.array(digests, pa.binary()), pa.array(short, pa.list_(pa.int64()))], ["doc_id", "n_shingles", "digest", "short"])
+                yield pa.RecordBatch.from_arrays([b.column("doc_id"), pa.array([len(s) for s in sets], pa.int64()), pa.array(digests, pa.binary()), pa.array([bitmap(s) if len(s) else None for s in sets], pa.binary())], ["doc_id", "n_shingles", "digest", "bits"])
+
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, "doc_id long, n_shingles long, digest binary, bits binary")
+
+
+def common_columns(docs: DataFrame, total: int, width: int) -> tuple[np.ndarray, int]:
+    """Sorted prefixes of the commonest columns' hashes, and how many bits they are shifted by. total: columns of all rows."""
+    group_bits = max(5, (max(1, total) // GROUP).bit_length())
+    shift = 32 - group_bits
+
+    def send(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: list[np.ndarray] = []
+
+        def flush() -> pa.RecordBatch:
+            key, n = np.unique(np.concatenate([*held, np.zeros(0, np.uint64)]) >> np.uint64(shift), return_counts=True)
+            held.clear()
+            group, at = np.unique(key >> np.uint64(32), return_index=True)
+            edge = [*at.tolist(), len(key)]
+            low, n = (key & np.uint64(0xFFFFFFFF)).astype(np.uint32), np.minimum(n, 255).astype(np.uint8)
+            once = [low[i:j][n[i:j] == 1].tobytes() for i, j in zip(edge, edge[1:])]
+            more = [low[i:j][n[i:j] > 1].tobytes() for i, j in zip(edge, edge[1:])]
+            times = [n[i:j][n[i:j] > 1].tobytes() for i, j in zip(edge, edge[1:])]
+            return pa.RecordBatch.from_arrays([pa.array(group.astype(np.int64)), pa.array(once, pa.binary()), pa.array(more, pa.binary()), pa.array(times, pa.binary())], ["g", "once", "more", "times"])
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, "doc_id long, n_shingles long, digest binary, short array<long>")
+        for big in batches:
+            for b in slices(big, "text"):
+                held += shingles(b.column("text"), width)
+                if sum(map(len, held)) > 4_000_000:
+                    yield flush()
+        yield flush()
+
+    def add_up(key: tuple, t: pa.Table) -> pa.Table:
+        read = lambda c, kind: np.frombuffer(b"".join(t.column(c).to_pylist()), kind)
+        once, more, times = read("once", np.uint32), read("more", np.uint32), read("times", np.uint8)
+        low, at = np.unique(np.concatenate([once, more]), return_inverse=True)
+        n = np.bincount(at, np.concatenate([np.ones(len(once)), times.astype(float)]), len(low)).astype(np.int64)
+        keep = n >= COMMON
+        return pa.table({"k": (low[keep].astype(np.int64) | key[0].as_py() << 32), "n": n[keep]})
 
+    found = docs.select("text").mapInArrow(send, "g long, once binary, more binary, times binary").groupBy("g").applyInArrow(add_up, "k long, n long")
+    kept = found.orderBy(F.desc("n"), "k").limit(MOST_COMMON).select("k").toArrow().column("k").to_numpy().astype(np.int64)
+    return np.sort(kept).astype(np.uint64), shift
 
-def entries(docs: DataFrame, common: np.ndarray, width: int, percent: int) -> DataFrame:
+
+def entries(docs: DataFrame, common: np.ndarray, shift: int, width: int, percent: int) -> DataFrame:
     """h, id, n: the entries of each document's row that must be multiplied."""
     sent = docs.sparkSession.sparkContext.broadcast(common)
 
@@ -107,8 +166,9 @@ def entries(docs: DataFrame, common: np.ndarray, width: int, percent: int) -> Da
                 sets = shingles(b.column("text"), width)
                 size = np.array([len(s) for s in sets], int)
                 flat = np.concatenate(sets) if len(sets) else np.zeros(0, np.uint64)
-                at = np.searchsorted(common, flat)
-                known = common[np.minimum(at, len(common) - 1)] == flat if len(common) else np.zeros(len(flat), bool)
+                short = flat >> np.uint64(shift)
+                at = np.searchsorted(common, short)
+                known = common[np.minimum(at, len(common) - 1)] == short if len(common) else np.zeros(len(flat), bool)
                 out, end = [], np.cumsum(size)
                 for s, e, n in zip(sets, end, size):
                     late, p = known[e - n : e], prefix_size(int(n), percent)
@@ -134,6 +194,20 @@ def only(docs: DataFrame, ids: DataFrame, how: str = "left_semi") -> DataFrame:
     return docs.join(F.broadcast(ids) if ids.count() <= BROADCAST_IDS else ids, "id", how)
 
 
+def possible(pairs: DataFrame, bits: DataFrame, percent: int) -> DataFrame:
+    """Pairs (a, b) whose bitmaps (id, n, bits) leave room for enough overlap."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            n = b.column("n").to_numpy() + b.column("m").to_numpy()
+            differ = np.array([differing(x, y) for x, y in zip(b.column("x").to_pylist(), b.column("y").to_pylist())], np.int64)
+            # with d columns apart, the overlap is (n - d) / 2 and the union (n + d) / 2
+            yield b.select(["a", "b"]).filter(pa.array(100 * (n - differ) >= percent * (n + differ)))
+
+    met = pairs.join(bits.toDF("a", "n", "x"), "a").join(bits.toDF("b", "m", "y"), "b")
+    return met.mapInArrow(run, "a long, b long")
+
+
 def verified(docs: DataFrame, pairs: DataFrame, width: int, percent: int) -> DataFrame:
     """Pairs (a, b) whose overlap is enough. A row of b travels to its pivot a; both are cut from the texts again."""
     texts = only(docs, pairs.select(F.explode(F.array("a", "b")).alias("id")).distinct())
@@ -171,16 +245,17 @@ def sized(a: str, b: str, percent: int):
 
 def near_duplicates(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT) -> DataFrame:
     """doc_id, n_shingles, component_id, and n_class (documents with the same set) of each row of docs (doc_id, text)."""
-    own = materialize(summaries(docs, width, percent), "sets")
+    own = materialize(summaries(docs, width), "sets")
     classes = own.where(F.col("digest").isNotNull() & F.col("doc_id").isNotNull()).groupBy("digest").agg(F.min("doc_id").alias("rep"), F.count(F.lit(1)).alias("n_class"))
     texts = docs.select(F.col("doc_id").cast("long").alias("id"), "text").where(F.col("id").isNotNull() & F.col("text").isNotNull())
     copies = own.join(classes, "digest").where(F.col("doc_id") != F.col("rep")).select(F.col("doc_id").alias("id")).distinct()
     copies = materialize(copies.join(classes.select(F.col("rep").alias("id")).distinct(), "id", "left_anti"), "copies")
     reps = only(texts, copies, "left_anti")
-    counted = own.select(F.explode("short").alias("h")).groupBy("h").count().where(F.col("count") >= COMMON).orderBy(F.desc("count"), "h").limit(MOST_COMMON)
-    common = np.sort(counted.select("h").toArrow().column("h").to_numpy().astype(np.int64).view(np.uint64))
+    total = own.agg(F.sum("n_shingles")).collect()[0][0] or 0
+    common, shift = common_columns(reps, total, width)
+    bits = own.join(classes.select(F.col("rep").alias("doc_id"), "digest"), ["doc_id", "digest"], "left_semi").select("doc_id", "n_shingles", "bits")
     block = Window.partitionBy("h")
-    blocks = materialize(entries(reps, common, width, percent).withColumn("c", F.count(F.lit(1)).over(block)).where("c > 1").select("h", "id", "n"), "blocks")
+    blocks = materialize(entries(reps, common, shift, width, percent).withColumn("c", F.count(F.lit(1)).over(block)).where("c > 1").select("h", "id", "n"), "blocks")
     links: list[DataFrame] = []
     done: list[DataFrame] = []
     labels = None
@@ -190,7 +265,8 @@ def near_duplicates(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT)
             mixed_blocks = left.groupBy("h").agg(F.min("c").alias("lo"), F.max("c").alias("hi")).where("lo <> hi").select("h")
             left = materialize(left.join(mixed_blocks, "h", "left_semi"), "blocks-left")
         if rank < 2:
-            pivot = F.min(F.struct(F.xxhash64("id", F.lit(rank)).alias("x"), "id", "n", "c")).over(block)
+            # some row, then the smallest: with a passage that many share it has the least beside it
+            pivot = F.min(F.struct((F.xxhash64("id") if rank == 0 else F.col("n")).alias("x"), "id", "n", "c")).over(block)
             met = left.withColumn("p", pivot).select("id", "n", "c", F.col("p.id").alias("other"), F.col("p.n").alias("m"), F.col("p.c").alias("d"))
         else:
             largest = left.groupBy("h", "c").count().groupBy("h").agg(F.max(F.struct("count", "c")).alias("x")).select("h", F.col("x.c").alias("big"))
@@ -199,13 +275,13 @@ def near_duplicates(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT)
         pairs = met.where((F.col("c") != F.col("d")) & (F.col("id") != F.col("other")) & sized("n", "m", percent)).select(F.col("other").alias("a"), F.col("id").alias("b")).distinct()
         for before in done:
             pairs = pairs.join(before, ["a", "b"], "left_anti")
-        pairs = materialize(pairs, "pairs")
+        done.append(materialize(pairs, "pairs"))
+        pairs = materialize(possible(done[-1], bits, percent), "pairs-possible")
         if pairs.isEmpty():
             continue
-        done.append(pairs)
         links.append(verified(texts, pairs, width, percent))
         labels = components(reduce(DataFrame.union, links), labels)
-    out = own.join(classes, "digest", "left")
+    out = own.drop("bits").join(classes, "digest", "left")
     if labels is not None:
         out = out.join(labels.withColumnRenamed("v", "rep"), "rep", "left")
     else:
