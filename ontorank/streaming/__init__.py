@@ -1,0 +1 @@
+"""Structured Streaming over events: windows, late rows, standing queries."""
