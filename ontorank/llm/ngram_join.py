@@ -42,6 +42,8 @@ BROADCAST_IDS = 2_000_000
 COMMON, MOST_COMMON = 8, 1_000_000
 #: Columns that a group adds up, about; bits of the largest bitmap.
 GROUP, MOST_BITS = 4_000_000, 1 << 13
+#: Bytes of text that a worker cuts at a time, and columns that it holds before it sends them.
+SLICE, HELD = 2 << 20, 1_000_000
 
 
 def mixed(h: np.ndarray) -> np.ndarray:
@@ -108,7 +110,7 @@ def summaries(docs: DataFrame, width: int) -> DataFrame:
         import hashlib
 
         for big in batches:
-            for b in slices(big, "text"):
+            for b in slices(big, "text", SLICE):
                 sets = shingles(b.column("text"), width)
                 digests = [hashlib.blake2b(s.tobytes(), digest_size=16).digest() if len(s) else None for s in sets]
                 yield pa.RecordBatch.from_arrays([b.column("doc_id"), pa.array([len(s) for s in sets], pa.int64()), pa.array(digests, pa.binary()), pa.array([bitmap(s) if len(s) else None for s in sets], pa.binary())], ["doc_id", "n_shingles", "digest", "bits"])
@@ -136,9 +138,9 @@ def common_columns(docs: DataFrame, total: int, width: int) -> tuple[np.ndarray,
             return pa.RecordBatch.from_arrays([pa.array(group.astype(np.int64)), pa.array(once, pa.binary()), pa.array(more, pa.binary()), pa.array(times, pa.binary())], ["g", "once", "more", "times"])
 
         for big in batches:
-            for b in slices(big, "text"):
+            for b in slices(big, "text", SLICE):
                 held += shingles(b.column("text"), width)
-                if sum(map(len, held)) > 4_000_000:
+                if sum(map(len, held)) > HELD:
                     yield flush()
         yield flush()
 
@@ -162,7 +164,7 @@ def entries(docs: DataFrame, common: np.ndarray, shift: int, width: int, percent
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         common = sent.value
         for big in batches:
-            for b in slices(big, "text"):
+            for b in slices(big, "text", SLICE):
                 sets = shingles(b.column("text"), width)
                 size = np.array([len(s) for s in sets], int)
                 flat = np.concatenate(sets) if len(sets) else np.zeros(0, np.uint64)
@@ -183,7 +185,7 @@ def entries(docs: DataFrame, common: np.ndarray, shift: int, width: int, percent
 def sets_of(docs: DataFrame, width: int) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for big in batches:
-            for b in slices(big, "text"):
+            for b in slices(big, "text", SLICE):
                 yield pa.RecordBatch.from_arrays([b.column("id"), pa.array([s.view(np.int64) for s in shingles(b.column("text"), width)], pa.list_(pa.int64()))], ["id", "s"])
 
     return docs.select("id", "text").mapInArrow(run, "id long, s array<long>")
