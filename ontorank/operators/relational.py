@@ -218,7 +218,7 @@ FROM events e LEFT JOIN LATERAL (SELECT max(ts) AS ts FROM events p WHERE p.user
 def join_asof(t):
     """Each event's latest earlier purchase of the same user: one window over the user's events, no pairs."""
     e = t("events")
-    before = Window.partitionBy("user_id").orderBy(F.col("ts").cast("timestamp").cast("double")).rangeBetween(Window.unboundedPreceding, -1e-6)
+    before = Window.partitionBy("user_id").orderBy(F.unix_micros(F.col("ts").cast("timestamp"))).rangeBetween(Window.unboundedPreceding, -1)
     bought = F.when(F.col("event_type") == "purchase", F.struct("ts", "event_id"))
     return e.select("event_id", F.max(bought).over(before).getField("event_id").alias("last_purchase"))
 

@@ -10,7 +10,7 @@ SEED = 42
 
 def draw_concepts(concepts: DataFrame, n_queries: int, size: int, seed: int = SEED) -> DataFrame:
     """query_id, concept_id: for each query `size` of the concepts (concept_id)."""
-    each = concepts.select("concept_id", F.explode(F.sequence(F.lit(0), F.lit(n_queries - 1))).cast("long").alias("query_id"))
+    each = concepts.select("concept_id", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(n_queries - 1).cast("long"))).alias("query_id"))
     h = F.md5(F.concat_ws(":", F.lit(str(seed)), F.col("query_id").cast("string"), F.col("concept_id").cast("string")).cast("binary"))
     order = Window.partitionBy("query_id").orderBy("h", "concept_id")
     return each.withColumn("h", h).withColumn("r", F.row_number().over(order)).where(F.col("r") <= size).select("query_id", "concept_id")
