@@ -65,7 +65,7 @@ def shingles(texts: pa.Array, width: int = WIDTH) -> list[np.ndarray]:
         h = hashed[number[keep]] if len(number) else hashed
         step = np.uint64(0x9E3779B97F4A7C15)
         run = h.copy()
-        for k in range(1, width):
+        for k in range(1, min(width, len(h))):
             run[: len(h) - k] = run[: len(h) - k] * step + h[k:]
         run = mixed(run)
         end, out = np.cumsum(n), []
