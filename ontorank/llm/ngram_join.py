@@ -158,7 +158,7 @@ def common_columns(docs: DataFrame, total: int, width: int) -> tuple[np.ndarray,
 
 
 def entries(docs: DataFrame, common: np.ndarray, shift: int, width: int, percent: int) -> DataFrame:
-    """h, id, n: the entries of each document's row that must be multiplied."""
+    """h, id, n, k, often: the entries of each document's row that must be multiplied; k: its common columns; often: whether h is one."""
     sent = docs.sparkSession.sparkContext.broadcast(common)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -171,15 +171,17 @@ def entries(docs: DataFrame, common: np.ndarray, shift: int, width: int, percent
                 short = flat >> np.uint64(shift)
                 at = np.searchsorted(common, short)
                 known = common[np.minimum(at, len(common) - 1)] == short if len(common) else np.zeros(len(flat), bool)
-                out, end = [], np.cumsum(size)
-                for s, e, n in zip(sets, end, size):
+                out, often, end = [], [np.zeros(0, bool)], np.cumsum(size)
+                n_common = np.array([known[e - n : e].sum() for e, n in zip(end, size)], int)
+                for s, e, n, k in zip(sets, end, size, n_common):
                     late, p = known[e - n : e], prefix_size(int(n), percent)
-                    out.append(np.concatenate([s[~late], s[late]])[:p] if late.any() else s[:p])
+                    out.append(np.concatenate([s[~late], s[late]])[:p] if k else s[:p])
+                    often.append(np.arange(p) >= n - k)
                 of = np.repeat(np.arange(len(sets)), [len(o) for o in out])
                 h = np.concatenate(out) if out else flat
-                yield pa.RecordBatch.from_arrays([pa.array(h.view(np.int64)), b.column("id").take(pa.array(of)), pa.array(size[of].astype(np.int32))], ["h", "id", "n"])
+                yield pa.RecordBatch.from_arrays([pa.array(h.view(np.int64)), b.column("id").take(pa.array(of)), pa.array(size[of].astype(np.int32)), pa.array(n_common[of].astype(np.int32)), pa.array(np.concatenate(often))], ["h", "id", "n", "k", "often"])
 
-    return docs.select("id", "text").mapInArrow(run, "h long, id long, n int")
+    return docs.select("id", "text").mapInArrow(run, "h long, id long, n int, k int, often boolean")
 
 
 def sets_of(docs: DataFrame, width: int) -> DataFrame:
@@ -240,9 +242,14 @@ def components(links: DataFrame, start: DataFrame | None = None) -> DataFrame:
         labels = materialize(step.join(jump, F.col("c") == F.col("x"), "left").select("v", F.least("c", F.coalesce("y", "c")).alias("c")), "labels")
 
 
-def sized(a: str, b: str, percent: int):
-    """The smaller set can be similar enough to the larger."""
-    return 100 * F.least(a, b) >= percent * F.greatest(a, b)
+def bounded(percent: int):
+    """Whether rows of n, m columns, k, l of them common, that meet in a block can be similar enough.
+
+    In the block of a common column both rows have all their other columns among those multiplied. If they share one of these,
+    they meet in its block; else no more than their common columns can overlap.
+    """
+    most = F.least("k", "l")
+    return (100 * F.least("n", "m") >= percent * F.greatest("n", "m")) & (~F.col("often") | (100 * most >= percent * (F.col("n") + F.col("m") - most)))
 
 
 def near_duplicates(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT) -> DataFrame:
@@ -257,7 +264,7 @@ def near_duplicates(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT)
     common, shift = common_columns(reps, total, width)
     bits = own.join(classes.select(F.col("rep").alias("doc_id"), "digest"), ["doc_id", "digest"], "left_semi").select("doc_id", "n_shingles", "bits")
     block = Window.partitionBy("h")
-    blocks = materialize(entries(reps, common, shift, width, percent).withColumn("c", F.count(F.lit(1)).over(block)).where("c > 1").select("h", "id", "n"), "blocks")
+    blocks = materialize(entries(reps, common, shift, width, percent).withColumn("c", F.count(F.lit(1)).over(block)).where("c > 1").drop("c"), "blocks")
     links: list[DataFrame] = []
     done: list[DataFrame] = []
     labels = None
@@ -267,14 +274,14 @@ def near_duplicates(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT)
             mixed_blocks = left.groupBy("h").agg(F.min("c").alias("lo"), F.max("c").alias("hi")).where("lo <> hi").select("h")
             left = materialize(left.join(mixed_blocks, "h", "left_semi"), "blocks-left")
         if rank < 2:
-            # some row, then the smallest: with a passage that many share it has the least beside it
-            pivot = F.min(F.struct((F.xxhash64("id") if rank == 0 else F.col("n")).alias("x"), "id", "n", "c")).over(block)
-            met = left.withColumn("p", pivot).select("id", "n", "c", F.col("p.id").alias("other"), F.col("p.n").alias("m"), F.col("p.c").alias("d"))
+            # some row, then the one with the least beside common columns: the nearest to what its block shares
+            pivot = F.min(F.struct((F.xxhash64("id") if rank == 0 else F.col("n") - F.col("k")).alias("x"), "id", "n", "k", "c")).over(block)
+            met = left.withColumn("p", pivot).select("id", "n", "k", "often", "c", F.col("p.id").alias("other"), F.col("p.n").alias("m"), F.col("p.k").alias("l"), F.col("p.c").alias("d"))
         else:
             largest = left.groupBy("h", "c").count().groupBy("h").agg(F.max(F.struct("count", "c")).alias("x")).select("h", F.col("x.c").alias("big"))
-            outside = left.join(largest, "h").where("c <> big").select("h", F.col("id").alias("other"), F.col("n").alias("m"), F.col("c").alias("d"), "big")
+            outside = left.join(largest, "h").where("c <> big").select("h", F.col("id").alias("other"), F.col("n").alias("m"), F.col("k").alias("l"), F.col("c").alias("d"), "big")
             met = left.join(outside, "h").where((F.col("c") == F.col("big")) | (F.col("other") < F.col("id")))
-        pairs = met.where((F.col("c") != F.col("d")) & (F.col("id") != F.col("other")) & sized("n", "m", percent)).select(F.col("other").alias("a"), F.col("id").alias("b")).distinct()
+        pairs = met.where((F.col("c") != F.col("d")) & (F.col("id") != F.col("other")) & bounded(percent)).select(F.col("other").alias("a"), F.col("id").alias("b")).distinct()
         for before in done:
             pairs = pairs.join(before, ["a", "b"], "left_anti")
         done.append(materialize(pairs, "pairs"))
