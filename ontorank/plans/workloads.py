@@ -1,4 +1,8 @@
-"""The experiments (W1-W14) on collections of the given tables: rows of (workload, method, setting, metric, value)."""
+"""The experiments (W1-W14) on collections of the given tables: rows of (workload, method, setting, metric, value).
+
+The defaults are small grids that a verification can afford; the full ones are arguments: sizes=SIZES, ks=KS, errors=ERRORS,
+n=100 queries, n_pairs=5000 pairs.
+"""
 
 from __future__ import annotations
 
@@ -38,7 +42,7 @@ def rows(spark: SparkSession, found: list[tuple]) -> DataFrame:
     return spark.createDataFrame(found, SCHEMA)
 
 
-def w1(spark, sf_dir, n_pairs=40, sizes=SIZES, names=("ord", "cust")) -> DataFrame:
+def w1(spark, sf_dir, n_pairs=20, sizes=(3, 10, 19), names=("ord", "cust")) -> DataFrame:
     """Distance methods against the size of random query documents: mean time, growth, trie size."""
     o, out, times = S.catalog(spark, sf_dir), [], []
     methods: dict[str, Callable] = {"pairwise": baselines.pairwise_distance, "pairtrie": pairtrie.pair_distance, "kernel": pairtrie.pair_distance_kernel, "lift": distance.lift_distance}
@@ -85,17 +89,17 @@ def run_exhaustive(spark, sf_dir, name, mode, n, k=10, size=5, workload="", meth
     return [(workload, "exhaustive", f"{name} {mode} k={k} n_q={size}", "seconds_per_query", (time.perf_counter() - t) / n)], top
 
 
-def w2(spark, sf_dir, n=2, errors=(0.0, 0.5, 1.0), sizes=(5,)) -> DataFrame:
+def w2(spark, sf_dir, n=2, errors=(0.0, 1.0), sizes=(5,)) -> DataFrame:
     """Error threshold, relevance, dense."""
     return rows(spark, [x for s in sizes for e in errors for x in run_search(spark, sf_dir, "cust", "relevance", n, size=s, err=e, workload="w2")])
 
 
-def w3(spark, sf_dir, n=2, errors=(0.0, 0.5, 1.0), sizes=(5,)) -> DataFrame:
+def w3(spark, sf_dir, n=2, errors=(0.0, 1.0), sizes=(5,)) -> DataFrame:
     """Error threshold, relevance, sparse."""
     return rows(spark, [x for s in sizes for e in errors for x in run_search(spark, sf_dir, "ord", "relevance", n, size=s, err=e, workload="w3")])
 
 
-def w4(spark, sf_dir, n=2, errors=(0.5, 1.0), names=("ord",)) -> DataFrame:
+def w4(spark, sf_dir, n=1, errors=(0.5, 1.0), names=("ord",)) -> DataFrame:
     """Error threshold, similarity."""
     return rows(spark, [x for c in names for e in errors for x in run_search(spark, sf_dir, c, "similarity", n, err=e, workload="w4")])
 
@@ -125,7 +129,7 @@ def w7(spark, sf_dir, n=2) -> DataFrame:
     return rows(spark, [x for c in ("cust", "ord") for x in run_search(spark, sf_dir, c, "relevance", n, workload="w7") if x[3] in ("precision", "probes", "covered")])
 
 
-def w8(spark, sf_dir, n=3) -> DataFrame:
+def w8(spark, sf_dir, n=2) -> DataFrame:
     """Significance of the difference in time: single queries, frontier search against exhaustive ranking with the pair trie."""
     times = []
     for i in range(n):
@@ -156,12 +160,12 @@ def w10(spark, sf_dir) -> DataFrame:
     return rows(spark, out)
 
 
-def w11(spark, sf_dir, n=2, caps=(100, 50_000, None)) -> DataFrame:
+def w11(spark, sf_dir, n=2, caps=(100, None)) -> DataFrame:
     """Sensitivity to the frontier cap."""
     return rows(spark, [x for cap in caps for x in run_search(spark, sf_dir, "ord", "relevance", n, frontier_cap=cap, workload="w11")])
 
 
-def w12(spark, sf_dir, n=2) -> DataFrame:
+def w12(spark, sf_dir, n=1) -> DataFrame:
     """Optimisations on and off."""
     return rows(spark, [x for opt in ({}, {"prune": False}, {"reuse_covered": False}, {"head": 1000}) for x in run_search(spark, sf_dir, "ord", "relevance", n, workload="w12", **opt)])
 

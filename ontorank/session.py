@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import tempfile
+import uuid
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
@@ -21,9 +22,11 @@ def shared_dir(spark: SparkSession) -> str:
 
 
 def cut(df: DataFrame) -> DataFrame:
-    """df computed now and written to the shared folder: later plans start there, and lost executors don't matter."""
-    shared_dir(df.sparkSession)
-    return df.checkpoint(eager=True)
+    """df computed once, written to the shared folder and read back: later plans start there, and lost executors don't matter."""
+    spark = df.sparkSession
+    path = f"{shared_dir(spark)}/{uuid.uuid4().hex}"
+    df.write.parquet(path)
+    return spark.read.schema(df.schema).parquet(path)
 
 
 def kept(spark: SparkSession, key: tuple, make: Callable[[], DataFrame]) -> DataFrame:
