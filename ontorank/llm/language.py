@@ -217,7 +217,7 @@ def identify(docs: DataFrame, model: Model) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for big in batches:
-            for b in slices(big, "text", 24 << 20):
+            for b in slices(big, "text", 6 << 20):
                 pred, score = predicted(b.column("text"), sent.value)
                 yield pa.RecordBatch.from_arrays([b.column("doc_id"), b.column("held_out"), pa.array(pred, pa.string()), pa.array(score, pa.float64())], ["doc_id", "held_out", "lang_pred", "score"])
 
@@ -230,7 +230,7 @@ def with_language(docs: DataFrame, model: Model, least: float = 0.4) -> DataFram
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for big in batches:
-            for b in slices(big, "text", 24 << 20):
+            for b in slices(big, "text", 6 << 20):
                 pred, score = predicted(b.column("text"), sent.value)
                 yield b.filter(pa.array([p != "und" and s >= least for p, s in zip(pred, score)], pa.bool_()))
 

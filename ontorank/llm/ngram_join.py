@@ -41,7 +41,7 @@ BROADCAST_IDS = 2_000_000
 #: Columns of this many documents are common; of them, so many of the commonest are told to all tasks (8 bytes each).
 COMMON, MOST_COMMON = 8, 1_000_000
 #: Columns that a group adds up, about; bits of the largest bitmap.
-GROUP, MOST_BITS = 4_000_000, 1 << 13
+GROUP, MOST_BITS = 1_000_000, 1 << 13
 #: Bytes of text that a worker cuts at a time, and columns that it holds before it sends them.
 SLICE, HELD = 2 << 20, 1_000_000
 
