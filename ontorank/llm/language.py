@@ -22,7 +22,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ontorank.llm.common import held_out, slices, table
+from ontorank.llm.common import held_out, map_arrow, slices, table
 
 MARK = "▁"
 #: Documents that the model is fitted on, at most: those of smallest hash.
@@ -181,7 +181,7 @@ def word_counts(docs: DataFrame, most: int) -> dict[str, dict[str, int]]:
                 yield pa.RecordBatch.from_arrays([lang.dictionary.take(pa.array(pair // max(1, len(words)))), words.take(pa.array(pair % max(1, len(words)))), pa.array(n, pa.int64())], ["lang", "word", "n"])
 
     found: dict[str, dict[str, int]] = {}
-    rows = sample.mapInArrow(run, "lang string, word string, n long").groupBy("lang", "word").agg(F.sum("n").alias("n")).toArrow()
+    rows = map_arrow(sample, run, "lang string, word string, n long").groupBy("lang", "word").agg(F.sum("n").alias("n")).toArrow()
     for lang, word, n in zip(*(rows.column(i).to_pylist() for i in range(3))):
         found.setdefault(lang, {})[word] = n
     return found
@@ -221,7 +221,7 @@ def identify(docs: DataFrame, model: Model) -> DataFrame:
                 pred, score = predicted(b.column("text"), sent.value)
                 yield pa.RecordBatch.from_arrays([b.column("doc_id"), b.column("held_out"), pa.array(pred, pa.string()), pa.array(score, pa.float64())], ["doc_id", "held_out", "lang_pred", "score"])
 
-    return docs.select("doc_id", "text", held_out(F.col("doc_id")).alias("held_out")).mapInArrow(run, f"doc_id {kind}, held_out boolean, lang_pred string, score double")
+    return map_arrow(docs.select("doc_id", "text", held_out(F.col("doc_id")).alias("held_out")), run, f"doc_id {kind}, held_out boolean, lang_pred string, score double")
 
 
 def with_language(docs: DataFrame, model: Model, least: float = 0.4) -> DataFrame:
@@ -234,7 +234,7 @@ def with_language(docs: DataFrame, model: Model, least: float = 0.4) -> DataFram
                 pred, score = predicted(b.column("text"), sent.value)
                 yield b.filter(pa.array([p != "und" and s >= least for p, s in zip(pred, score)], pa.bool_()))
 
-    return docs.mapInArrow(run, docs.schema)
+    return map_arrow(docs, run, docs.schema)
 
 
 def fit_on(docs: DataFrame, most: int = FIT_DOCS) -> Model:

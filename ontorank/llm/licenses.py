@@ -17,7 +17,7 @@ from collections.abc import Iterator
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 
-from ontorank.llm.common import table
+from ontorank.llm.common import map_arrow, table
 
 # The phrases and labels of the contract.
 BASE = {"gnu general public license": "gpl", "apache license": "apache", "cc by": "cc-by", "mit license": "mit"}
@@ -169,7 +169,7 @@ def scan_licenses(docs: DataFrame, base: dict[str, str] = BASE, notices: dict[st
             rows = [scanner.scan(t.as_py()) for t in b.column("text")]
             yield pa.RecordBatch.from_arrays([b.column("doc_id"), *(pa.array([r[n] for r in rows], t) for n, t in fields)], ["doc_id", *(n for n, _ in fields)])
 
-    return docs.select("doc_id", "text").mapInArrow(run, f"doc_id {kind}, n_words long, n_base long, first_word long, last_word long, base_labels string, labels string, score double, expressions array<string>, permissive boolean")
+    return map_arrow(docs.select("doc_id", "text"), run, f"doc_id {kind}, n_words long, n_base long, first_word long, last_word long, base_labels string, labels string, score double, expressions array<string>, permissive boolean")
 
 
 def op10_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -26,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from ontorank.llm.common import materialize, table
+from ontorank.llm.common import map_arrow, materialize, table
 
 #: Vectors that centroids are fitted on, at most: those of smallest hash.
 FIT_VECTORS = 20_000
@@ -170,12 +170,12 @@ def search(vectors: DataFrame, query_ids: DataFrame, k: int = 10) -> DataFrame:
 
         return run
 
-    postings = classes.mapInArrow(assign(False), "class_id long, vector array<double>, ids array<long>, list int")
+    postings = map_arrow(classes, assign(False), "class_id long, vector array<double>, ids array<long>, list int")
     usable = vectors.select(F.col("vec_id").cast("long").alias("query_id")).join(query_ids.select(F.col("vec_id").cast("long").alias("query_id")).distinct(), "query_id", "left_semi").distinct()
     members = vectors.select(F.col("vec_id").cast("long").alias("query_id"), F.transform(F.col("embedding").cast("array<double>"), lambda x: x + F.lit(0.0)).alias("vector")).join(usable, "query_id")
     asked = members.join(classes.select("vector", "class_id"), "vector").select("query_id", "class_id").distinct()
     # each different query vector is searched once
-    queries = classes.join(asked.select("class_id").distinct(), "class_id", "left_semi").select("class_id", "vector").mapInArrow(assign(True), "class_id long, vector array<double>, list int")
+    queries = map_arrow(classes.join(asked.select("class_id").distinct(), "class_id", "left_semi").select("class_id", "vector"), assign(True), "class_id long, vector array<double>, list int")
     postings, queries = materialize(postings, "vector-lists"), materialize(queries, "vector-queries")
     # at most MOST_LISTS rows each
     slices = {r["list"]: -(-r["count"] // SLICE) for r in postings.groupBy("list").count().collect()}

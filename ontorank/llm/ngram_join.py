@@ -33,7 +33,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from ontorank.llm.common import materialize, slices, table
+from ontorank.llm.common import map_arrow, materialize, slices, table
 
 WIDTH, PERCENT = 5, 75
 #: Ids that are broadcast, at most; more are joined by shuffle.
@@ -115,7 +115,7 @@ def summaries(docs: DataFrame, width: int) -> DataFrame:
                 digests = [hashlib.blake2b(s.tobytes(), digest_size=16).digest() if len(s) else None for s in sets]
                 yield pa.RecordBatch.from_arrays([b.column("doc_id"), pa.array([len(s) for s in sets], pa.int64()), pa.array(digests, pa.binary()), pa.array([bitmap(s) if len(s) else None for s in sets], pa.binary())], ["doc_id", "n_shingles", "digest", "bits"])
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, "doc_id long, n_shingles long, digest binary, bits binary")
+    return map_arrow(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text"), run, "doc_id long, n_shingles long, digest binary, bits binary")
 
 
 def common_columns(docs: DataFrame, total: int, width: int) -> tuple[np.ndarray, int]:
@@ -152,7 +152,7 @@ def common_columns(docs: DataFrame, total: int, width: int) -> tuple[np.ndarray,
         keep = n >= COMMON
         return pa.table({"k": (low[keep].astype(np.int64) | key[0].as_py() << 32), "n": n[keep]})
 
-    found = docs.select("text").mapInArrow(send, "g long, once binary, more binary, times binary").groupBy("g").applyInArrow(add_up, "k long, n long")
+    found = map_arrow(docs.select("text"), send, "g long, once binary, more binary, times binary").groupBy("g").applyInArrow(add_up, "k long, n long")
     kept = found.orderBy(F.desc("n"), "k").limit(MOST_COMMON).select("k").toArrow().column("k").to_numpy().astype(np.int64)
     return np.sort(kept).astype(np.uint64), shift
 
@@ -181,7 +181,7 @@ def entries(docs: DataFrame, common: np.ndarray, shift: int, width: int, percent
                 h = np.concatenate(out) if out else flat
                 yield pa.RecordBatch.from_arrays([pa.array(h.view(np.int64)), b.column("id").take(pa.array(of)), pa.array(size[of].astype(np.int32)), pa.array(n_common[of].astype(np.int32)), pa.array(np.concatenate(often))], ["h", "id", "n", "k", "often"])
 
-    return docs.select("id", "text").mapInArrow(run, "h long, id long, n int, k int, often boolean")
+    return map_arrow(docs.select("id", "text"), run, "h long, id long, n int, k int, often boolean")
 
 
 def sets_of(docs: DataFrame, width: int) -> DataFrame:
@@ -190,7 +190,7 @@ def sets_of(docs: DataFrame, width: int) -> DataFrame:
             for b in slices(big, "text", SLICE):
                 yield pa.RecordBatch.from_arrays([b.column("id"), pa.array([s.view(np.int64) for s in shingles(b.column("text"), width)], pa.list_(pa.int64()))], ["id", "s"])
 
-    return docs.select("id", "text").mapInArrow(run, "id long, s array<long>")
+    return map_arrow(docs.select("id", "text"), run, "id long, s array<long>")
 
 
 def only(docs: DataFrame, ids: DataFrame, how: str = "left_semi") -> DataFrame:
@@ -209,7 +209,7 @@ def possible(pairs: DataFrame, bits: DataFrame, percent: int) -> DataFrame:
             yield b.select(["a", "b"]).filter(pa.array(100 * (n - differ) >= percent * (n + differ)))
 
     met = pairs.join(bits.toDF("a", "n", "x"), "a").join(bits.toDF("b", "m", "y"), "b")
-    return met.mapInArrow(run, "a long, b long")
+    return map_arrow(met, run, "a long, b long")
 
 
 def verified(docs: DataFrame, pairs: DataFrame, width: int, percent: int) -> DataFrame:

@@ -27,7 +27,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ontorank.llm.common import held_out, materialize, table
+from ontorank.llm.common import held_out, map_arrow, materialize, table
 
 #: Labelled documents that stems and weights are learned from, at most: those of smallest hash.
 FIT_DOCS = 20_000
@@ -124,7 +124,7 @@ def sample_of(docs: DataFrame, labels: DataFrame, most: int) -> DataFrame:
             yield pa.RecordBatch.from_arrays([*b.columns, pa.array(marks, pa.int64())], [*b.schema.names, "mark"])
 
     found = docs.select("doc_id", "text").join(F.broadcast(chosen), "doc_id").select("doc_id", "toxic", "text")
-    return found.mapInArrow(run, f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, toxic int, text string, mark long")
+    return map_arrow(found, run, f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, toxic int, text string, mark long")
 
 
 def stem_counts(sample: DataFrame, among: frozenset[str] | None = None) -> DataFrame:
@@ -144,7 +144,7 @@ def stem_counts(sample: DataFrame, among: frozenset[str] | None = None) -> DataF
                 count.clear()
         yield pa.RecordBatch.from_arrays([pa.array(list(count), pa.string()), pa.array(list(count.values()), pa.int64())], ["stem", "n"])
 
-    return sample.select("text").mapInArrow(run, "stem string, n long").groupBy("stem").agg(F.sum("n").alias("n"))
+    return map_arrow(sample.select("text"), run, "stem string, n long").groupBy("stem").agg(F.sum("n").alias("n"))
 
 
 def learn(docs: DataFrame, labels: DataFrame, most: int = FIT_DOCS, least: int = 5, purity: float = 0.9) -> Grammar:
@@ -204,7 +204,7 @@ def matched(docs: DataFrame, grammar: Grammar, keep: list[str]) -> DataFrame:
             score = g.score(np.array(rows, float)) if rows else np.zeros(0)
             yield pa.RecordBatch.from_arrays([*(b.column(c) for c in keep), pa.array(rows, pa.list_(pa.int32())), pa.array(score)], [*keep, "kinds", "score"])
 
-    return docs.select(*keep, "text").mapInArrow(run, f"{schema}, kinds array<int>, score double")
+    return map_arrow(docs.select(*keep, "text"), run, f"{schema}, kinds array<int>, score double")
 
 
 def judge(docs: DataFrame, grammar: Grammar, threshold: float = 0.7) -> DataFrame:
@@ -223,7 +223,7 @@ def without_toxic(docs: DataFrame, grammar: Grammar, threshold: float = 0.7) ->
             counts = np.array([g.matches(t.as_py()) for t in b.column("text")], float)
             yield b.filter(pa.array(g.score(counts) < threshold if b.num_rows else [], pa.bool_()))
 
-    return docs.mapInArrow(run, docs.schema)
+    return map_arrow(docs, run, docs.schema)
 
 
 def op4_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -22,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ontorank.llm.common import shared_path, table
+from ontorank.llm.common import map_arrow, shared_path, table
 
 END = "\r\n\r\n"
 BROADCAST_REVISITS = 500_000
@@ -75,7 +75,7 @@ def write_archive(rows: DataFrame, path: str, date: str = "2024-01-01T00:00:00Z"
                     out.append(record(r["page_id"], r["url"], payload, digest, n, r["revisit"], r["refers_to"], date))
                 yield pa.RecordBatch.from_arrays([pa.array(out, pa.string())], ["value"])
 
-    writer = rows.select("page_id", "url", "payload", "revisit", "refers_to", "payload_digest", "payload_bytes").mapInArrow(run, "value string").write
+    writer = map_arrow(rows.select("page_id", "url", "payload", "revisit", "refers_to", "payload_digest", "payload_bytes"), run, "value string").write
     writer.option("lineSep", END).option("compression", "gzip").option("zlib.compress.level", "BEST_SPEED").option("maxRecordsPerFile", RECORDS_PER_FILE).text(path)
 
 
@@ -129,7 +129,7 @@ def read_archive(spark: SparkSession, path: str, with_payload: bool = False) ->
                         rows, size = [], 0
         yield pa.RecordBatch.from_pylist(rows, FIELDS)
 
-    return spark.read.option("lineSep", END).text(path).mapInArrow(run, FIELDS_SQL)
+    return map_arrow(spark.read.option("lineSep", END).text(path), run, FIELDS_SQL)
 
 
 def resolve(headers: DataFrame, least_bytes: int = 0) -> DataFrame:
