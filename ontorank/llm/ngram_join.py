@@ -3,8 +3,8 @@
 Rows of the incidence matrix are classes of documents with equal n-gram sets (one representative each), columns are n-grams
 by 64-bit hash. All columns have one order: those known to be common last, then by hash. Two rows that are similar enough
 share a column among the first n - ceil(t n) + 1 of each, so only these entries are multiplied; each column is a block.
-In a block, pairs are discarded by size (the smaller set must be at least t of the larger) before overlaps are counted, and
-overlaps are exact: the two rows' common columns.
+In a block, pairs are discarded by size and place before overlaps are counted: two rows that are similar enough meet in the
+first column that they share, and from there on both must hold enough columns. Overlaps are exact: the two rows' common columns.
 
 What is wanted are the linked groups, so a block isn't squared. Each block first pairs its rows with one pivot; linked rows
 fall into components; blocks that hold one component are done. A second pivot follows, and what then remains is done in full:
@@ -158,7 +158,7 @@ def common_columns(docs: DataFrame, total: int, width: int) -> tuple[np.ndarray,
 
 
 def entries(docs: DataFrame, common: np.ndarray, shift: int, width: int, percent: int) -> DataFrame:
-    """h, id, n, k, often: the entries of each document's row that must be multiplied; k: its common columns; often: whether h is one."""
+    """h, id, n, k, r: the entries of each document's row that must be multiplied; k: its common columns; r: its columns from h on, by the one order."""
     sent = docs.sparkSession.sparkContext.broadcast(common)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -171,17 +171,17 @@ def entries(docs: DataFrame, common: np.ndarray, shift: int, width: int, percent
                 short = flat >> np.uint64(shift)
                 at = np.searchsorted(common, short)
                 known = common[np.minimum(at, len(common) - 1)] == short if len(common) else np.zeros(len(flat), bool)
-                out, often, end = [], [np.zeros(0, bool)], np.cumsum(size)
+                out, rest, end = [], [np.zeros(0, np.int32)], np.cumsum(size)
                 n_common = np.array([known[e - n : e].sum() for e, n in zip(end, size)], int)
                 for s, e, n, k in zip(sets, end, size, n_common):
                     late, p = known[e - n : e], prefix_size(int(n), percent)
                     out.append(np.concatenate([s[~late], s[late]])[:p] if k else s[:p])
-                    often.append(np.arange(p) >= n - k)
+                    rest.append(np.arange(n, n - p, -1, dtype=np.int32))
                 of = np.repeat(np.arange(len(sets)), [len(o) for o in out])
                 h = np.concatenate(out) if out else flat
-                yield pa.RecordBatch.from_arrays([pa.array(h.view(np.int64)), b.column("id").take(pa.array(of)), pa.array(size[of].astype(np.int32)), pa.array(n_common[of].astype(np.int32)), pa.array(np.concatenate(often))], ["h", "id", "n", "k", "often"])
+                yield pa.RecordBatch.from_arrays([pa.array(h.view(np.int64)), b.column("id").take(pa.array(of)), pa.array(size[of].astype(np.int32)), pa.array(n_common[of].astype(np.int32)), pa.array(np.concatenate(rest))], ["h", "id", "n", "k", "r"])
 
-    return map_arrow(docs.select("id", "text"), run, "h long, id long, n int, k int, often boolean")
+    return map_arrow(docs.select("id", "text"), run, "h long, id long, n int, k int, r int")
 
 
 def sets_of(docs: DataFrame, width: int) -> DataFrame:
@@ -243,13 +243,13 @@ def components(links: DataFrame, start: DataFrame | None = None) -> DataFrame:
 
 
 def bounded(percent: int):
-    """Whether rows of n, m columns, k, l of them common, that meet in a block can be similar enough.
+    """Whether rows of n, m columns, r, s of them from a block's column on, can be similar enough if it is the first that they share.
 
-    In the block of a common column both rows have all their other columns among those multiplied. If they share one of these,
-    they meet in its block; else no more than their common columns can overlap.
+    Rows that share an earlier one meet in its block, which is among those multiplied: an earlier column is in a prefix too.
+    As r <= n and s <= m, this bounds the ratio of sizes as well.
     """
-    most = F.least("k", "l")
-    return (100 * F.least("n", "m") >= percent * F.greatest("n", "m")) & (~F.col("often") | (100 * most >= percent * (F.col("n") + F.col("m") - most)))
+    most = F.least("r", "s")
+    return 100 * most >= percent * (F.col("n") + F.col("m") - most)
 
 
 def near_duplicates(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT) -> DataFrame:
@@ -275,11 +275,11 @@ def near_duplicates(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT)
             left = materialize(left.join(mixed_blocks, "h", "left_semi"), "blocks-left")
         if rank < 2:
             # some row, then the one with the least beside common columns: the nearest to what its block shares
-            pivot = F.min(F.struct((F.xxhash64("id") if rank == 0 else F.col("n") - F.col("k")).alias("x"), "id", "n", "k", "c")).over(block)
-            met = left.withColumn("p", pivot).select("id", "n", "k", "often", "c", F.col("p.id").alias("other"), F.col("p.n").alias("m"), F.col("p.k").alias("l"), F.col("p.c").alias("d"))
+            pivot = F.min(F.struct((F.xxhash64("id") if rank == 0 else F.col("n") - F.col("k")).alias("x"), "id", "n", "r", "c")).over(block)
+            met = left.withColumn("p", pivot).select("id", "n", "r", "c", F.col("p.id").alias("other"), F.col("p.n").alias("m"), F.col("p.r").alias("s"), F.col("p.c").alias("d"))
         else:
             largest = left.groupBy("h", "c").count().groupBy("h").agg(F.max(F.struct("count", "c")).alias("x")).select("h", F.col("x.c").alias("big"))
-            outside = left.join(largest, "h").where("c <> big").select("h", F.col("id").alias("other"), F.col("n").alias("m"), F.col("k").alias("l"), F.col("c").alias("d"), "big")
+            outside = left.join(largest, "h").where("c <> big").select("h", F.col("id").alias("other"), F.col("n").alias("m"), F.col("r").alias("s"), F.col("c").alias("d"), "big")
             met = left.join(outside, "h").where((F.col("c") == F.col("big")) | (F.col("other") < F.col("id")))
         pairs = met.where((F.col("c") != F.col("d")) & (F.col("id") != F.col("other")) & bounded(percent)).select(F.col("other").alias("a"), F.col("id").alias("b")).distinct()
         for before in done:
