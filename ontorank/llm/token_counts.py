@@ -34,11 +34,14 @@ class Merges(dict):
         self.cut = not any(b == MARK != a for a, b in self.pairs)
 
     def __missing__(self, word: str) -> int:
-        # a last character that no piece joins to the one before it stands apart
-        if len(word) > 1 and word[-2:] not in self.pairs:
-            n = self[word[:-1]] + (1 if word[-1] in self.rank else len(word[-1].encode()))
-        else:
-            n = merged(word, self.rank)
+        # no piece joins the two characters at a cut, so what stands between cuts is counted apart
+        n, start, pairs = 0, 0, self.pairs
+        for i in range(1, len(word)):
+            if word[i - 1 : i + 1] not in pairs:
+                n += self[word[start:i]]
+                start = i
+        # a part without cuts is merged, so this goes one call deep whatever the word's length
+        n += self[word[start:]] if start else merged(word, self.rank)
         if len(self) >= self.most:
             self.clear()
         if len(word) <= 64:

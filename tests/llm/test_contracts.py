@@ -70,6 +70,21 @@ def test_token_counts_equal_the_library(spark, Q):
     assert count_tokens(empty_docs(spark), vocabulary(path)).count() == 0
 
 
+def test_token_counts_of_long_runs_without_spaces():
+    from ontorank import _tokenizer_assets
+    import sentencepiece
+
+    from ontorank.llm.token_counts import Merges, vocabulary
+
+    path = _tokenizer_assets.path("piece_bpe_32k.model")
+    sp, merges = sentencepiece.SentencePieceProcessor(model_file=path), Merges(vocabulary(path))
+    rng = random.Random(1)
+    chinese = "".join(rng.choices("的一是不了人我在有他这中大来上国个到说们为子和你地出道也时年得就那要下以生会自着去之过家学对可她里后", k=5_000))
+    thai, mixed = "ภาษาไทยเขียนติดกัน" * 300, "".join(rng.choices("中文かなカナ한국abc12.,é😀", k=5_000))
+    for text in (chinese, thai, mixed, f"some words {chinese} more words", "!" * 3_000, "😀" * 3_000):
+        assert merges.count(text) == len(sp.encode(text))
+
+
 def test_language_held_out(spark, Q):
     from ontorank.llm.language import fit, fit_on, identify, log_likelihood
 
