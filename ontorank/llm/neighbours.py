@@ -2,8 +2,9 @@
 
 Centroids are fitted on a bounded sample of vectors by k-means that splits clusters grown too large. They are searched by a
 small graph in memory: each centroid knows its nearest others, and a best-first walk finds the centroids near a vector.
-Every vector goes to the lists of its nearest centroid and of others not much farther (boundary vectors are replicated). A
-query searches the lists whose centroid is within a ratio of the nearest one's distance. Large lists are cut into slices of
+Every vector goes to the lists of its nearest centroid (its home) and of others not much farther (boundary vectors are
+replicated). A query searches the nearest lists that are home to k others at least, and those whose centroid is within a
+ratio of the last of them, so short lists around it can't leave it with fewer answers than there are. Large lists are cut into slices of
 bounded size, and a list's queries into blocks, so a task holds one block against one slice.
 
 Equal vectors are one class, stored once with its smallest identifiers: as many as an answer can show and the query itself.
@@ -34,7 +35,7 @@ FIT_VECTORS = 20_000
 MOST_LISTS, LIST_SIZE = 2048, 400
 #: A vector is put on up to so many lists, those within this ratio of its nearest centroid's distance.
 REPLICAS, NEAR = 4, 1.15
-#: A query searches up to so many lists, those within this ratio.
+#: A query searches up to so many lists, those within this ratio, and more only where these hold too few vectors.
 PROBES, RATIO = 48, 1.6
 #: Rows of a slice and queries of a block.
 SLICE, BLOCK = 4096, 1024
@@ -109,20 +110,28 @@ def fit(x: np.ndarray, n: int, degree: int = 24) -> Lists:
     return Lists(c, grid)
 
 
-def choose(lists: Lists, x: np.ndarray, most: int, ratio: float) -> tuple[np.ndarray, np.ndarray]:
-    """Row and list for each vector of x and each of the lists it goes to."""
+def choose(lists: Lists, x: np.ndarray, most: int, ratio: float, homes: np.ndarray, need: int) -> tuple[np.ndarray, np.ndarray]:
+    """Row and list for each vector of x and each of the lists it searches: home to `need` classes together, if there are so many."""
     rows, cols = [], []
     for i, v in enumerate(x):
         c, d = lists.walk(v, most, most + 8)
-        keep = d <= ratio * ratio * d[0] + 1e-12
+        held = np.cumsum(homes[c])
+        if held[-1] < need:  # short lists all around, or the walk went no further: all centroids in their order
+            d = ((lists.centroids - v) ** 2).sum(1)
+            c = np.argsort(d, kind="stable")
+            d, held = d[c], np.cumsum(homes[c])
+            full = min(int(np.searchsorted(held, need)), len(c) - 1) + 1
+            c, d, held = c[: max(most, full)], d[: max(most, full)], held[: max(most, full)]
+        last = min(int(np.searchsorted(held, need)), len(c) - 1)
+        keep = d <= ratio * ratio * d[last] + 1e-12
         rows += [i] * int(keep.sum())
         cols += c[keep].tolist()
     return np.array(rows, int), np.array(cols, int)
 
 
-def boundaries(lists: Lists, x: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """As choose(), for the vectors to be indexed: against all centroids at once, which is faster for many vectors."""
-    rows, cols = [np.zeros(0, int)], [np.zeros(0, int)]
+def boundaries(lists: Lists, x: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Row and list for each vector to be indexed and each of the lists it goes to, and whether that is its nearest."""
+    rows, cols, home = [np.zeros(0, int)], [np.zeros(0, int)], [np.zeros(0, bool)]
     c = lists.centroids
     most = min(REPLICAS, len(c))
     for i in range(0, len(x), 4096):
@@ -133,7 +142,8 @@ def boundaries(lists: Lists, x: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         r, j = np.nonzero(own <= NEAR * NEAR * own.min(1, keepdims=True) + 1e-12)
         rows.append(r + i)
         cols.append(best[r, j])
-    return np.concatenate(rows), np.concatenate(cols)
+        home.append(j == own.argmin(1)[r])
+    return np.concatenate(rows), np.concatenate(cols), np.concatenate(home)
 
 
 def classes_of(vectors: DataFrame, keep: int) -> DataFrame:
@@ -164,21 +174,25 @@ def search(vectors: DataFrame, query_ids: DataFrame, k: int = 10) -> DataFrame:
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             for b in batches:
                 x = b.column("vector").flatten().to_numpy(zero_copy_only=False).reshape(b.num_rows, -1) if b.num_rows else np.zeros((0, 1))
-                rows, cols = choose(sent.value, x, PROBES, RATIO) if queries else boundaries(sent.value, x)
+                rows, cols, *home = choose(sent.value, x, PROBES, RATIO, homes, k + 1) if queries else boundaries(sent.value, x)
                 at = pa.array(rows)
-                yield pa.RecordBatch.from_arrays([*(c.take(at) for c in b.columns), pa.array(cols.astype(np.int32))], [*b.schema.names, "list"])
+                yield pa.RecordBatch.from_arrays([*(c.take(at) for c in b.columns), pa.array(cols.astype(np.int32)), *map(pa.array, home)], [*b.schema.names, "list", *["home"] * len(home)])
 
         return run
 
-    postings = map_arrow(classes, assign(False), "class_id long, vector array<double>, ids array<long>, list int")
+    postings = materialize(map_arrow(classes, assign(False), "class_id long, vector array<double>, ids array<long>, list int, home boolean"), "vector-lists")
+    # a row for each list
+    sizes = postings.groupBy("list").agg(F.count(F.lit(1)).alias("count"), F.count_if("home").alias("homes")).collect()
+    homes = np.zeros(len(sent.value.centroids), int)
+    for r in sizes:
+        homes[r["list"]] = r["homes"]
     usable = vectors.select(F.col("vec_id").cast("long").alias("query_id")).join(query_ids.select(F.col("vec_id").cast("long").alias("query_id")).distinct(), "query_id", "left_semi").distinct()
     members = vectors.select(F.col("vec_id").cast("long").alias("query_id"), F.transform(F.col("embedding").cast("array<double>"), lambda x: x + F.lit(0.0)).alias("vector")).join(usable, "query_id")
     asked = members.join(classes.select("vector", "class_id"), "vector").select("query_id", "class_id").distinct()
     # each different query vector is searched once
     queries = map_arrow(classes.join(asked.select("class_id").distinct(), "class_id", "left_semi").select("class_id", "vector"), assign(True), "class_id long, vector array<double>, list int")
-    postings, queries = materialize(postings, "vector-lists"), materialize(queries, "vector-queries")
-    # at most MOST_LISTS rows each
-    slices = {r["list"]: -(-r["count"] // SLICE) for r in postings.groupBy("list").count().collect()}
+    queries = materialize(queries, "vector-queries")
+    slices = {r["list"]: -(-r["count"] // SLICE) for r in sizes}
     blocks = {r["list"]: -(-r["count"] // BLOCK) for r in queries.groupBy("list").count().collect()}
     shape = spark.createDataFrame([(c, slices.get(c, 0), blocks.get(c, 0)) for c in sorted(slices.keys() & blocks.keys())], "list int, n_slices int, n_blocks int")
     cut = F.broadcast(shape)

@@ -286,6 +286,21 @@ def test_neighbours_recall_and_edges(spark, Q):
     assert search(df.limit(0), df.limit(0), 10).count() == 0
 
 
+def test_neighbours_of_a_clump_with_its_own_list(spark):
+    from ontorank.llm.neighbours import search
+
+    rng = np.random.default_rng(0)
+    # clumps of four near copies, far from each other: k-means gives some of them a list
+    centres = np.repeat(rng.normal(size=(250, 8)), 4, axis=0) * 1000
+    x = centres + rng.normal(size=centres.shape) * 1e-3
+    x = np.concatenate([x, rng.normal(size=(4, 8)) * 1e-3 + 1e7, rng.normal(size=(1, 8)) - 1e6])
+    df = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "vec_id long, embedding array<double>")
+    got = {}
+    for r in search(df, df.select("vec_id"), 10).collect():
+        got.setdefault(r["query_id"], set()).add(r["vec_id"])
+    assert set(map(len, got.values())) == {10} and len(got) == len(x)
+
+
 def test_licenses_brute_force(spark, Q):
     from ontorank.llm.licenses import BASE, WORD, evaluate, postfix, scan_licenses
 
