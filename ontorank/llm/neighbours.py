@@ -29,14 +29,15 @@ from pyspark.sql import functions as F
 
 from ontorank.llm.common import map_arrow, materialize, table
 
-#: Vectors that centroids are fitted on, at most: those of smallest hash.
-FIT_VECTORS = 20_000
-#: Centroids, at most, and vectors a list should hold.
-MOST_LISTS, LIST_SIZE = 2048, 400
+#: Vectors that centroids are fitted on: so many (those of smallest hash), and so many for each centroid.
+FIT_VECTORS, FIT_EACH = 20_000, 10
+#: Vectors a list should hold; from so many lists on their number and their size grow alike, by the square root of all vectors.
+LIST_SIZE, EVEN_LISTS = 400, 2048
 #: A vector is put on up to so many lists, those within this ratio of its nearest centroid's distance.
 REPLICAS, NEAR = 4, 1.15
-#: A query searches up to so many lists, those within this ratio, and more only where these hold too few vectors.
-PROBES, RATIO = 48, 1.6
+#: A query searches up to so many lists, or so many times the square root of their number, those within this ratio, and more
+#: only where these hold too few vectors.
+PROBES, PROBES_ROOT, RATIO = 48, 3, 1.6
 #: Rows of a slice and queries of a block.
 SLICE, BLOCK = 4096, 1024
 
@@ -70,6 +71,17 @@ class Lists:
         return np.array([c for _, c in best], int), np.array([v for v, _ in best])
 
 
+def list_count(n: int) -> int:
+    """Lists for n vectors."""
+    even = EVEN_LISTS * LIST_SIZE
+    return max(1, n // LIST_SIZE if n <= even else int(EVEN_LISTS * (n / even) ** 0.5))
+
+
+def probe_count(lists: int) -> int:
+    """Lists that a query searches at most. The share it needs falls more slowly than 1 / lists, so a fixed number loses recall."""
+    return max(PROBES, int(np.ceil(PROBES_ROOT * lists**0.5)))
+
+
 def balanced_centroids(x: np.ndarray, k: int, rounds: int = 8) -> np.ndarray:
     """k-means of x; after each round the largest clusters are split in place of the smallest."""
     rng = np.random.default_rng(0)
@@ -78,9 +90,9 @@ def balanced_centroids(x: np.ndarray, k: int, rounds: int = 8) -> np.ndarray:
     for step in range(rounds):
         near = nearest(x, c)
         size = np.bincount(near, minlength=k)
-        for j in range(k):
-            if size[j]:
-                c[j] = x[near == j].mean(0)
+        held = np.flatnonzero(size)
+        ends = np.cumsum(size)[held]
+        c[held] = np.add.reduceat(x[np.argsort(near, kind="stable")], ends - size[held]) / size[held, None]
         if step < rounds - 1:
             mean = len(x) / k
             large, small = [j for j in np.argsort(-size) if size[j] > 2 * mean], [j for j in np.argsort(size) if size[j] < mean / 4]
@@ -92,15 +104,19 @@ def balanced_centroids(x: np.ndarray, k: int, rounds: int = 8) -> np.ndarray:
 
 def nearest(x: np.ndarray, c: np.ndarray) -> np.ndarray:
     half = (c * c).sum(1) / 2
-    return np.concatenate([np.argmin(half - x[i : i + 4096] @ c.T, axis=1) for i in range(0, len(x), 4096)]) if len(x) else np.zeros(0, int)
+    step = max(1, (8 << 20) // len(c))
+    return np.concatenate([np.argmin(half - x[i : i + step] @ c.T, axis=1) for i in range(0, len(x), step)]) if len(x) else np.zeros(0, int)
 
 
 def fit(x: np.ndarray, n: int, degree: int = 24) -> Lists:
     """Lists for n vectors, from the sample x."""
-    c = balanced_centroids(x, min(MOST_LISTS, max(1, n // LIST_SIZE)))
-    d = (c * c).sum(1)[:, None] - 2 * c @ c.T + (c * c).sum(1)
-    np.fill_diagonal(d, np.inf)
-    near = np.argsort(d, axis=1, kind="stable")[:, : min(degree, len(c) - 1)]
+    c = balanced_centroids(x, list_count(n))
+    near, step = [], max(1, (8 << 20) // len(c))
+    for i in range(0, len(c), step):
+        d = (c * c).sum(1) - 2 * c[i : i + step] @ c.T
+        d[np.arange(len(d)), np.arange(i, i + len(d))] = np.inf
+        near.append(np.argsort(d, axis=1, kind="stable")[:, : min(degree, len(c) - 1)])
+    near = np.concatenate(near)
     edges = [set(map(int, r)) for r in near]
     for a, r in enumerate(near):  # both ways, so that no centroid is out of reach of its neighbours
         for b in r[: degree // 2]:
@@ -134,8 +150,9 @@ def boundaries(lists: Lists, x: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.
     rows, cols, home = [np.zeros(0, int)], [np.zeros(0, int)], [np.zeros(0, bool)]
     c = lists.centroids
     most = min(REPLICAS, len(c))
-    for i in range(0, len(x), 4096):
-        part = x[i : i + 4096]
+    step = max(1, (8 << 20) // len(c))
+    for i in range(0, len(x), step):
+        part = x[i : i + step]
         d = np.maximum((part * part).sum(1)[:, None] - 2 * part @ c.T + (c * c).sum(1), 0)
         best = np.argpartition(d, most - 1, axis=1)[:, :most]
         own = np.take_along_axis(d, best, 1)
@@ -166,7 +183,7 @@ def search(vectors: DataFrame, query_ids: DataFrame, k: int = 10) -> DataFrame:
     out = "query_id long, rank int, vec_id long, score double"
     if not n:
         return spark.createDataFrame([], out)
-    sample = classes.select("class_id", "vector").orderBy(F.xxhash64("class_id"), "class_id").limit(FIT_VECTORS)
+    sample = classes.select("class_id", "vector").orderBy(F.xxhash64("class_id"), "class_id").limit(max(FIT_VECTORS, FIT_EACH * list_count(n)))
     x = np.array(sample.toPandas()["vector"].to_list(), float)
     sent = spark.sparkContext.broadcast(fit(x, n))
 
@@ -174,7 +191,7 @@ def search(vectors: DataFrame, query_ids: DataFrame, k: int = 10) -> DataFrame:
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             for b in batches:
                 x = b.column("vector").flatten().to_numpy(zero_copy_only=False).reshape(b.num_rows, -1) if b.num_rows else np.zeros((0, 1))
-                rows, cols, *home = choose(sent.value, x, PROBES, RATIO, homes, k + 1) if queries else boundaries(sent.value, x)
+                rows, cols, *home = choose(sent.value, x, probe_count(len(homes)), RATIO, homes, k + 1) if queries else boundaries(sent.value, x)
                 at = pa.array(rows)
                 yield pa.RecordBatch.from_arrays([*(c.take(at) for c in b.columns), pa.array(cols.astype(np.int32)), *map(pa.array, home)], [*b.schema.names, "list", *["home"] * len(home)])
 

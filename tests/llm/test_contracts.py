@@ -301,6 +301,29 @@ def test_neighbours_of_a_clump_with_its_own_list(spark):
     assert set(map(len, got.values())) == {10} and len(got) == len(x)
 
 
+@pytest.mark.parametrize("n", [100_000, 1_000_000])
+def test_neighbours_recall_where_lists_are_left_out(n):
+    from ontorank.llm.neighbours import FIT_EACH, FIT_VECTORS, RATIO, boundaries, choose, fit, list_count, probe_count
+
+    rng = np.random.default_rng(1)
+    x = rng.standard_normal((n, 64), dtype=np.float32)
+    lists = fit(x[: max(FIT_VECTORS, FIT_EACH * list_count(n))].astype(float), n)
+    count = len(lists.centroids)
+    probes = probe_count(count)
+    assert probes < count / 4
+    asked, norm, hits = rng.choice(n, 100, replace=False), (x * x).sum(1), 0
+    rows, cols = choose(lists, x[asked].astype(float), probes, RATIO, np.full(count, n // count), 11)
+    for i, a in enumerate(asked):
+        d = norm - 2 * x @ x[a]
+        d[a] = np.inf
+        near = np.argpartition(d, 10)[:10]
+        # a neighbour is found if one of its lists is searched
+        r, c, _ = boundaries(lists, x[near].astype(float))
+        hits += len(set(r[np.isin(c, cols[rows == i])]))
+    print(n, count, probes, hits / 1000)
+    assert hits >= 950
+
+
 def test_licenses_brute_force(spark, Q):
     from ontorank.llm.licenses import BASE, WORD, evaluate, postfix, scan_licenses
 
