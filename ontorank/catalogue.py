@@ -39,23 +39,36 @@ def pairs(spark: SparkSession, sf_dir: str) -> DataFrame:
     return kept(spark, (sf_dir, "pairs"), make)
 
 
-def of_pairs(f: Callable[..., DataFrame], *args) -> Query:
-    return lambda spark, sf_dir: f(pairs(spark, sf_dir), S.catalog(spark, sf_dir), *args)
+def all_pairs(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every customer, each with the drawn set of concepts of number doc_id mod N_PAIRS."""
+
+    def make() -> DataFrame:
+        c = C.customers(spark, sf_dir)
+        q = draw_concepts(c.postings.select("concept_id").distinct(), N_PAIRS, 5)
+        d = c.postings.select(F.col("doc_id").cast("long").alias("pair_id"), F.lit("d").alias("side"), "concept_id")
+        stated = d.select("pair_id").distinct().withColumn("query_id", F.pmod("pair_id", F.lit(N_PAIRS).cast("long")))
+        return d.union(stated.join(F.broadcast(q), "query_id").select("pair_id", F.lit("q"), "concept_id"))
+
+    return kept(spark, (sf_dir, "all-pairs"), make)
+
+
+def of_pairs(f: Callable[..., DataFrame], *args, of=pairs) -> Query:
+    return lambda spark, sf_dir: f(of(spark, sf_dir), S.catalog(spark, sf_dir), *args)
 
 
-def crossed(spark: SparkSession, sf_dir: str) -> DataFrame:
-    p = pairs(spark, sf_dir)
+def crossed(spark: SparkSession, sf_dir: str, of=pairs) -> DataFrame:
+    p = of(spark, sf_dir)
     return p.where("side = 'q'").select("pair_id", F.col("concept_id").alias("a")).join(p.where("side = 'd'").select("pair_id", F.col("concept_id").alias("b")), "pair_id")
 
 
-def weighted(spark: SparkSession, sf_dir: str) -> DataFrame:
-    p = pairs(spark, sf_dir)
+def weighted(spark: SparkSession, sf_dir: str, of=pairs) -> DataFrame:
+    p = of(spark, sf_dir)
     w = p.select("concept_id").distinct().withColumn("weight", (1 + F.col("concept_id") % 3).cast("double"))
     return distance.doc_doc_distance(p, S.catalog(spark, sf_dir), w).withColumn("dist", F.round("dist", 9))
 
 
-def nodes(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return pairtrie.pair_trie_nodes(pairs(spark, sf_dir), path_addresses(S.catalog(spark, sf_dir)))
+def nodes(spark: SparkSession, sf_dir: str, of=pairs) -> DataFrame:
+    return pairtrie.pair_trie_nodes(of(spark, sf_dir), path_addresses(S.catalog(spark, sf_dir)))
 
 
 def search(name: str, mode: str, n: int, k: int = 10, size: int = 5, err: float | None = None, **options) -> Query:
@@ -145,6 +158,20 @@ QUERIES: dict[str, Query] = {
     "lift_similarity": of_pairs(distance.lift_distance, "similarity"),
     "pairwise_relevance": of_pairs(baselines.pairwise_distance),
     "pairwise_similarity": of_pairs(baselines.pairwise_distance, "similarity"),
+    "concept_distance_all": lambda s, d: distance.concept_distance(crossed(s, d, all_pairs), S.catalog(s, d)),
+    "doc_concept_distance_all": of_pairs(distance.doc_concept_distance, of=all_pairs),
+    "doc_query_distance_all": of_pairs(distance.doc_query_distance, of=all_pairs),
+    "doc_query_distance_norm_all": of_pairs(distance.doc_query_distance, True, of=all_pairs),
+    "doc_doc_distance_all": of_pairs(distance.doc_doc_distance, of=all_pairs),
+    "doc_doc_weighted_all": lambda s, d: weighted(s, d, all_pairs),
+    "pairtrie_nodes_all": lambda s, d: nodes(s, d, all_pairs).select("pair_id", F.array_join("addr", ".").alias("addr"), "concept_id"),
+    "pairtrie_edges_all": lambda s, d: pairtrie.pair_trie_edges(nodes(s, d, all_pairs)),
+    "pairtrie_relevance_all": of_pairs(pairtrie.pair_distance, of=all_pairs),
+    "pairtrie_similarity_all": of_pairs(pairtrie.pair_distance, "similarity", of=all_pairs),
+    "pairtrie_kernel_all": of_pairs(pairtrie.pair_distance_kernel, "similarity", of=all_pairs),
+    "lift_similarity_all": of_pairs(distance.lift_distance, "similarity", of=all_pairs),
+    "pairwise_relevance_all": of_pairs(baselines.pairwise_distance, of=all_pairs),
+    "pairwise_similarity_all": of_pairs(baselines.pairwise_distance, "similarity", of=all_pairs),
     "matrix_places": places,
     "exhaustive_relevance": ranked(baselines.exhaustive_search, "ord", "relevance", 2, "relevance"),
     "exhaustive_similarity": ranked(baselines.exhaustive_search, "ord", "similarity", 2, "similarity"),

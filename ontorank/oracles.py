@@ -149,3 +149,10 @@ SQL: dict[str, str] = {
     "matrix_places": """SELECT dist::INT AS dist, count(*) AS pairs FROM (
         SELECT CASE WHEN x.k = y.k THEN 0 WHEN x.nation = y.nation THEN 2 WHEN x.region = y.region THEN 4 ELSE 6 END AS dist FROM (SELECT s_suppkey AS k, s_nationkey AS nation, n_regionkey AS region FROM supplier JOIN nation ON s_nationkey = n_nationkey) x, (SELECT s_suppkey AS k, s_nationkey AS nation, n_regionkey AS region FROM supplier JOIN nation ON s_nationkey = n_nationkey) y) GROUP BY 1""",
 }
+
+# The distance queries over the whole collection: every customer is a pair, with the drawn query of number doc_id % N_PAIRS.
+OF_PAIRS = ("concept_distance", "doc_concept_distance", "doc_query_distance", "doc_query_distance_norm", "doc_doc_distance", "doc_doc_weighted", "pairtrie_nodes", "pairtrie_edges", "pairtrie_relevance", "pairtrie_similarity", "pairtrie_kernel", "lift_similarity", "pairwise_relevance", "pairwise_similarity")
+ALL_PAIRS = f"""{POSTINGS['cust']}{drawn(N_PAIRS)},
+pairs AS (SELECT doc_id AS pair_id, 'd' AS side, concept_id FROM po UNION ALL SELECT doc_id, 'q', concept_id FROM (SELECT DISTINCT doc_id FROM po) JOIN q ON query_id = doc_id % {N_PAIRS}),
+near AS ("""
+SQL |= {f"{n}_all": SQL[n].replace(PAIRS[: PAIRS.index("near AS (") + len("near AS (")], ALL_PAIRS) for n in OF_PAIRS}

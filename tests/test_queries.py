@@ -32,6 +32,12 @@ def test_query_equals_sql(spark, con, name):
     assert got == sorted(tuple(plain(r[i]) for i in order) for r in cur.fetchall())
 
 
+def test_distances_reach_every_customer(spark, con):
+    want = {r[0] for r in con.execute("select distinct o_custkey from orders join lineitem on l_orderkey = o_orderkey").fetchall()}
+    for name in ("doc_query_distance_all", "doc_doc_distance_all", "pairtrie_similarity_all"):
+        assert {r["pair_id"] for r in QUERIES[name](spark, SF).select("pair_id").collect()} == want and len(want) > 20
+
+
 def test_every_query_has_sql_or_is_known_not_to():
     assert {n for n in QUERIES if n not in ORACLE_SQL} == {*(f"workload_w{i}" for i in range(1, 15)), "ta_cost", "ta_similarity_cost", "stream_user_distance", "op_agg_approx_distinct", "op_agg_sketch", "op_agg_percentile"}
 
