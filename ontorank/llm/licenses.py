@@ -35,7 +35,8 @@ IDENTIFIERS = {
 }
 PERMISSIVE = frozenset("mit apache bsd isc bsl cc0 cc-by unlicense zlib public-domain".split())
 WORD = r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+"
-TAG = re.compile(r"(?:spdx-license-identifier|license-expression|license)[ \t]*:[ \t]*([(]?[a-z0-9][a-z0-9.+\-() \t]{0,400})")
+# what follows a tag is looked at, not consumed: another tag may stand in it
+TAG = re.compile(r"(?:spdx-license-identifier|license-expression|license)[ \t]*:[ \t]*(?=([(]?[a-z0-9][a-z0-9.+\-() \t]*))")
 LOWER = {c: c + 32 for c in range(65, 91)}
 
 

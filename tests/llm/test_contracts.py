@@ -346,6 +346,17 @@ def test_licenses_brute_force(spark, Q):
     assert scan_licenses(edge_docs(spark)).count() == 10 and scan_licenses(empty_docs(spark)).count() == 0
 
 
+def test_long_license_expressions():
+    from ontorank.llm.licenses import Scanner
+
+    long = " OR ".join(["(MIT AND BSD-3-Clause)"] * 60)
+    row = Scanner().scan(f"x\nSPDX-License-Identifier: {long} OR ISC\nSPDX-License-Identifier: {long} AND GPL-3.0-only AND {long}\nrest")
+    assert row["labels"] == "bsd,gpl,isc,mit" and [len(e.split(" or ")) for e in row["expressions"]] == [61, 119]
+    alone = Scanner().scan("License: " + " AND ".join(["MIT"] * 80 + ["GPL-2.0"]))
+    assert alone["labels"] == "gpl,mit" and alone["permissive"] is False
+    assert Scanner().scan("License: MIT and some prose " + "more " * 100 + "License: GPL-2.0")["labels"] == "gpl,mit"
+
+
 def test_pipeline(spark):
     corpus_pipeline = pytest.importorskip("corpus_pipeline")
     from ontorank.llm.queries import QUERIES as Q
