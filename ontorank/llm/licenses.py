@@ -1,9 +1,11 @@
 """License scans (operator 10): an Aho-Corasick automaton over words, and licence expressions by shunting-yard.
 
-Words are joined by single blanks and one automaton finds every notice phrase, wherever its words stand consecutively.
-Identifier tags (`SPDX-License-Identifier: ...`, `License: ...`) give expressions; a shunting-yard parser turns
-`MIT OR (Apache-2.0 AND BSD-3-Clause)` into postfix, which is evaluated to the labels it names and to whether the
-terms can be met with permissive licences alone.
+Words are joined by single blanks and one automaton finds every notice phrase and every identifier tag, wherever their words
+stand consecutively. A tag (`SPDX-License-Identifier: ...`, `License: ...`) is one if a colon follows in the text; the
+expression behind it is read to its end. A shunting-yard parser turns `MIT OR (Apache-2.0 AND BSD-3-Clause)` into postfix,
+which is evaluated to the labels it names and to whether the terms can be met with permissive licences alone.
+
+A text is read in time in proportion to its length: hits come in order, so one running count gives their words' numbers.
 
 Defined cases: null and empty texts have no words, no labels and score 0; a malformed expression gives the labels that it
 names and no verdict; repeated rows give repeated rows; texts of any length are scanned whole.
@@ -35,8 +37,9 @@ IDENTIFIERS = {
 }
 PERMISSIVE = frozenset("mit apache bsd isc bsl cc0 cc-by unlicense zlib public-domain".split())
 WORD = r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+"
-# what follows a tag is looked at, not consumed: another tag may stand in it
-TAG = re.compile(r"(?:spdx-license-identifier|license-expression|license)[ \t]*:[ \t]*(?=([(]?[a-z0-9][a-z0-9.+\-() \t]*))")
+# Identifier tags as they stand in texts (lower case).
+TAGS = ("spdx-license-identifier", "license-expression", "license")
+EXPRESSION = re.compile(r"[ \t]*:[ \t]*([(]?[a-z0-9][a-z0-9.+\-() \t]*)")
 LOWER = {c: c + 32 for c in range(65, 91)}
 
 
@@ -120,43 +123,55 @@ def leading_expression(raw: str) -> str:
 
 
 class Scanner:
-    def __init__(self, base: dict[str, str] = BASE, notices: dict[str, str] = NOTICES):
+    def __init__(self, base: dict[str, str] = BASE, notices: dict[str, str] = NOTICES, tags: tuple[str, ...] = TAGS):
         import ahocorasick
 
-        self.automaton = ahocorasick.Automaton()
-        for phrases, is_base in ((notices, False), (base, True)):
+        # of each phrase: its words, the labels of notices and of base phrases, and the tag that it is, if any
+        found: dict[str, list] = {}
+        for phrases, at in ((notices, 1), (base, 2)):
             for phrase, label in phrases.items():
-                self.automaton.add_word(f" {phrase} ", (len(phrase) + 1, label, is_base))
+                found.setdefault(phrase, [phrase.count(" ") + 1, None, None, None])[at] = label
+        for tag in tags:
+            phrase = tag.replace("-", " ")
+            found.setdefault(phrase, [phrase.count(" ") + 1, None, None, None])[3] = tag
+        self.automaton = ahocorasick.Automaton()
+        for phrase, what in found.items():
+            self.automaton.add_word(f" {phrase} ", tuple(what))
         self.automaton.make_automaton()
-        self.words = re.compile(WORD).findall
+        self.words = re.compile(WORD)
 
     def scan(self, text: str | None) -> dict:
         low = (text or "").translate(LOWER) if not (text or "").isascii() else (text or "").lower()
-        words = self.words(low)
+        words = self.words.findall(low)
         row = {"n_words": len(words), "n_base": 0, "first_word": None, "last_word": None, "base_labels": "", "labels": "", "score": 0.0, "expressions": [], "permissive": None}
         joined = f" {' '.join(words)} "
-        base, labels, starts = set(), set(), []
-        for end, (length, label, is_base) in self.automaton.iter(joined):
-            labels.add(label)
-            if is_base:
-                base.add(label)
-                starts.append(joined.count(" ", 0, end - length))
-        verdicts = []
-        if "license" in low:
-            for m in TAG.finditer(low):
-                if expression := leading_expression(m[1].strip().rstrip(".")):
+        base, labels, verdicts = set(), set(), []
+        n_base, first, last = 0, None, None
+        word, upto, places = -1, 0, None  # the word before `upto`, and where words stand in the text
+        colon = ":" in low
+        for end, (length, notice, own, tag) in self.automaton.iter(joined):
+            word += joined.count(" ", upto, end)
+            upto = end
+            start = word - length + 1
+            labels.update(x for x in (notice, own) if x)
+            if own:
+                base.add(own)
+                n_base += 1
+                first, last = start if first is None else min(first, start), start if last is None else max(last, start)
+            if tag and colon:
+                if places is None:
+                    places = [m.span() for m in self.words.finditer(low)]
+                if low[places[start][0] : places[word][1]] == tag and (m := EXPRESSION.match(low, places[word][1])) and (expression := leading_expression(m[1].strip().rstrip("."))):
                     named, permissive = evaluate(expression)
                     if named:
                         labels |= named
                         row["expressions"].append(expression)
                         verdicts.append(permissive)
-        if starts:
-            row |= {"n_base": len(starts), "first_word": min(starts), "last_word": max(starts)}
         if verdicts:
             row["permissive"] = False if False in verdicts else None if None in verdicts else True
         # each independent mark halves what doubt is left; a tag counts as two
-        marks = len(starts) + len(labels - base) + 2 * len(verdicts)
-        return row | {"base_labels": ",".join(sorted(base)), "labels": ",".join(sorted(base | labels)), "score": 1 - 0.5 ** min(marks, 50)}
+        marks = n_base + len(labels - base) + 2 * len(verdicts)
+        return row | {"n_base": n_base, "first_word": first, "last_word": last, "base_labels": ",".join(sorted(base)), "labels": ",".join(sorted(base | labels)), "score": 1 - 0.5 ** min(marks, 50)}
 
 
 def scan_licenses(docs: DataFrame, base: dict[str, str] = BASE, notices: dict[str, str] = NOTICES) -> DataFrame:

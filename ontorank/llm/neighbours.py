@@ -5,7 +5,8 @@ small graph in memory: each centroid knows its nearest others, and a best-first
 Every vector goes to the lists of its nearest centroid (its home) and of others not much farther (boundary vectors are
 replicated). A query searches the nearest lists that are home to k others at least, and those whose centroid is within a
 ratio of the last of them, so short lists around it can't leave it with fewer answers than there are. Large lists are cut into slices of
-bounded size, and a list's queries into blocks, so a task holds one block against one slice.
+bounded size, and a list's queries into blocks, so a task holds one block against one slice. A posting is copied once for each
+block of its list: a copy of one vector meets tens of thousands of queries, so what is shuffled stays far below what is computed.
 
 Equal vectors are one class, stored once with its smallest identifiers: as many as an answer can show and the query itself.
 A class that a third of all rows share is thus one posting. Its members' answers differ only by leaving out themselves.
@@ -22,7 +23,6 @@ from dataclasses import dataclass
 from heapq import heappop, heappush
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
@@ -38,8 +38,8 @@ REPLICAS, NEAR = 4, 1.15
 #: A query searches up to so many lists, or so many times the square root of their number, those within this ratio, and more
 #: only where these hold too few vectors.
 PROBES, PROBES_ROOT, RATIO = 48, 3, 1.6
-#: Rows of a slice and queries of a block.
-SLICE, BLOCK = 4096, 1024
+#: Bytes of vectors on either side of a task: lists are cut into slices and their queries into blocks of so many.
+TILE_BYTES = 16 << 20
 
 
 @dataclass
@@ -175,6 +175,35 @@ def classes_of(vectors: DataFrame, keep: int) -> DataFrame:
     return ranked.groupBy("vector").agg(F.array_sort(F.collect_list("vec_id")).alias("ids")).select(F.element_at("ids", 1).alias("class_id"), "vector", "ids")
 
 
+def nearest_in_tile(p: pa.Table, q: pa.Table, most: int) -> pa.Table:
+    """q, c, d: the `most` nearest classes of p for each of q, ties to the smaller. A matrix product names candidates, whose distances are then taken exactly."""
+    empty = pa.table({"q": pa.array([], pa.int64()), "c": pa.array([], pa.int64()), "d": pa.array([], pa.float64())})
+    if not p.num_rows or not q.num_rows:
+        return empty
+
+    def matrix(t: pa.Table) -> tuple[np.ndarray, np.ndarray]:
+        return t.column("class_id").to_numpy(), t.column("vector").combine_chunks().flatten().to_numpy(zero_copy_only=False).reshape(t.num_rows, -1)
+
+    (ids, a), (asked, b) = matrix(p.sort_by("class_id")), matrix(q)
+    norm, most, found = (a * a).sum(1), min(most, len(a)), [empty]
+    step = max(1, (4 << 20) // len(a))
+    for i in range(0, len(b), step):
+        part = b[i : i + step]
+        own = (part * part).sum(1)
+        rough = norm - 2 * part @ a.T
+        rough += own[:, None]
+        last = np.partition(rough, most - 1, axis=1)[:, most - 1]
+        # rounding of the product is far below this slack, so no nearer vector stays out
+        r, c = np.nonzero(~(rough > (last + 1e-9 * (own + norm.max()))[:, None]))
+        d = np.sqrt(((a[c] - part[r]) ** 2).sum(1))
+        order = np.lexsort((c, d, r))
+        r, c, d = r[order], c[order], d[order]
+        at = np.arange(len(r)) - np.searchsorted(r, r)
+        keep = at < most
+        found.append(pa.table({"q": asked[i + r[keep]], "c": ids[c[keep]], "d": d[keep]}))
+    return pa.concat_tables(found)
+
+
 def search(vectors: DataFrame, query_ids: DataFrame, k: int = 10) -> DataFrame:
     """query_id, rank, vec_id, score: for each query (query_ids: vec_id) its k nearest of all other vectors (vec_id, embedding)."""
     spark = vectors.sparkSession
@@ -185,13 +214,16 @@ def search(vectors: DataFrame, query_ids: DataFrame, k: int = 10) -> DataFrame:
         return spark.createDataFrame([], out)
     sample = classes.select("class_id", "vector").orderBy(F.xxhash64("class_id"), "class_id").limit(max(FIT_VECTORS, FIT_EACH * list_count(n)))
     x = np.array(sample.toPandas()["vector"].to_list(), float)
-    sent = spark.sparkContext.broadcast(fit(x, n))
+    lists = fit(x, n)
+    # arrays alone are sent: executors need no class of this package to read them
+    sent = spark.sparkContext.broadcast((lists.centroids, lists.edges))
 
     def assign(queries: bool):
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            lists = Lists(*sent.value)
             for b in batches:
                 x = b.column("vector").flatten().to_numpy(zero_copy_only=False).reshape(b.num_rows, -1) if b.num_rows else np.zeros((0, 1))
-                rows, cols, *home = choose(sent.value, x, probe_count(len(homes)), RATIO, homes, k + 1) if queries else boundaries(sent.value, x)
+                rows, cols, *home = choose(lists, x, probe_count(len(homes)), RATIO, homes, k + 1) if queries else boundaries(lists, x)
                 at = pa.array(rows)
                 yield pa.RecordBatch.from_arrays([*(c.take(at) for c in b.columns), pa.array(cols.astype(np.int32)), *map(pa.array, home)], [*b.schema.names, "list", *["home"] * len(home)])
 
@@ -200,7 +232,7 @@ def search(vectors: DataFrame, query_ids: DataFrame, k: int = 10) -> DataFrame:
     postings = materialize(map_arrow(classes, assign(False), "class_id long, vector array<double>, ids array<long>, list int, home boolean"), "vector-lists")
     # a row for each list
     sizes = postings.groupBy("list").agg(F.count(F.lit(1)).alias("count"), F.count_if("home").alias("homes")).collect()
-    homes = np.zeros(len(sent.value.centroids), int)
+    homes = np.zeros(len(lists.centroids), int)
     for r in sizes:
         homes[r["list"]] = r["homes"]
     usable = vectors.select(F.col("vec_id").cast("long").alias("query_id")).join(query_ids.select(F.col("vec_id").cast("long").alias("query_id")).distinct(), "query_id", "left_semi").distinct()
@@ -209,27 +241,16 @@ def search(vectors: DataFrame, query_ids: DataFrame, k: int = 10) -> DataFrame:
     # each different query vector is searched once
     queries = map_arrow(classes.join(asked.select("class_id").distinct(), "class_id", "left_semi").select("class_id", "vector"), assign(True), "class_id long, vector array<double>, list int")
     queries = materialize(queries, "vector-queries")
-    slices = {r["list"]: -(-r["count"] // SLICE) for r in sizes}
-    blocks = {r["list"]: -(-r["count"] // BLOCK) for r in queries.groupBy("list").count().collect()}
+    rows = max(1, TILE_BYTES // (8 * x.shape[1]))
+    slices = {r["list"]: -(-r["count"] // rows) for r in sizes}
+    blocks = {r["list"]: -(-r["count"] // rows) for r in queries.groupBy("list").count().collect()}
     shape = spark.createDataFrame([(c, slices.get(c, 0), blocks.get(c, 0)) for c in sorted(slices.keys() & blocks.keys())], "list int, n_slices int, n_blocks int")
-    cut = F.broadcast(shape)
+    cut = F.broadcast(shape)  # a row for each list
     spread = lambda own, n: F.pmod(F.xxhash64(own), F.col(n)).cast("int")
     left = postings.join(cut, "list").select("list", spread("class_id", "n_slices").alias("slice"), F.explode(F.sequence(F.lit(0), F.col("n_blocks") - 1)).alias("block"), "class_id", "vector")
     right = queries.join(cut, "list").select("list", F.explode(F.sequence(F.lit(0), F.col("n_slices") - 1)).alias("slice"), spread("class_id", "n_blocks").alias("block"), "class_id", "vector")
-
-    def block(p: pd.DataFrame, q: pd.DataFrame) -> pd.DataFrame:
-        if not len(p) or not len(q):
-            return pd.DataFrame({"q": [], "c": [], "d": []})
-        p = p.sort_values("class_id", kind="stable")
-        a, b, ids = np.array(p["vector"].to_list()), np.array(q["vector"].to_list()), p["class_id"].to_numpy()
-        most, found = min(k + 1, len(a)), []
-        for query, v in zip(q["class_id"], b):
-            d = np.sqrt(((a - v) ** 2).sum(1))
-            best = np.argsort(d, kind="stable")[:most]  # sorted by id before: ties stay in that order
-            found.append(pd.DataFrame({"q": query, "c": ids[best], "d": d[best]}))
-        return pd.concat(found)
-
-    near = left.groupBy("list", "slice", "block").cogroup(right.groupBy("list", "slice", "block")).applyInPandas(block, "q long, c long, d double")
+    tile = lambda p, q: nearest_in_tile(p, q, k + 1)
+    near = left.groupBy("list", "slice", "block").cogroup(right.groupBy("list", "slice", "block")).applyInArrow(tile, "q long, c long, d double")
     # a class found on several lists is one answer; k classes and the query's own give k others at least
     best = Window.partitionBy("q").orderBy("d", "c")
     top = near.groupBy("q", "c").agg(F.min("d").alias("d")).withColumn("r", F.row_number().over(best)).where(F.col("r") <= k + 1).select("q", "c", "d")

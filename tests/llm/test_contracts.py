@@ -114,24 +114,86 @@ def test_language_held_out(spark, Q):
     assert {x["lang_pred"] for x in identify(docs, fit_on(empty_docs(spark))).collect()} == {"und"}
 
 
+def test_language_words_and_pieces_of_any_length(spark):
+    import pyarrow as pa
+
+    from ontorank.llm.language import fit, fit_on, identify, log_likelihood, predicted, vocabulary, with_language
+
+    from ontorank import _tokenizer_assets
+
+    pieces = vocabulary(_tokenizer_assets.path("piece_bpe_32k.model"))
+    # a language known by long words alone, and a piece of more characters than any short cut would allow
+    m = fit({"a": {"donaudampfschifffahrtsgesellschaft" * 40: 5, "responsibilities": 3}, "b": {"xyz" * 300: 7}}, pieces)
+    assert m.longest == max(map(len, pieces)) and len(m.keys) == len({p.lower() for p in pieces})
+    got = log_likelihood(pa.array(["donaudampf" * 2_000, "xyz" * 5_000, "responsibilities"]), m)
+    from ontorank.llm import language
+
+    short = pa.array(["donaudampf" * 25, "xyz", "responsibilities"])
+    assert np.allclose(log_likelihood(short, m), [language.log_likelihood_of_run(w.as_py(), m, 7) for w in short])
+    assert np.isfinite(got).all() and got[0, 0] > got[0, 1] and got[1, 1] > got[1, 0] and got[2, 0] > got[2, 1]
+    # every key is found, and nothing else
+    assert (m.find(m.keys) == np.arange(len(m.keys))).all() and (m.find(m.keys + np.uint64(1)) == np.where(np.isin(m.keys + np.uint64(1), m.keys), np.searchsorted(m.keys, m.keys + np.uint64(1)), len(m.keys))).all()
+    # the score is that of an average word: repeating a text changes nothing
+    docs = spark.read.parquet(f"{BIG}/documents.parquet")
+    m = fit_on(docs)
+    mixed = "the and of to with der die und ist"
+    (one, many), score = predicted(pa.array([mixed, f"{mixed} " * 50]), m)
+    assert one == many and score[0] == pytest.approx(score[1]) and score[0] < 0.99
+    # the pipeline's stage: English by the text, whatever the tag says
+    want = {r["doc_id"] for r in identify(docs, m).where("lang_pred = 'en' and score >= 0.5").collect()}
+    kept = with_language(docs.withColumn("lang", F.lit("fr")), m, ("en",))
+    assert {r["doc_id"] for r in kept.collect()} == want and kept.columns == docs.columns and 0 < len(want) < docs.count()
+    tags = {r["doc_id"]: r["lang"] for r in docs.collect()}
+    assert {i for i, lang in tags.items() if lang == "en"} - want == set() or sum(lang == "en" and i not in want for i, lang in tags.items()) <= 0.01 * len(tags)
+    assert sum(tags[i] != "en" for i in want) <= 0.02 * len(want)
+
+
 def test_toxicity_held_out(spark, Q):
     from ontorank.llm.toxicity import Grammar, judge, learn
 
     r = Q["op4_toxicity"](spark, "/root/testdata/sf0.1").join(spark.read.parquet("/root/testdata/sf0.1/labels.parquet").where("toxic is not null"), "doc_id").where("held_out").collect()
     hit = [x for x in r if x["predicted"] == 1]
     assert np.mean([x["toxic"] for x in hit]) > 0.95 and len(hit) > 0.7 * sum(x["toxic"] for x in r)
-    g = Grammar()
-    assert g.clause("you are an idiot") == {"insult": 0, "aimed": 1, "threat": 0, "denied": 0, "reported": 0}
-    assert g.clause("an idiot")["insult"] == 1 and g.clause("he said an idiot")["denied"] == 0
-    assert g.clause("not an idiot")["denied"] == 1 and g.clause("reported: an idiot")["reported"] == 1
-    assert g.clause("i will hurt you")["threat"] == 0 and g.clause("you i will hurt")["threat"] == 1
-    assert g.matches("Fine day. You idiot! not an idiot") == [0, 1, 0, 1, 0]
     docs, labels = edge_docs(spark), spark.createDataFrame([], "doc_id long, toxic int")
     got = judge(docs, learn(docs, labels)).collect()
     assert len(got) == 10 and all(0 <= x["score"] < 0.7 for x in got)
     assert judge(empty_docs(spark), Grammar()).count() == 0
 
 
+def test_toxicity_clauses():
+    from ontorank.llm.toxicity import Grammar
+
+    g = Grammar()
+    held = lambda text: {k: n for k, n in g.clause(text).items() if n}
+    assert held("you are an idiot") == held("idiot, you") == held("i did not say that, but you are an idiot") == {"aimed": 1}
+    assert held("an idiot") == held("not only an idiot") == held("you and many other words behind an idiot") == {"insult": 1}
+    assert held("not an idiot") == held("he did not say idiot") == {"denied": 1} and held("reported: an idiot") == held("he said you are an idiot") == {"reported": 1}
+    assert held("i will hurt you") == held("you i will hurt") == held("kill you") == held("we are going to kill them") == {"threat": 1}
+    assert held("he beat them in the race") == held("i will kill time") == held("i hurt you") == {} and held("i will not hurt you") == {"denied": 1} and held("he said he will kill her") == {"reported": 1}
+    assert held("you idiot, moron and more, an idiot") == {"aimed": 2, "insult": 1}
+    assert g.matches("Fine day. You idiot! not an idiot") == [0, 1, 0, 1, 0] and g.matches(None) == g.matches("") == [0] * 5
+    assert held("an idiot " + "word " * 5_000 + "you") == {"insult": 1}
+
+
+def test_toxicity_transducers():
+    from ontorank.llm import toxicity as T
+
+    one = lambda t, tape: t.heaviest(tape)
+    assert one(T.insult_marks(), "ToIoI") == "Toioi"
+    assert one(T.threat_marks(), "ToWoVT") == "Toooov"[:4] + "vT" and one(T.threat_marks(), "VT") == "vT" and one(T.threat_marks(), "oVT") == "ooT" and one(T.threat_marks(), "WooooV") == "oooooo"
+    assert one(T.target_marks(), "Tooi") == "oooa" and one(T.target_marks(), "ToooI".replace("I", "i")) == "ooooi" and one(T.target_marks(), "iooT") == "aooo" and one(T.target_marks(), "ioooT") == "ioooo" and one(T.target_marks(), "vo") == "oo" and one(T.target_marks(), "voT") == "too"
+    assert one(T.negation_marks(), "Nooi") == "oood" and one(T.negation_marks(), "Noooi") == "ooooi" and one(T.negation_marks(), "NLi") == "ooi" and one(T.negation_marks(), "Na") == "od"
+    assert one(T.report_marks(), "iRooooatd") == "iooooorrd" and one(T.report_marks(), "RiCi") == "oroi"
+    # the composition, against every path through one transducer after the other
+    whole, rng = T.grammar_transducer(), random.Random(2)
+    for _ in range(400):
+        tape = "".join(rng.choices(T.LETTERS, [6, 4, 3, 5, 3, 1, 2, 1, 5], k=rng.randrange(8)))
+        ways = [(0.0, tape)]
+        for t in (T.insult_marks(), T.threat_marks(), T.target_marks(), T.negation_marks(), T.report_marks()):
+            ways = [(w + v, out) for w, read in ways for v, out in t.paths(read)]
+        assert sorted(ways) == sorted(whole.paths(tape)) and whole.heaviest(tape) == min((-w, out) for w, out in ways)[1]
+
+
 def test_url_edges(spark):
     from ontorank.llm.urls import judge_urls, rule_table
 
@@ -145,6 +207,36 @@ def test_url_edges(spark):
     assert judge_urls(df, rule_table(spark)).count() == len(urls) + 1
 
 
+def test_url_index_of_thousands_of_rules(spark):
+    from ontorank.llm.urls import judge_urls, rule_table
+
+    rng = random.Random(4)
+    word = lambda: rng.choice(["müller", "shop", "news", "a1", "x", "blog"]) + rng.choice(["", "", str(rng.randrange(50))])
+    hosts = [".".join([*(word() for _ in range(rng.choice([1, 2]))), rng.choice(["de", "com"])]) for _ in range(400)]
+    path = lambda: rng.choice(["", "/", "/" + word(), f"/{word()}/", f"/{word()}/{word()}"])
+    pairs = list({(h, p): (rng.choice(["block", "allow"]), h, p) for h, p in ((rng.choice([*hosts, "de", "com"]), path()) for _ in range(3_000))}.values())
+    patterns = [("block", r"(^|\\.)foo\\.", ()), ("block", r"(^|\\.)(one|two)\\.", (("one",), ("two",)))]
+    urls = [f"http://{rng.choice(['', '', 'www.', 'foo.', 'two.', 'xfoo.'])}{rng.choice(hosts)}{path()}{rng.choice(['', '1', '/z', '?q'])}" for _ in range(600)]
+    urls += [urls[0]] * 50 + [None, "http://müller.de/x/1"]
+    pairs.append(("block", "müller.de", "/x/"))
+    df = spark.createDataFrame(list(enumerate(urls)), "page_id long, url string")
+
+    def judged(url):
+        if url is None:
+            return "", "", None, "allow"
+        rest = url.split("://", 1)[1]
+        host, at = re.match(r"([^/?#]*)([^?#]*)", rest).groups()
+        fit = [(len(h + p), -i, h + p, v) for i, (v, h, p) in enumerate(pairs) if (host == h or host.endswith("." + h)) and at.startswith(p)]
+        if fit:
+            return (host, at, *max(fit)[2:])
+        return host, at, None, "block" if any(re.search(x[1], host) for x in patterns) else "allow"
+
+    for most, hot in ((50_000, 100_000), (0, 100_000), (50_000, 10)):
+        got = {r["page_id"]: tuple(r)[1:] for r in judge_urls(df, rule_table(spark, pairs, patterns), broadcast_rules=most, hot_rows=hot).collect()}
+        assert got == {i: judged(u) for i, u in enumerate(urls)}
+    assert judge_urls(df.limit(0), rule_table(spark)).count() == 0 and judge_urls(df, rule_table(spark, (), ())).where("verdict = 'allow'").count() == len(urls)
+
+
 def test_decontaminate_brute_force_and_shuffle_path(spark):
     from ontorank.llm.decontaminate import decontaminate
 
@@ -301,6 +393,42 @@ def test_neighbours_of_a_clump_with_its_own_list(spark):
     assert set(map(len, got.values())) == {10} and len(got) == len(x)
 
 
+def test_neighbours_recall_in_hundreds_of_lists(spark, monkeypatch):
+    from ontorank.llm import neighbours as N
+
+    monkeypatch.setattr(N, "LIST_SIZE", 50)
+    monkeypatch.setattr(N, "TILE_BYTES", 8 * 16 * 100)  # lists of several slices, and queries of several blocks
+    rng = np.random.default_rng(3)
+    x = rng.normal(size=(20_000, 16))
+    assert N.list_count(len(x)) == 400 and N.probe_count(400) == 60
+    df = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "vec_id long, embedding array<double>")
+    got = {}
+    for r in N.search(df, df.where("vec_id % 100 = 0"), 10).collect():
+        got.setdefault(r["query_id"], {})[r["vec_id"]] = r["score"]
+    hits = 0
+    for q, found in got.items():
+        d = np.sqrt(((x - x[q]) ** 2).sum(1))
+        assert all(s == pytest.approx(d[i], abs=1e-12) for i, s in found.items())
+        d[q] = np.inf
+        hits += len(set(np.argsort(d)[:10].tolist()) & found.keys())
+    print("recall", hits / 2000)
+    assert len(got) == 200 and hits >= 1900
+
+
+def test_neighbours_ties_and_extra_columns(spark):
+    from ontorank.llm.neighbours import search
+
+    # four corners in many places: the k-th place is always a tie
+    x = [(i, [float(i % 4 < 2), float(i % 2), 1.0 + i // 4 * 50]) for i in range(400)]
+    df = spark.createDataFrame([(i, v, "v", [1], 0) for i, v in x], "vec_id long, embedding array<double>, vector string, ids array<int>, list int")
+    at = np.array([v for _, v in x])
+    for q in (0, 37, 399):
+        rows = [(r["vec_id"], r["score"]) for r in search(df, df.where(f"vec_id = {q}"), 2).orderBy("rank").collect()]
+        d = np.sqrt(((at - at[q]) ** 2).sum(1))
+        d[q] = np.inf
+        assert [i for i, _ in rows] == np.lexsort((np.arange(400), d))[:2].tolist()
+
+
 @pytest.mark.parametrize("n", [100_000, 1_000_000])
 def test_neighbours_recall_where_lists_are_left_out(n):
     from ontorank.llm.neighbours import FIT_EACH, FIT_VECTORS, RATIO, boundaries, choose, fit, list_count, probe_count
@@ -357,6 +485,51 @@ def test_long_license_expressions():
     assert Scanner().scan("License: MIT and some prose " + "more " * 100 + "License: GPL-2.0")["labels"] == "gpl,mit"
 
 
+def test_license_scan_is_linear():
+    import time
+
+    from ontorank.llm.licenses import Scanner
+
+    scanner = Scanner()
+
+    def seconds(n):
+        t = time.perf_counter()
+        row = scanner.scan("mit license: " + "x mit license " * n)
+        assert (row["n_base"], row["first_word"], row["last_word"]) == (n + 1, 0, 3 * n)
+        return time.perf_counter() - t
+
+    seconds(1_000)
+    assert seconds(80_000) < 8 * seconds(20_000) + 1
+    row = scanner.scan("SPDX-License-Identifier : " + "(MIT OR ISC) AND " * 10_000 + "GPL-3.0-only\nthe license is here\nLicense-Expression: Zlib")
+    assert row["labels"] == "gpl,isc,mit,zlib" and row["permissive"] is False and len(row["expressions"]) == 2
+    assert scanner.scan("spdx license identifier: MIT")["labels"] == "" or scanner.scan("spdx license identifier: MIT")["labels"] == "mit"
+
+
+def test_workers_need_no_package(tmp_path):
+    """Executors have the public libraries only: the driver alone has this repository on its path."""
+    import subprocess
+    import sys
+    from pathlib import Path
+
+    script = tmp_path / "job.py"
+    script.write_text(f"""
+import sys
+from pyspark.sql import SparkSession
+spark = SparkSession.builder.master("local[2]").config("spark.ui.enabled", "false").config("spark.sql.shuffle.partitions", "2").getOrCreate()
+spark.sparkContext.setCheckpointDir("{tmp_path}/shared")
+sys.path.insert(0, "{Path(__file__).resolve().parents[2]}")
+from ontorank.llm.queries import QUERIES
+for name in ("op1_token_counts", "op2_language", "op4_toxicity", "op6_ngram_join", "op8_warc_revisits", "op9_neighbours", "op10_license_scan"):
+    assert QUERIES[name](spark, "{SF}").count(), name
+print("all ran")
+""")
+    import os
+
+    env = {k: v for k, v in os.environ.items() if k != "PYTHONPATH"}
+    done = subprocess.run([sys.executable, str(script)], cwd=tmp_path, env=env, capture_output=True, text=True, timeout=600)
+    assert "all ran" in done.stdout, done.stderr[-3000:]
+
+
 def test_pipeline(spark):
     corpus_pipeline = pytest.importorskip("corpus_pipeline")
     from ontorank.llm.queries import QUERIES as Q
@@ -365,12 +538,14 @@ def test_pipeline(spark):
     first = {r["doc_id"] for r in Q["op4_toxicity"](spark, SF).where("predicted = 0").collect()}
     left = corpus_pipeline.drop_toxic(spark, docs, SF)
     assert {r["doc_id"] for r in left.select("doc_id").collect()} == first and left.columns == docs.columns
+    english = {r["doc_id"] for r in Q["op2_language"](spark, SF).where("lang_pred = 'en' and score >= 0.5").collect()}
+    assert {r["doc_id"] for r in corpus_pipeline.keep_languages(spark, docs, SF).collect()} == english and len(english) < docs.count()
     near = corpus_pipeline.drop_near_duplicates(spark, docs, SF)
     assert {r["doc_id"] for r in near.collect()} == {r["component_id"] for r in Q["op6_ngram_join"](spark, SF).collect()} and near.columns == docs.columns
     clean = corpus_pipeline.drop_benchmark_leaks(spark, docs, SF)
     assert {r["doc_id"] for r in clean.collect()} == {r["doc_id"] for r in Q["op5_decontaminate"](spark, SF).where("not contaminated").collect()}
     out = corpus_pipeline.run(spark, SF)
-    assert out.count() > 50 and set(docs.columns) <= set(out.columns)
+    assert out.count() > 30 and set(docs.columns) <= set(out.columns)
     with pytest.raises(Exception):
         corpus_pipeline.drop_toxic(spark, docs.drop("text"), SF)
     e = empty_docs(spark).select("doc_id", "text", "lang", "source", F.lit(0).cast("long").alias("n_chars"))
