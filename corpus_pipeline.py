@@ -2,6 +2,9 @@
 
 Each stage takes (spark, docs, sf_dir) and returns documents; its result is written as Parquet in the shared folder and read
 again as the next one's input, so a lost executor costs tasks of one stage. The last stage returns what the mix takes.
+
+Defined cases, by stage: a null or empty text isn't toxic; it has no language and goes; null doc_ids are no one's copy; rows that
+repeat a doc_id are judged each, and the third stage leaves one of them; empty tables give empty tables; extra columns stay.
 """
 
 from __future__ import annotations
@@ -12,6 +15,9 @@ from pyspark.sql import functions as F
 from ontorank.llm import decontaminate, language, mixing, ngram_join, toxicity
 from ontorank.llm.common import materialize, table
 
+#: Languages of the corpus that the pipeline makes.
+LANGUAGES = ("en",)
+
 
 def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Operator 4: documents that score 0.7 or more go. Stems and weights are learned from the labels of these documents."""
@@ -19,8 +25,8 @@ def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def keep_languages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Operator 2: documents without a learned language go: no letters, or no language ahead of the others."""
-    return language.with_language(docs, language.fit_on(docs))
+    """Operator 2: documents whose text isn't in a wanted language go, and those without letters or ahead by less than half."""
+    return language.with_language(docs, language.fit_on(docs), LANGUAGES)
 
 
 def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
