@@ -12,7 +12,8 @@ from ontorank.operators.ontology import ancestor_closure, concept_depth, path_ad
 from ontorank.operators.relational import OPS
 from ontorank.operators.relational import SQL as OP_SQL
 from ontorank.operators.search import frontier_search
-from ontorank.oracles import N_PAIRS, SQL
+from ontorank.oracles import N_PAIRS, PHRASE_ABBREVIATIONS, PHRASE_NEGATORS, PHRASE_SCOPE, PHRASE_TERMS, SQL, TA_DEPTH
+from ontorank.plans import measures as M
 from ontorank.plans.draws import draw_concepts, draw_documents
 from ontorank.plans.workloads import WORKLOADS, queries_for
 from ontorank.session import kept
@@ -80,10 +81,10 @@ def search(name: str, mode: str, n: int, k: int = 10, size: int = 5, err: float
     return run
 
 
-def ranked(f: Callable[..., object], name: str, mode: str, n: int, *args) -> Query:
+def ranked(f: Callable[..., object], name: str, mode: str, n: int, *args, k: int = 10) -> Query:
     def run(spark: SparkSession, sf_dir: str) -> DataFrame:
         c = C.ordered(spark, sf_dir) if name == "ord" else C.customers(spark, sf_dir)
-        out = f(S.catalog(spark, sf_dir), c, queries_for(spark, sf_dir, name, mode, n), 10, *args)
+        out = f(S.catalog(spark, sf_dir), c, queries_for(spark, sf_dir, name, mode, n), k, *args)
         return out[0] if isinstance(out, tuple) else out
 
     return run
@@ -105,10 +106,34 @@ def annotated(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Words of notes as concepts, negated mentions left out, named by their term again."""
     o = S.affix(spark, sf_dir)
     terms = o.concepts.where("kind = 'w'").select(F.split_part("name", F.lit(":"), F.lit(2)).alias("term"), "concept_id")
-    found = prep.annotate(table(spark, sf_dir, "documents").select("doc_id", "text"), terms, {})
+    found = prep.annotate(table(spark, sf_dir, "documents").select("doc_id", "text"), terms, {}, ("no", "not", "nicht", "pas", "sin", "kein"), 1)
     return found.join(terms, "concept_id").select("doc_id", "term")
 
 
+def annotated_phrases(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The same with negating phrases, abbreviations and terms of several words."""
+    o = S.affix(spark, sf_dir)
+    terms = o.concepts.where("kind = 'w'").select(F.split_part("name", F.lit(":"), F.lit(2)).alias("term"), "concept_id")
+    more = spark.createDataFrame([(t, -i) for i, t in enumerate(PHRASE_TERMS, 1)], "term string, concept_id long")
+    terms = terms.unionByName(more)
+    found = prep.annotate(table(spark, sf_dir, "documents").select("doc_id", "text"), terms, PHRASE_ABBREVIATIONS, PHRASE_NEGATORS, PHRASE_SCOPE)
+    return found.join(terms, "concept_id").select("doc_id", "term")
+
+
+def merged_notes(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All notes of a source as one document."""
+    subjects = table(spark, sf_dir, "documents").where(F.col("source").rlike(r"^src\d+$")).select("doc_id", F.substring("source", 4, 9).cast("long").alias("subject"))
+    return prep.merge_by(C.notes(spark, sf_dir).postings, subjects)
+
+
+def text_search(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Benchmark items' words as queries for the most similar conversations."""
+    o, items = S.affix(spark, sf_dir), table(spark, sf_dir, "benchmark").select(F.col("item_id").alias("doc_id"), "text")
+    words = S.tokens(items.join(F.broadcast(draw_documents(items, 2)), "doc_id"), "text", "doc_id")
+    q = words.select(F.col("doc_id").alias("query_id"), S.concept_id(F.concat(F.lit("w:"), "token")).alias("concept_id")).join(o.concepts.select("concept_id"), "concept_id", "left_semi")
+    return frontier_search(o, C.turns(spark, sf_dir), q.select("query_id", "concept_id"), 5, 0.5, "similarity")[0]
+
+
 def lists(spark: SparkSession, sf_dir: str) -> DataFrame:
     return baselines.distance_lists(S.catalog(spark, sf_dir), C.ordered(spark, sf_dir), queries_for(spark, sf_dir, "ord", "relevance", 1))
 
@@ -141,9 +166,11 @@ QUERIES: dict[str, Query] = {
     "filter_depth": lambda s, d: prep.filter_depth(generic_postings(s, d), S.catalog(s, d)),
     "filter_frequency": lambda s, d: prep.filter_frequency(C.ordered(s, d).postings),
     "filter_coverage": lambda s, d: prep.coverage(C.ordered(s, d).postings, prep.filter_frequency(C.ordered(s, d).postings)),
-    "merge_notes": lambda s, d: C.notes(s, d, by_source=True).postings,
+    "merge_notes": merged_notes,
     "polarity_filter": polarity,
     "annotate_notes": annotated,
+    "annotate_phrases": annotated_phrases,
+    "radix_dag": lambda s, d: pairtrie.radix_dag(C.users(s, d).postings, S.activity(s, d)),
     "concept_distance": lambda s, d: distance.concept_distance(crossed(s, d), S.catalog(s, d)),
     "doc_concept_distance": of_pairs(distance.doc_concept_distance),
     "doc_query_distance": of_pairs(distance.doc_query_distance),
@@ -178,7 +205,13 @@ QUERIES: dict[str, Query] = {
     "ta_lists": lists,
     "ta_relevance": threshold(0),
     "ta_cost": threshold(1),
-    "ta_similarity_cost": lambda s, d: baselines.threshold_similarity_cost(C.ordered(s, d), queries_for(s, d, "ord", "similarity", 2), 100),
+    "ta_accesses": lambda s, d: M.access_counts(threshold(1)(s, d)),
+    "ta_similarity_cost": lambda s, d: baselines.threshold_similarity_cost(S.catalog(s, d), C.ordered(s, d), queries_for(s, d, "ord", "similarity", 2), TA_DEPTH),
+    "exhaustive_pairtrie": ranked(baselines.exhaustive_search, "cust", "similarity", 1, "similarity", "pairtrie"),
+    "exhaustive_cust": ranked(baselines.exhaustive_search, "cust", "similarity", 2, "similarity", k=100),
+    "frontier_similarity_k100": search("cust", "similarity", 1, k=100),
+    "scan_similarity_k100": ranked(scan.scan_similarity, "cust", "similarity", 2, k=100),
+    "frontier_text": text_search,
     "frontier_relevance_ord": search("ord", "relevance", 2),
     "frontier_relevance_cust": search("cust", "relevance", 2),
     "frontier_similarity_ord": search("ord", "similarity", 2),

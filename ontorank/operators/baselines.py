@@ -8,6 +8,7 @@ from pyspark.sql import functions as F
 from ontorank.operators.distance import combined, lift_distance, total
 from ontorank.operators.ontology import Ontology, ancestor_closure
 from ontorank.operators.pairtrie import pair_distance
+from ontorank.session import cut, hinted
 from ontorank.sources.collections import Collection
 
 
@@ -36,16 +37,31 @@ def ranked(distances: DataFrame, k: int) -> DataFrame:
 
 
 def exhaustive_search(o: Ontology, collection: Collection, queries: DataFrame, k: int = 10, mode: str = "relevance", method: str = "lift") -> DataFrame:
-    """Every document's distance from every query, then the k nearest (B3). method: lift, or pairtrie as the paper's baseline has it."""
-    docs = collection.sizes.select("doc_id")
-    ids = queries.select("query_id").distinct()
-    pair = F.struct("query_id", "doc_id")
-    # each stated query against all documents; the queries are few
-    named = docs.join(F.broadcast(ids)).select(F.xxhash64(pair).alias("pair_id"), "query_id", "doc_id")
-    d = collection.postings.join(F.broadcast(ids)).select(F.xxhash64(pair).alias("pair_id"), F.lit("d").alias("side"), "concept_id")
-    q = named.join(F.broadcast(queries.select("query_id", "concept_id").distinct()), "query_id").select("pair_id", F.lit("q").alias("side"), "concept_id")
-    found = (lift_distance if method == "lift" else pair_distance)(d.union(q), o, mode)
-    return ranked(found.join(named, "pair_id"), k)
+    """Every document's distance from every query, then the k nearest (B3), without any pruning.
+
+    method lift: documents are lifted to their ancestors once, whatever the number of queries, and met by the queries' lifts.
+    method pairtrie: the pair trie of every document and query, as the paper's baseline has it.
+    """
+    queries = queries.select("query_id", "concept_id").distinct()
+    if method == "lift":
+        up = ancestor_closure(o)
+        lifted = queries.join(up, "concept_id").select("query_id", F.col("concept_id").alias("origin"), "ancestor_id", F.col("up").alias("u"))
+        low = collection.postings.join(up, "concept_id").groupBy("doc_id", "ancestor_id").agg(F.min("up").alias("low"))
+        near = low.join(hinted(lifted), "ancestor_id").groupBy("query_id", "doc_id", "origin").agg(F.min(F.col("u") + F.col("low")).alias("dist"))
+        found = near.groupBy("query_id", "doc_id").agg(F.sum("dist").alias("s"), F.count(F.lit(1)).alias("n"))
+        if mode == "relevance":
+            return ranked(found.select("query_id", "doc_id", F.col("s").cast("double").alias("dist")), k)
+        least = lifted.groupBy("query_id", "ancestor_id").agg(F.min("u").alias("u"))
+        back = collection.postings.join(up, "concept_id").join(hinted(least), "ancestor_id").groupBy("query_id", "doc_id", "concept_id").agg(F.min(F.col("u") + F.col("up")).alias("dist"))
+        other = back.groupBy("query_id", "doc_id").agg(F.sum("dist").alias("ds"), F.count(F.lit(1)).alias("dn"))
+        return ranked(found.join(other, ["query_id", "doc_id"]).select("query_id", "doc_id", (F.col("s") / F.col("n") + F.col("ds") / F.col("dn")).alias("dist")), k)
+    # the stated queries go to all documents: each document's row carries the list of their ids
+    ids = F.explode(F.array(*(F.lit(r["query_id"]) for r in queries.select("query_id").distinct().collect()))).alias("query_id")
+    named = F.xxhash64(F.struct("query_id", "doc_id")).alias("pair_id")
+    d = collection.postings.select("doc_id", "concept_id", ids).select(named, F.lit("d").alias("side"), "concept_id")
+    pairs = collection.sizes.select("doc_id", ids).select(named, "query_id", "doc_id")
+    q = pairs.join(hinted(queries), "query_id").select("pair_id", F.lit("q").alias("side"), "concept_id")
+    return ranked(pair_distance(d.union(q), o, mode).join(pairs, "pair_id"), k)
 
 
 def distance_lists(o: Ontology, collection: Collection, concepts: DataFrame) -> DataFrame:
@@ -67,10 +83,11 @@ def threshold_search(lists: DataFrame, queries: DataFrame, k: int = 10) -> tuple
     mine = lists.join(queries.select("query_id", "concept_id").distinct(), "concept_id")
     seen = mine.groupBy("query_id", "doc_id").agg(F.sum("dist").cast("double").alias("dist"), F.min("rank").alias("first"), F.count(F.lit(1)).alias("lists"))
     heads = mine.groupBy("query_id", "rank").agg(F.sum("dist").cast("double").alias("head"))
-    # a document is settled from the depth where it is seen and the heads' sum has come up to its distance
-    reach = heads.groupBy("query_id", "head").agg(F.min("rank").alias("depth"))
-    steps = reach.select("query_id", "head", "depth")
-    at = seen.join(steps, (seen["query_id"] == steps["query_id"]) & (steps["head"] >= seen["dist"]), "left").groupBy(seen["query_id"], seen["doc_id"], seen["dist"], seen["first"]).agg(F.min("depth").alias("depth"))
+    # a document is settled from the depth where it is seen and the heads' sum has come up to its distance; distances are
+    # whole numbers of hops, so a query has no more different sums than its size times the longest distance
+    reach = heads.groupBy("query_id", "head").agg(F.min("rank").alias("depth")).groupBy("query_id").agg(F.array_sort(F.collect_list(F.struct("head", "depth"))).alias("steps"))
+    depth = F.array_min(F.transform(F.filter("steps", lambda x: x["head"] >= F.col("dist")), lambda x: x["depth"]))
+    at = seen.join(F.broadcast(reach), "query_id").select("query_id", "doc_id", "dist", "first", depth.alias("depth"))
     last = mine.groupBy("query_id").agg(F.max("rank").alias("end"))
     settled = at.join(last, "query_id").select("query_id", "doc_id", "dist", "first", F.greatest("first", F.coalesce("depth", "end")).alias("settled"))
     stop = settled.withColumn("n", F.row_number().over(Window.partitionBy("query_id").orderBy("settled", "doc_id"))).where(F.col("n") <= k).groupBy("query_id").agg(F.max("settled").alias("stop"))
@@ -80,13 +97,23 @@ def threshold_search(lists: DataFrame, queries: DataFrame, k: int = 10) -> tuple
     return ranked(found.select("query_id", "doc_id", "dist"), k), cost
 
 
-def threshold_similarity_cost(collection: Collection, queries: DataFrame, depth: int) -> DataFrame:
-    """query_id, sorted_accesses, list_scans: what the same algorithm would need for similarity.
+def threshold_similarity_cost(o: Ontology, collection: Collection, queries: DataFrame, depth: int) -> DataFrame:
+    """query_id, sorted_accesses, met, list_reads: what the same algorithm would read for similarity.
 
-    A document met in the query's lists needs the lists of all its own concepts, each read up to where the query's document
-    stands: all documents in the worst case.
+    queries: query_id, a document of the collection, and concept_id. Read `depth` deep, the query's lists meet documents; for
+    each, the lists of all its own concepts are read down to the query's document. A list's order is by distance, then doc_id.
     """
-    n_docs = collection.sizes.count()
-    n = queries.select("query_id", "concept_id").distinct().groupBy("query_id").agg(F.count(F.lit(1)).alias("n_q"))
-    mean = collection.sizes.agg(F.avg("n")).first()[0] or 0.0
-    return n.select("query_id", (F.col("n_q") * depth).cast("long").alias("sorted_accesses"), (F.col("n_q") * depth * F.lit(float(mean)) * F.lit(float(n_docs))).alias("worst_list_scans"))
+    up = ancestor_closure(o)
+    lists = distance_lists(o, collection, queries)
+    n = queries.select("query_id", "concept_id").distinct()
+    met = cut(lists.where(F.col("rank") <= depth).join(n, "concept_id").select("query_id", "doc_id").distinct())
+    asked = cut(met.join(collection.postings, "doc_id").select("query_id", "doc_id", "concept_id"))
+    # the query document's own place in each of those lists: how many documents come before it
+    low = collection.postings.join(up, "concept_id").groupBy("doc_id", "ancestor_id").agg(F.min("up").alias("low"))
+    wanted = asked.select("concept_id").distinct()
+    to_docs = wanted.join(up, "concept_id").join(low, "ancestor_id").groupBy("concept_id", "doc_id").agg(F.min(F.col("up") + F.col("low")).alias("dist"))
+    own = asked.select("query_id", "concept_id").distinct().join(to_docs.withColumnRenamed("doc_id", "query_id").withColumnRenamed("dist", "mine"), ["query_id", "concept_id"])
+    rank = to_docs.join(own, "concept_id").where(F.struct(F.col("dist"), F.col("doc_id")) <= F.struct(F.col("mine"), F.col("query_id"))).groupBy("query_id", "concept_id").agg(F.count(F.lit(1)).alias("reads"))
+    reads = asked.join(rank, ["query_id", "concept_id"]).groupBy("query_id").agg(F.countDistinct("doc_id").alias("met"), F.sum("reads").alias("list_reads"))
+    accesses = n.groupBy("query_id").agg((F.count(F.lit(1)) * depth).alias("sorted_accesses"))
+    return accesses.join(reads, "query_id").select("query_id", "sorted_accesses", "met", "list_reads")

@@ -2,30 +2,48 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ontorank.operators.ontology import Ontology, concept_depth
-from ontorank.session import BROADCAST_ROWS, small
+from ontorank.session import hinted
 
-NEGATORS = ("no", "not", "nicht", "pas", "sin", "kein")
-# Abbreviations of contact words, for expansion before lookup.
-ABBREVIATIONS = {"dr": "doctor", "pt": "patient", "hx": "history", "dx": "diagnosis"}
+# Phrases that negate what follows, and abbreviations of contact words, for expansion before lookup.
+NEGATORS = ("no", "not", "without", "absence of", "no evidence of", "negative for", "nicht", "kein", "ohne", "pas", "sans", "sin")
+ABBREVIATIONS = {"dr": "doctor", "pt": "patient", "hx": "history of", "dx": "diagnosis"}
 
 
-def annotate(docs: DataFrame, dictionary: DataFrame, abbreviations: dict[str, str] = ABBREVIATIONS, negators: tuple[str, ...] = NEGATORS) -> DataFrame:
-    """doc_id, concept_id: different concepts that docs (doc_id, text) mention without a negator just before.
+def annotate(docs: DataFrame, dictionary: DataFrame, abbreviations: dict[str, str] = ABBREVIATIONS, negators: tuple[str, ...] = NEGATORS, scope: int = 3) -> DataFrame:
+    """doc_id, concept_id: different concepts that docs (doc_id, text) mention outside the scope of a negation.
 
-    dictionary: term, concept_id; several terms may name one concept. Abbreviations are expanded before lookup.
+    dictionary: term, concept_id; terms may have several words, several terms may name one concept. Abbreviations are
+    expanded before lookup. A mention is negated if its first word is one of the `scope` words behind a negating phrase.
     """
-    words = docs.select("doc_id", F.posexplode(F.split(F.lower(F.coalesce("text", F.lit(""))), r"[^a-zà-ÿ]+")).alias("pos", "word")).where("word <> ''")
+    split = F.filter(F.split(F.lower(F.coalesce("text", F.lit(""))), r"[^a-zà-ÿ]+"), lambda x: x != "")
     if abbreviations:
-        known = F.create_map(*(F.lit(x) for pair in abbreviations.items() for x in pair))
-        words = words.withColumn("word", F.coalesce(F.try_element_at(known, F.col("word")), "word"))
-    before = F.lag("word").over(Window.partitionBy("doc_id").orderBy("pos"))
-    said = words.withColumn("negated", F.coalesce(before.isin(*negators), F.lit(False))).where("not negated")
-    terms = dictionary.select(F.col("term").alias("word"), "concept_id")
-    return said.join(F.broadcast(terms) if small(terms, BROADCAST_ROWS) else terms, "word").select("doc_id", "concept_id").distinct()
+        known = F.create_map(*(y for a, b in abbreviations.items() for y in (F.lit(a), F.array(*map(F.lit, b.split(" "))))))
+        split = F.flatten(F.transform(split, lambda x: F.coalesce(F.try_element_at(known, x), F.array(x))))
+    worded = docs.select("doc_id", split.alias("w")).where(F.size("w") > 0)
+    places = F.sequence(F.lit(1), F.size("w"))
+
+    def ends_phrase(i: Column) -> Column:
+        found = F.lit(False)
+        for p in negators:
+            parts = p.split(" ")
+            found = found | ((i >= len(parts)) & (F.slice("w", F.greatest(i - (len(parts) - 1), F.lit(1)), F.lit(len(parts))) == F.array(*map(F.lit, parts))))
+        return found
+
+    worded = worded.withColumn("ends", F.transform(places, ends_phrase))
+    terms = hinted(dictionary.select("term", "concept_id", F.size(F.split("term", " ")).alias("n")))
+    lengths = sorted(r["n"] for r in dictionary.select(F.size(F.split("term", " ")).alias("n")).distinct().collect())  # few
+    # no place of the scope before a mention's first word may end a negating phrase
+    free = F.filter(places, lambda i: ~F.exists(F.slice("ends", F.greatest(i - scope, F.lit(1)), F.least(i - 1, F.lit(scope))), lambda x: x))
+    said = worded.select("doc_id", "w", F.explode(free).alias("at"))
+    if not lengths:
+        return said.limit(0).select("doc_id", F.lit(None).cast("long").alias("concept_id"))
+    runs = F.array(*(F.struct(F.lit(n).alias("n"), F.array_join(F.slice("w", F.col("at"), F.lit(n)), " ").alias("term")) for n in lengths))
+    met = said.select("doc_id", F.explode(runs).alias("x")).select("doc_id", "x.n", "x.term").distinct()
+    return met.join(terms, ["n", "term"]).select("doc_id", "concept_id").distinct()
 
 
 def filter_depth(postings: DataFrame, o: Ontology, min_depth: int = 4) -> DataFrame:

@@ -83,22 +83,19 @@ def concept_depth(o: Ontology, how: str = "min") -> DataFrame:
 
 
 def ancestor_closure(o: Ontology) -> DataFrame:
-    """concept_id, ancestor_id, up: fewest hops to each ancestor, itself at 0. One join for each level, of new pairs only."""
+    """concept_id, ancestor_id, up: fewest hops to each ancestor, itself at 0. One join for each level, of pairs not met before."""
 
     def make() -> DataFrame:
         level = o.concepts.select("concept_id", F.col("concept_id").alias("ancestor_id"))
-        levels, up = [level.withColumn("up", F.lit(0))], 0
+        met, up = level.withColumn("up", F.lit(0)), 0
         step = o.edges.select(F.col("child").alias("ancestor_id"), F.col("parent").alias("next"))
         while True:
             up += 1
-            level = cut(level.join(step, "ancestor_id").select("concept_id", F.col("next").alias("ancestor_id")).distinct())
+            found = level.join(step, "ancestor_id").select("concept_id", F.col("next").alias("ancestor_id")).distinct()
+            level = cut(found.join(met.select("concept_id", "ancestor_id"), ["concept_id", "ancestor_id"], "left_anti"))
             if level.isEmpty():
-                break
-            levels.append(level.withColumn("up", F.lit(up)))
-        out = levels[0]
-        for x in levels[1:]:
-            out = out.union(x)
-        return out.groupBy("concept_id", "ancestor_id").agg(F.min("up").alias("up"))
+                return met
+            met = met.unionByName(level.withColumn("up", F.lit(up)))
 
     return kept(o.edges.sparkSession, (*o.key, "closure"), make)
 

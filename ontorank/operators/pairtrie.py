@@ -109,17 +109,29 @@ class RadixDag:
                 self.edges[at][near[:k]] = middle
                 self.edges.setdefault(middle, {})
                 if below != middle:
-                    self._hang(middle, near[k:], below)
+                    self._hang(middle, addr[: done + k], near[k:], below)
                 below = middle
             at, done = below, done + k
 
-    def _hang(self, node: object, label: tuple, below: object) -> None:
-        """An edge that may be there already, whole or in part."""
+    def _hang(self, node: object, addr: tuple, label: tuple, below: object) -> None:
+        """An edge below a node (addr: one of its addresses) that may have it already, whole, in part, or as a part of another."""
         near = next((x for x in self.edges[node] if x[0] == label[0]), None)
         if near is None:
             self.edges[node][label] = below
-        elif len(near) < len(label):
-            self._hang(self.edges[node][near], label[len(near) :], below)
+            return
+        k = 0
+        while k < min(len(near), len(label)) and near[k] == label[k]:
+            k += 1
+        known = self.edges[node][near]
+        if k < len(near):  # the known edge goes on or another way: both part at a node there
+            middle = below if k == len(label) else self.concept_at(addr + label[:k])
+            del self.edges[node][near]
+            self.edges[node][near[:k]] = middle
+            self.edges.setdefault(middle, {})
+            self._hang(middle, addr + near[:k], near[k:], known)
+            known = middle
+        if k < len(label):
+            self._hang(known, addr + label[:k], label[k:], below)
 
     def triples(self) -> set[tuple]:
         return {(p, c, len(label)) for p, out in self.edges.items() for label, c in out.items()}

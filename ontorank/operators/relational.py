@@ -267,21 +267,31 @@ def agg_sort(t):
     return t("part").groupBy("p_brand").agg(F.min("p_name").alias("first_name"), F.max("p_type").alias("last_type"))
 
 
-@op()
+@op("SELECT l_returnflag, count(DISTINCT l_partkey) AS parts, true AS near FROM lineitem GROUP BY l_returnflag")
 def agg_approx_distinct(t):
-    return t("lineitem").groupBy("l_returnflag").agg(F.approx_count_distinct("l_partkey", 0.02).alias("parts"))
+    """The estimate beside the exact number: within five times its standard error."""
+    out = t("lineitem").groupBy("l_returnflag").agg(F.approx_count_distinct("l_partkey", 0.02).alias("estimate"), F.countDistinct("l_partkey").alias("parts"))
+    return out.select("l_returnflag", "parts", (F.abs(F.col("estimate") - F.col("parts")) <= 0.1 * F.col("parts")).alias("near"))
 
 
-@op()
+@op("SELECT count(DISTINCT l_partkey) AS parts, true AS near FROM lineitem")
 def agg_sketch(t):
-    """Sketches by flag, united: what a rollup keeps instead of the keys."""
+    """Sketches by flag, united (what a rollup keeps instead of the keys), beside the exact number."""
     each = t("lineitem").groupBy("l_returnflag").agg(F.hll_sketch_agg("l_partkey").alias("s"))
-    return each.agg(F.hll_sketch_estimate(F.hll_union_agg("s")).alias("parts"))
+    estimate = each.agg(F.hll_sketch_estimate(F.hll_union_agg("s")).alias("estimate"))
+    out = t("lineitem").agg(F.countDistinct("l_partkey").alias("parts")).join(estimate)  # one row each
+    return out.select("parts", (F.abs(F.col("estimate") - F.col("parts")) <= 0.1 * F.col("parts")).alias("near"))
 
 
-@op()
+@op("SELECT l_returnflag, p, true AS near FROM (SELECT DISTINCT l_returnflag FROM lineitem), (SELECT unnest([0.25::DOUBLE, 0.5::DOUBLE, 0.75::DOUBLE]) AS p)")
 def agg_percentile(t):
-    return t("lineitem").groupBy("l_returnflag").agg(F.percentile_approx("l_quantity", [0.25, 0.5, 0.75], 1000).alias("quartiles"))
+    """Approximate quartiles: each one's place among the values is off by a thousandth at most."""
+    rows = t("lineitem").select("l_returnflag", "l_quantity")
+    p = [0.25, 0.5, 0.75]
+    found = rows.groupBy("l_returnflag").agg(F.percentile_approx("l_quantity", p, 1000).alias("q"))
+    met = rows.join(F.broadcast(found), "l_returnflag").groupBy("l_returnflag").agg(*(F.array(F.avg((F.col("l_quantity") < F.col("q")[i]).cast("double")), F.avg((F.col("l_quantity") <= F.col("q")[i]).cast("double"))).alias(f"s{i}") for i in range(3)))
+    each = F.explode(F.array(*(F.struct(F.lit(x).alias("p"), ((F.col(f"s{i}")[0] <= x + 0.001) & (F.col(f"s{i}")[1] >= x - 0.001)).alias("near")) for i, x in enumerate(p))))
+    return met.select("l_returnflag", each.alias("e")).select("l_returnflag", "e.p", "e.near")
 
 
 @op("SELECT l_orderkey, array_to_string(list_sort(list(DISTINCT l_partkey)), ',') AS parts FROM lineitem GROUP BY l_orderkey")

@@ -4,7 +4,9 @@ Every query concept starts a breadth-first walk along valid paths (up, then down
 the frontier with the edges. Documents of concepts reached are touched through the inverted index; first touches give exact
 partial distances, and untouched concepts are at least a level farther, which bounds a document from below. In order of
 bounds, documents whose estimated error is small enough are probed: their distance is computed from the forward index.
-The driver keeps k results for each query and decides; everything that grows with data stays in DataFrames.
+
+The driver holds k results for each query, a head of its candidates, and its place in their order (a bound and a doc_id).
+What has been examined is what comes before that place, so it is written by the executors and never passes through the driver.
 """
 
 from __future__ import annotations
@@ -14,24 +16,26 @@ from bisect import insort
 from collections.abc import Callable
 from dataclasses import dataclass, field
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ontorank.operators.distance import lift_distance
-from ontorank.operators.ontology import Ontology
+from ontorank.operators.ontology import Ontology, ancestor_closure, path_addresses
 from ontorank.operators.pairtrie import pair_distance, pair_distance_kernel
-from ontorank.session import cut
+from ontorank.session import cut, scratch
 from ontorank.sources.collections import Collection
 
 KERNELS = {"lift": lift_distance, "pairtrie": pair_distance, "kernel": pair_distance_kernel}
-TRACE = "query_id long, level int, frontier long, candidates long, probes int, covered int, kth double, bound double, seconds_expand double, seconds_touch double, seconds_distance double"
+TRACE = "query_id long, level int, frontier long, candidates long, probes int, covered int, probe_hits int, kth double, bound double, seconds_expand double, seconds_index double, seconds_bound double, seconds_distance double"
+STATE = ["query_id", "origin", "concept_id"]
 TOPK = "query_id long, rank int, doc_id long, dist double"
 
 
 @dataclass
 class Query:
     n: int
-    best: list[tuple[float, int]] = field(default_factory=list)
+    best: list[tuple[float, int, bool]] = field(default_factory=list)  # distance, document, whether it was probed
+    place: tuple[float, int] | None = None  # of the last candidate examined at this level
     probes: int = 0
     covered: int = 0
     done: bool = False
@@ -57,10 +61,13 @@ def expand(frontier: DataFrame, edges: DataFrame, visited: DataFrame) -> DataFra
     """
     up = frontier.where("not down").join(edges.select(F.col("child").alias("concept_id"), F.col("parent").alias("next")), "concept_id").select("query_id", "origin", F.col("next").alias("concept_id"), F.lit(False).alias("down"))
     down = frontier.join(edges.select(F.col("parent").alias("concept_id"), F.col("child").alias("next")), "concept_id").select("query_id", "origin", F.col("next").alias("concept_id"), F.lit(True).alias("down"))
-    key = ["query_id", "origin", "concept_id"]
-    reached = up.union(down).groupBy(*key).agg(F.min("down").alias("down"))
-    seen = visited.groupBy(*key).agg(F.min("down").alias("seen"))
-    return reached.join(seen, key, "left").where("seen is null or (seen and not down)").select(*key, "down")
+    reached = up.union(down).groupBy(*STATE).agg(F.min("down").alias("down"))
+    return reached.join(visited.withColumnRenamed("down", "seen"), STATE, "left").where("seen is null or (seen and not down)").select(*STATE, "down")
+
+
+def merged(visited: DataFrame, frontier: DataFrame) -> DataFrame:
+    """One row for each state: the upward visit, if there was one."""
+    return visited.unionByName(frontier).groupBy(*STATE).agg(F.min("down").alias("down"))
 
 
 def touch(frontier: DataFrame, postings: DataFrame) -> DataFrame:
@@ -104,33 +111,46 @@ def frontier_search(
     if not 0 <= err <= 1 or k < 1 or mode not in ("relevance", "similarity") or ties not in ("doc_id", "any"):
         raise ValueError("err must be in [0, 1], k positive, mode relevance or similarity, ties doc_id or any")
     spark = queries.sparkSession
+    # the index is made before, and stays
+    ancestor_closure(o) if kernel == "lift" else path_addresses(o)
+    collection.sizes.schema
+    with scratch(spark):
+        return _search(spark, o, collection, queries, k, err, mode, batch, max(head or 0, k + 1, batch), frontier_cap, ties, prune, reuse_covered, kernel, on_result)
+
+
+def _search(spark, o, collection, queries, k, err, mode, batch, head, frontier_cap, ties, prune, reuse, kernel, on_result) -> tuple[DataFrame, DataFrame]:
     known, _ = valid_queries(queries, o)
     n_q = cut(known.groupBy("query_id").agg(F.count(F.lit(1)).alias("n_q")))
     state = {r["query_id"]: Query(r["n_q"]) for r in n_q.collect()}
     if not state:
         raise ValueError("no query has a concept that the ontology knows")
-    head = max(head or 0, k + 1, batch)
     frontier = known.select("query_id", F.col("concept_id").alias("origin"), "concept_id", F.lit(False).alias("down"))
-    visited, level, trace = frontier, 0, []
-    hits_q = hits_d = None
-    examined = spark.createDataFrame([], "query_id long, doc_id long")
-    taken: list[tuple[int, int]] = []
+    visited, level, trace, seconds_expand = frontier, 0, [], 0.0
+    counts = {r["query_id"]: r["count"] for r in frontier.groupBy("query_id").count().collect()}
+    hits_q = hits_d = examined = None
+    pair = ["query_id", "doc_id"]
+
+    def gathered(old: DataFrame | None, fresh: DataFrame, by: str) -> DataFrame:
+        """Least distances by query, document and origin (or concept); documents examined before are out."""
+        new = fresh.groupBy(*pair, by).agg(F.min("dist").alias("dist"))
+        return cut(new if old is None else old.unionByName(new).groupBy(*pair, by).agg(F.min("dist").alias("dist")))
+
     while True:
-        t0 = time.perf_counter()
-        counts = {r["query_id"]: r["count"] for r in frontier.groupBy("query_id").count().collect()}
         t1 = time.perf_counter()
-        touched = touch(frontier, collection.postings).join(examined, ["query_id", "doc_id"], "left_anti")
+        touched = touch(frontier, collection.postings)
+        if examined is not None:
+            touched = touched.join(examined, pair, "left_anti")
         fresh = cut(touched.withColumn("dist", F.lit(level)))
-        new_q = fresh.groupBy("query_id", "doc_id", "origin").agg(F.min("dist").alias("dist"))
-        hits_q = cut(new_q if hits_q is None else hits_q.union(new_q).groupBy("query_id", "doc_id", "origin").agg(F.min("dist").alias("dist")).join(examined, ["query_id", "doc_id"], "left_anti"))
+        t2 = time.perf_counter()
+        hits_q = gathered(hits_q, fresh, "origin")
         if mode == "similarity":
-            new_d = fresh.groupBy("query_id", "doc_id", "concept_id").agg(F.min("dist").alias("dist"))
-            hits_d = cut(new_d if hits_d is None else hits_d.union(new_d).groupBy("query_id", "doc_id", "concept_id").agg(F.min("dist").alias("dist")).join(examined, ["query_id", "doc_id"], "left_anti"))
+            hits_d = gathered(hits_d, fresh, "concept_id")
         known_bounds = cut(bounds(hits_q, hits_d, collection.sizes, n_q, level))
-        t2 = time.perf_counter()
         n_candidates = {r["query_id"]: r["count"] for r in known_bounds.groupBy("query_id").count().collect()}
-        first = _examine(known_bounds, state, taken, queries=known, collection=collection, o=o, mode=mode, kernel=kernel, k=k, err=err, batch=batch, head=head, reuse=reuse_covered, forced={q for q, n in counts.items() if frontier_cap is not None and n > frontier_cap})
         t3 = time.perf_counter()
+        forced = {q for q, n in counts.items() if frontier_cap is not None and n > frontier_cap}
+        first = _examine(known_bounds, state, queries=known, collection=collection, o=o, mode=mode, kernel=kernel, k=k, err=err, batch=batch, head=head, reuse=reuse, forced=forced)
+        t4 = time.perf_counter()
         over = [q for q, s in state.items() if not s.done]
         for q in over:
             s = state[q]
@@ -142,26 +162,28 @@ def frontier_search(
                     on_result(q, s.shown + 1, s.best[s.shown][1], s.best[s.shown][0])
                     s.shown += 1
             s.done = outstanding > kth or ties == "any" and outstanding >= kth or outstanding == float("inf")
-            trace.append((q, level, counts.get(q, 0), n_candidates.get(q, 0), s.probes, s.covered, None if kth == float("inf") else kth, None if outstanding == float("inf") else outstanding, t1 - t0, t2 - t1, t3 - t2))
+            trace.append((q, level, counts.get(q, 0), n_candidates.get(q, 0), s.probes, s.covered, sum(p for _, _, p in s.best[:k]), None if kth == float("inf") else kth, None if outstanding == float("inf") else outstanding, seconds_expand, t2 - t1, t3 - t2, t4 - t3))
         left = [q for q in over if not state[q].done]
         if not left:
             break
-        active = F.broadcast(spark.createDataFrame([(q, state[q].kth(k)) for q in left], "query_id long, kth double"))
-        examined = spark.createDataFrame(taken, "query_id long, doc_id long") if taken else examined
-        if prune:  # what is farther than the k-th result can't come in
-            open_docs = known_bounds.join(active, "query_id").where("lower <= kth").select("query_id", "doc_id")
-            closed = known_bounds.join(active, "query_id").where("lower > kth").select("query_id", "doc_id")
-            hits_q = hits_q.join(open_docs, ["query_id", "doc_id"], "left_semi")
-            hits_d = hits_d.join(open_docs, ["query_id", "doc_id"], "left_semi") if hits_d is not None else None
-            dropped = cut(closed) if level == 0 else cut(dropped.union(closed))
-            examined = examined.union(dropped)
-        elif level == 0:
-            dropped = None
-        step = frontier.join(active.select("query_id"), "query_id", "left_semi")
-        frontier = cut(expand(step, o.edges, visited))
-        visited = cut(visited.union(frontier)) if level % 4 == 3 else visited.union(frontier)
+        # what comes before a query's place has been examined, and what is farther than its k-th result can't come in
+        ends = [(q, state[q].kth(k) if prune else float("inf"), *(state[q].place or (float("-inf"), 0))) for q in left]
+        active = F.broadcast(spark.createDataFrame(ends, "query_id long, kth double, at double, at_doc long"))
+        judged = known_bounds.join(active, "query_id").withColumn("closed", (F.col("lower") > F.col("kth")) | (F.struct("lower", "doc_id") <= F.struct(F.col("at").alias("lower"), F.col("at_doc").alias("doc_id"))))
+        closed = cut(judged.where("closed").select(*pair))
+        examined = closed if examined is None else examined.unionByName(closed)
+        open_docs = judged.where("not closed").select(*pair)
+        hits_q = hits_q.join(open_docs, pair, "left_semi")
+        hits_d = hits_d.join(open_docs, pair, "left_semi") if hits_d is not None else None
+        t0 = time.perf_counter()
+        frontier = cut(expand(frontier.join(active.select("query_id"), "query_id", "left_semi"), o.edges, visited))
+        visited = cut(merged(visited, frontier))
+        counts = {r["query_id"]: r["count"] for r in frontier.groupBy("query_id").count().collect()}
+        seconds_expand = time.perf_counter() - t0
+        for s in state.values():
+            s.place = None
         level += 1
-    rows = [(q, i + 1, d, x) for q, s in state.items() for i, (x, d) in enumerate(s.best[:k])]
+    rows = [(q, i + 1, d, x) for q, s in state.items() for i, (x, d, _) in enumerate(s.best[:k])]
     if on_result:
         for q, s in state.items():
             for i in range(s.shown, min(k, len(s.best))):
@@ -169,27 +191,24 @@ def frontier_search(
     return spark.createDataFrame(rows, TOPK), spark.createDataFrame(trace, TRACE)
 
 
-def _examine(known_bounds: DataFrame, state: dict[int, Query], taken: list, *, queries, collection, o, mode, kernel, k, err, batch, head, reuse, forced) -> dict[int, float]:
-    """Takes candidates in order of lower bounds until the first that must wait; gives each query's first bound left."""
+def _examine(known_bounds: DataFrame, state: dict[int, Query], *, queries, collection, o, mode, kernel, k, err, batch, head, reuse, forced) -> dict[int, float]:
+    """Takes candidates in order of lower bounds until the first that must wait; gives each query's first bound left.
+
+    Heads alone come to the driver, each the next candidates behind a query's place.
+    """
     spark = known_bounds.sparkSession
     first: dict[int, float] = {}
     open_queries = {q for q, s in state.items() if not s.done}
-    gone = set(taken)
+    order = Window.partitionBy("query_id").orderBy("lower", "doc_id")
     while open_queries:
-        ask = F.broadcast(spark.createDataFrame([(q,) for q in open_queries], "query_id long"))
-        mine = [x for x in taken if x[0] in open_queries]
-        left = known_bounds.join(ask, "query_id", "left_semi")
-        if mine:
-            left = left.join(F.broadcast(spark.createDataFrame(mine, "query_id long, doc_id long")), ["query_id", "doc_id"], "left_anti")
-        # the heads alone come to the driver: a part-sort for each query, never a whole one
-        from pyspark.sql import Window
-
-        rows = left.withColumn("r", F.row_number().over(Window.partitionBy("query_id").orderBy("lower", "doc_id"))).where(F.col("r") <= head).orderBy("query_id", "lower", "doc_id").collect()
+        ask = F.broadcast(spark.createDataFrame([(q, *(state[q].place or (float("-inf"), 0))) for q in open_queries], "query_id long, at double, at_doc long"))
+        left = known_bounds.join(ask, "query_id").where(F.struct("lower", "doc_id") > F.struct(F.col("at").alias("lower"), F.col("at_doc").alias("doc_id")))
         heads: dict[int, list] = {q: [] for q in open_queries}
-        for r in rows:
+        for r in left.withColumn("r", F.row_number().over(order)).where(F.col("r") <= head).select("query_id", "doc_id", "partial", "lower", "err", "full").collect():
             heads[r["query_id"]].append(r)
-        for q in list(open_queries):
-            if not heads[q]:
+        for q, rows in heads.items():
+            rows.sort(key=lambda r: (r["lower"], r["doc_id"]))
+            if not rows:
                 first[q] = float("inf")
                 open_queries.discard(q)
         at = dict.fromkeys(open_queries, 0)
@@ -213,24 +232,21 @@ def _examine(known_bounds: DataFrame, state: dict[int, Query], taken: list, *, q
                             del at[q]
                             open_queries.discard(q)
                         break
-                    if reuse and r["full"]:
-                        if mine_now:
-                            break  # probes before it come first
-                        s.covered += 1
-                        insort(s.best, (r["partial"], r["doc_id"]))
-                        taken.append((q, r["doc_id"]))
-                        at[q] += 1
-                        continue
-                    if mine_now >= batch:
-                        break
-                    wanted.append((q, r["doc_id"]))
-                    taken.append((q, r["doc_id"]))
-                    mine_now += 1
+                    covered = reuse and r["full"]
+                    if covered and mine_now or mine_now >= batch:
+                        break  # probes before it come first
+                    s.place = (r["lower"], r["doc_id"])
                     at[q] += 1
+                    if covered:
+                        s.covered += 1
+                        insort(s.best, (r["partial"], r["doc_id"], False))
+                    else:
+                        wanted.append((q, r["doc_id"]))
+                        mine_now += 1
             if wanted:
                 for (q, d), x in probe(wanted, queries, collection, o, mode, kernel).items():
                     state[q].probes += 1
-                    insort(state[q].best, (x, d))
+                    insort(state[q].best, (x, d, True))
             for q in state:
                 del state[q].best[max(k, 1) :]
     return first

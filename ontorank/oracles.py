@@ -156,3 +156,83 @@ ALL_PAIRS = f"""{POSTINGS['cust']}{drawn(N_PAIRS)},
 pairs AS (SELECT doc_id AS pair_id, 'd' AS side, concept_id FROM po UNION ALL SELECT doc_id, 'q', concept_id FROM (SELECT DISTINCT doc_id FROM po) JOIN q ON query_id = doc_id % {N_PAIRS}),
 near AS ("""
 SQL |= {f"{n}_all": SQL[n].replace(PAIRS[: PAIRS.index("near AS (") + len("near AS (")], ALL_PAIRS) for n in OF_PAIRS}
+
+
+# Lists of one drawn query, and what the threshold algorithm reads of them.
+TA_COST = f"""WITH RECURSIVE {CATALOG}{CLOSURE}{POSTINGS['ord']}{drawn(1)}{FIELD},
+l AS (SELECT query_id, origin, doc_id, dist, row_number() OVER (PARTITION BY query_id, origin ORDER BY dist, doc_id) AS r FROM (SELECT query_id, origin, doc_id, min(dist) AS dist FROM met GROUP BY ALL)),
+heads AS (SELECT query_id, r, sum(dist) AS head FROM l GROUP BY ALL),
+docs AS (SELECT query_id, doc_id, sum(dist) AS dist, min(r) AS first FROM l GROUP BY ALL),
+steps AS (SELECT query_id, head, min(r) AS r FROM heads GROUP BY ALL),
+settled AS (SELECT docs.query_id, doc_id, first, greatest(first, coalesce(min(steps.r), (SELECT max(r) FROM l))) AS at FROM docs LEFT JOIN steps ON docs.query_id = steps.query_id AND head >= dist GROUP BY ALL),
+stop AS (SELECT query_id, max(at) AS depth FROM (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY at, doc_id) AS n FROM settled) WHERE n <= 10 GROUP BY 1),
+size AS (SELECT query_id, count(*) AS n_q FROM q GROUP BY 1),
+cost AS (SELECT query_id, depth, depth * n_q AS sorted_accesses, count(*) * (n_q - 1) AS random_accesses FROM settled JOIN stop USING (query_id) JOIN size USING (query_id) WHERE first <= depth GROUP BY query_id, depth, n_q)"""
+TA_DEPTH = 10
+TA_LISTS = """SELECT concept_id, doc_id, row_number() OVER (PARTITION BY concept_id ORDER BY dist, doc_id) AS r
+    FROM (SELECT w.concept_id, low.doc_id, min(cl.up + low.up) AS dist FROM (SELECT DISTINCT concept_id FROM {0}) w JOIN cl ON cl.c = w.concept_id JOIN low ON low.a = cl.a GROUP BY ALL)"""
+SQL |= {
+    "ta_cost": TA_COST + " SELECT query_id, depth::INT AS depth, sorted_accesses::BIGINT AS sorted_accesses, random_accesses::BIGINT AS random_accesses FROM cost",
+    "ta_accesses": TA_COST + " SELECT sum(sorted_accesses)::BIGINT AS sorted_accesses, sum(random_accesses)::BIGINT AS random_accesses FROM cost",
+    "ta_similarity_cost": f"""WITH RECURSIVE {CATALOG}{CLOSURE}{POSTINGS['ord']}{drawn_documents(2)}, q AS (SELECT doc_id AS query_id, concept_id FROM po WHERE doc_id IN (SELECT doc_id FROM dq)),
+        low AS (SELECT doc_id, a, min(up) AS up FROM po JOIN cl ON c = concept_id GROUP BY ALL),
+        l AS ({TA_LISTS.format('q')}),
+        asked AS (SELECT query_id, po.doc_id, po.concept_id FROM (SELECT DISTINCT query_id, doc_id FROM l JOIN q USING (concept_id) WHERE r <= {TA_DEPTH}) m JOIN po ON po.doc_id = m.doc_id),
+        l2 AS ({TA_LISTS.format('asked')})
+        SELECT query_id, (SELECT count(*) FROM q WHERE q.query_id = asked.query_id) * {TA_DEPTH} AS sorted_accesses, count(DISTINCT asked.doc_id) AS met, sum(r)::BIGINT AS list_reads
+        FROM asked JOIN l2 ON l2.concept_id = asked.concept_id AND l2.doc_id = query_id GROUP BY query_id""",
+    "exhaustive_pairtrie": top("sim", 10, 1, "cust"),
+    "exhaustive_cust": top("sim", 100, 2, "cust"),
+    "frontier_similarity_k100": top("sim", 100, 1, "cust"),
+    "scan_similarity_k100": top("sim", 100, 2, "cust"),
+}
+
+# Users and what they did, on the ontology of activities.
+ACTIVITY = f"""
+ev AS (SELECT user_id, event_type AS t, json_extract_string(props, '$.k')::INT AS k FROM events WHERE json_extract_string(props, '$.k') IS NOT NULL),
+names AS (
+  SELECT DISTINCT x.parent, x.child FROM (SELECT unnest([
+    {{'parent': 'root:', 'child': 'head:type'}}, {{'parent': 'root:', 'child': 'head:k'}}, {{'parent': 'head:type', 'child': 'et:' || t}}, {{'parent': 'head:k', 'child': 'kband:' || floor(k / 10)::INT}},
+    {{'parent': 'kband:' || floor(k / 10)::INT, 'child': 'k:' || k}}, {{'parent': 'et:' || t, 'child': 'act:' || t || '|' || k}}, {{'parent': 'k:' || k, 'child': 'act:' || t || '|' || k}}]) AS x FROM ev)),
+e AS (SELECT {cid('parent')} AS parent, {cid('child')} AS child, row_number() OVER (PARTITION BY parent ORDER BY child)::INT AS ordinal FROM names)"""
+USERS = f", po AS (SELECT DISTINCT user_id AS doc_id, {cid(chr(39) + 'act:' + chr(39) + ' || t || ' + chr(39) + '|' + chr(39) + ' || k')} AS concept_id FROM ev)"
+USER_DISTANCE = f"WITH RECURSIVE {ACTIVITY}{CLOSURE}{USERS}{drawn(1, 3)}{FIELD} SELECT doc_id AS user_id, sum(dist)::BIGINT AS dist FROM (SELECT doc_id, origin, min(dist) AS dist FROM met GROUP BY ALL) GROUP BY 1"
+SQL["radix_dag"] = f"""WITH RECURSIVE {ACTIVITY}{ADDR}{USERS},
+own AS (SELECT DISTINCT doc_id, addr FROM po JOIN ad ON ad.c = concept_id),
+branch AS (SELECT doc_id, addr[1 : len(list_filter(range(1, least(len(addr), len(last)) + 1), lambda i: addr[1 : i] = last[1 : i]))] AS addr
+           FROM (SELECT doc_id, addr, lag(addr) OVER (PARTITION BY doc_id ORDER BY addr) AS last FROM own) WHERE last IS NOT NULL),
+places AS (SELECT doc_id, addr FROM own UNION SELECT doc_id, addr FROM branch UNION SELECT doc_id, []::INT[] FROM own),
+nodes AS (SELECT doc_id, places.addr, c AS concept_id FROM places JOIN ad ON ad.addr = places.addr)
+SELECT DISTINCT x.doc_id, arg_max(y.concept_id, len(y.addr)) AS parent, x.concept_id AS child, (len(x.addr) - max(len(y.addr)))::INT AS len
+FROM nodes x JOIN nodes y ON x.doc_id = y.doc_id AND len(y.addr) < len(x.addr) AND x.addr[1 : len(y.addr)] = y.addr GROUP BY x.doc_id, x.concept_id, x.addr"""
+
+# Notes on the word ontology: each word under its longest prefix and suffix that are words, else under stems of three letters.
+AFFIX = f"""
+toks AS (SELECT DISTINCT token FROM ({words('documents', 'doc_id')})),
+cuts AS (SELECT token, unnest(range(4, length(token))) AS k FROM toks),
+pre AS (SELECT token, max(k) AS k FROM cuts WHERE left(token, k) IN (SELECT token FROM toks) GROUP BY 1),
+suf AS (SELECT token, max(k) AS k FROM cuts WHERE right(token, k) IN (SELECT token FROM toks) GROUP BY 1),
+low1 AS (
+  SELECT coalesce('w:' || left(t.token, k), 'p3:' || left(t.token, 3)) AS parent, 'w:' || t.token AS child FROM toks t LEFT JOIN pre ON pre.token = t.token
+  UNION SELECT coalesce('w:' || right(t.token, k), 's3:' || right(t.token, 3)), 'w:' || t.token FROM toks t LEFT JOIN suf ON suf.token = t.token),
+stems AS (SELECT DISTINCT substr(parent, 1, 1) AS side, substr(parent, 4) AS x FROM low1 WHERE parent LIKE 'p3:%' OR parent LIKE 's3:%'),
+names AS (
+  SELECT parent, child FROM low1 UNION SELECT 'root:', side || '1:' || CASE side WHEN 'p' THEN left(x, 1) ELSE right(x, 1) END FROM stems
+  UNION SELECT side || '1:' || CASE side WHEN 'p' THEN left(x, 1) ELSE right(x, 1) END, side || '2:' || CASE side WHEN 'p' THEN left(x, 2) ELSE right(x, 2) END FROM stems
+  UNION SELECT side || '2:' || CASE side WHEN 'p' THEN left(x, 2) ELSE right(x, 2) END, side || '3:' || x FROM stems),
+e AS (SELECT {cid('parent')} AS parent, {cid('child')} AS child, 1 AS ordinal FROM names)"""
+SQL["frontier_text"] = f"""WITH RECURSIVE {AFFIX}{CLOSURE},
+po AS (SELECT DISTINCT doc_id, {cid("'w:' || token")} AS concept_id FROM ({words('conversations', 'conv_id')}) WHERE token IN (SELECT token FROM toks)),
+dq AS (SELECT item_id FROM benchmark ORDER BY md5('42:doc:' || item_id), item_id LIMIT 2),
+q AS (SELECT DISTINCT doc_id AS query_id, {cid("'w:' || token")} AS concept_id FROM ({words('benchmark', 'item_id')}) WHERE doc_id IN (SELECT item_id FROM dq) AND token IN (SELECT token FROM toks)){FIELD}{SIMILAR}
+SELECT query_id, rank::INT AS rank, doc_id, dist FROM (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY dist, doc_id) AS rank FROM sim) WHERE rank <= 5"""
+
+# Fixed values of the phrase query: short words of the given texts stand for phrases that negate, abbreviations and terms.
+PHRASE_NEGATORS, PHRASE_SCOPE, PHRASE_ABBREVIATIONS, PHRASE_TERMS = ("of the", "que", "nicht"), 2, {"an": "and then", "re": "reentry"}, ("is the", "and then", "the and")
+SQL["annotate_phrases"] = f"""WITH raw AS (SELECT doc_id, list_filter(regexp_split_to_array(lower(coalesce(text, '')), '[^a-zà-ÿ]+'), lambda x: x <> '') AS w FROM documents),
+w AS (SELECT doc_id, flatten(list_transform(w, lambda x: CASE x WHEN 'an' THEN ['and', 'then'] WHEN 're' THEN ['reentry'] ELSE [x] END)) AS w FROM raw),
+each AS (SELECT doc_id, w, unnest(range(1, len(w) + 1)) AS i FROM w),
+ends AS (SELECT doc_id, i FROM each WHERE w[i] IN ('que', 'nicht') OR (i > 1 AND w[i] = 'the' AND w[i - 1] = 'of')),
+negated AS (SELECT DISTINCT doc_id, i + d AS i FROM ends, (SELECT unnest([1, 2]) AS d)),
+free AS (SELECT doc_id, w, i FROM each ANTI JOIN negated USING (doc_id, i))
+SELECT DISTINCT doc_id, term FROM (SELECT doc_id, unnest([w[i], w[i] || ' ' || w[i + 1]]) AS term FROM free) WHERE term IN ('is the', 'and then', 'the and') OR (length(term) >= 4 AND term NOT LIKE '% %' AND term IN (SELECT token FROM ({words('documents', 'doc_id')})))"""

@@ -19,11 +19,14 @@ def timed(df: DataFrame) -> tuple[float, int]:
     return time.perf_counter() - t, seen.get["n"]
 
 
+PHASES = ("expand", "index", "bound", "distance")
+
+
 def phase_times(trace: DataFrame) -> dict[str, float]:
-    """Seconds by phase (M3). Phases are shared by all queries of a run, so each level counts once."""
-    level = trace.groupBy("level").agg(*(F.max(f"seconds_{p}").alias(p) for p in ("expand", "touch", "distance")))
-    r = level.agg(*(F.sum(p).alias(p) for p in ("expand", "touch", "distance"))).collect()[0]
-    return {k: r[k] or 0.0 for k in ("expand", "touch", "distance")}
+    """Seconds by phase (M3): ontology traversal, index access, bounds, distances. Phases are shared by all queries of a run, so each level counts once."""
+    level = trace.groupBy("level").agg(*(F.max(f"seconds_{p}").alias(p) for p in PHASES))
+    r = level.agg(*(F.sum(p).alias(p) for p in PHASES)).collect()[0]
+    return {k: r[k] or 0.0 for k in PHASES}
 
 
 def probe_count(trace: DataFrame) -> DataFrame:
@@ -31,9 +34,10 @@ def probe_count(trace: DataFrame) -> DataFrame:
     return trace.groupBy("query_id").agg(F.max("probes").alias("probes"), F.max("covered").alias("covered"))
 
 
-def probe_precision(trace: DataFrame, k: int) -> DataFrame:
-    """query_id, precision (M5): share of the documents whose distance was settled that are results."""
-    return probe_count(trace).select("query_id", F.when(F.col("probes") + F.col("covered") > 0, F.least(F.lit(1.0), F.lit(k) / (F.col("probes") + F.col("covered")))).alias("precision"))
+def probe_precision(trace: DataFrame) -> DataFrame:
+    """query_id, precision (M5): share of the probed documents that are among the results; null where none was probed."""
+    last = trace.groupBy("query_id").agg(F.max("probes").alias("probes"), F.max_by("probe_hits", "level").alias("hits"))
+    return last.select("query_id", F.when(F.col("probes") > 0, F.col("hits") / F.col("probes")).alias("precision"))
 
 
 def trace_profile(trace: DataFrame) -> DataFrame:

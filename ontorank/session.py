@@ -2,22 +2,33 @@
 
 from __future__ import annotations
 
+import atexit
+import shutil
 import tempfile
 import uuid
-from collections.abc import Callable
+from collections.abc import Callable, Iterator
+from contextlib import contextmanager
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, functions
 
 #: Rows of a side that is broadcast, at most.
 BROADCAST_ROWS = 2_000_000
-_KEPT: dict[tuple, DataFrame] = {}
+_KEPT: dict[tuple, tuple[tuple, DataFrame]] = {}
+#: Folders written since a scratch scope was opened, innermost last; None where what is written shall stay.
+_SCRATCH: list[list[str] | None] = []
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder of spark.checkpoint.dir; a temporary one only where the session has none (tests)."""
+    """The folder of spark.checkpoint.dir. Only a local session without one gets a temporary folder, which goes with the driver."""
     jsc = spark.sparkContext._jsc.sc()
     if not jsc.getCheckpointDir().isDefined():
-        spark.sparkContext.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="ontorank-"))
+        given = spark.conf.get("spark.checkpoint.dir", None)
+        if not given:
+            if not spark.sparkContext.master.startswith("local"):
+                raise ValueError("spark.checkpoint.dir isn't set: a cluster needs a folder that driver and executors share")
+            given = tempfile.mkdtemp(prefix="ontorank-")
+            atexit.register(shutil.rmtree, given, True)
+        spark.sparkContext.setCheckpointDir(given)
     return jsc.getCheckpointDir().get()
 
 
@@ -25,18 +36,58 @@ def cut(df: DataFrame) -> DataFrame:
     """df computed once, written to the shared folder and read back: later plans start there, and lost executors don't matter."""
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/{uuid.uuid4().hex}"
+    if _SCRATCH and _SCRATCH[-1] is not None:
+        _SCRATCH[-1].append(path)
     df.write.parquet(path)
     return spark.read.schema(df.schema).parquet(path)
 
 
+@contextmanager
+def scratch(spark: SparkSession) -> Iterator[None]:
+    """What is cut inside is deleted at the end; for work whose result doesn't read it any more."""
+    _SCRATCH.append([])
+    try:
+        yield
+    finally:
+        for path in _SCRATCH.pop() or ():
+            remove(spark, path)
+
+
+def remove(spark: SparkSession, path: str) -> None:
+    where = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(where, True)
+
+
+def version(spark: SparkSession, folder: str) -> tuple:
+    """Names, sizes and times of what a folder holds, so that indexes of tables that change are built anew."""
+    where = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(folder)
+    fs = where.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration())
+    if not fs.exists(where):
+        return ()
+    return tuple(sorted((f.getPath().getName(), f.getLen(), f.getModificationTime()) for f in fs.listStatus(where)))
+
+
 def kept(spark: SparkSession, key: tuple, make: Callable[[], DataFrame]) -> DataFrame:
-    """The result of make(), cut, once for a session and key (ontology indexes are asked for again and again)."""
+    """The result of make(), cut, once for a session and key (ontology indexes are asked for again and again).
+
+    A key that begins with a folder holds as long as that folder's files stay as they are.
+    """
+    state = version(spark, key[0]) if isinstance(key[0], str) and "/" in key[0] else ()
     whole = (spark.sparkContext.applicationId, *key)
-    if whole not in _KEPT:
-        _KEPT[whole] = cut(make())
-    return _KEPT[whole]
+    if whole not in _KEPT or _KEPT[whole][0] != state:
+        _SCRATCH.append(None)
+        try:
+            _KEPT[whole] = (state, cut(make()))
+        finally:
+            _SCRATCH.pop()
+    return _KEPT[whole][1]
 
 
 def small(df: DataFrame, rows: int = BROADCAST_ROWS) -> bool:
     """Whether df has at most so many rows; reads no more than needed to tell."""
     return df.limit(rows + 1).count() <= rows
+
+
+def hinted(df: DataFrame, rows: int = BROADCAST_ROWS) -> DataFrame:
+    """df, to be broadcast if it has at most so many rows."""
+    return functions.broadcast(df) if small(df, rows) else df

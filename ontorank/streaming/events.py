@@ -10,6 +10,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ontorank.operators.distance import distance_field
+from ontorank.oracles import USER_DISTANCE
 from ontorank.plans.draws import draw_concepts
 from ontorank.session import shared_dir
 from ontorank.sources import collections as C
@@ -38,17 +39,26 @@ def events(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def drained(df: DataFrame, mode: str) -> DataFrame:
-    """What the stream has written once its input is read: append to Parquet, complete and update to memory."""
+    """What the stream has written once its input is read, always to Parquet in the shared folder.
+
+    append: its rows. complete: the last batch's table. update: every batch's changed rows, later ones for a key among them.
+    A batch that is repeated overwrites its own folder.
+    """
     spark = df.sparkSession
-    name, where = f"s{uuid.uuid4().hex[:12]}", shared_dir(spark)
-    writer = df.writeStream.outputMode(mode).trigger(availableNow=True).option("checkpointLocation", f"{where}/{name}-state")
+    where = f"{shared_dir(spark)}/s{uuid.uuid4().hex[:12]}"
+    writer = df.writeStream.outputMode(mode).trigger(availableNow=True).option("checkpointLocation", f"{where}-state")
     if mode == "append":
-        query = writer.format("parquet").option("path", f"{where}/{name}").start()
-        query.awaitTermination()
-        return spark.read.schema(df.schema).parquet(f"{where}/{name}")
-    query = writer.format("memory").queryName(name).start()
-    query.awaitTermination()
-    return spark.table(name)
+        writer.format("parquet").option("path", where).start().awaitTermination()
+        return spark.read.schema(df.schema).parquet(where)
+    written: list[int] = []
+
+    def write(batch: DataFrame, i: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{where}/{i}")
+        written.append(i)
+
+    writer.foreachBatch(write).start().awaitTermination()
+    paths = [f"{where}/{i}" for i in (written[-1:] if mode == "complete" else sorted(set(written)))]
+    return spark.read.schema(df.schema).parquet(*paths) if paths else spark.createDataFrame([], df.schema)
 
 
 def at(c) -> F.Column:
@@ -109,18 +119,16 @@ def stream_stream_join(spark, sf_dir):
 
 @stream("SELECT user_id, count(DISTINCT json_extract_string(props, '$.k')) AS n FROM events GROUP BY user_id")
 def stream_stateful(spark, sf_dir):
-    """Each user's different values so far, kept as state from batch to batch."""
+    """Each user's different values: a state of one flag for each user and value, which tells when it is seen first."""
 
     def update(key: tuple, batches: Iterator[pd.DataFrame], state) -> Iterator[pd.DataFrame]:
-        seen = set(state.get[0].split(",")) if state.exists else set()
-        for b in batches:
-            seen.update(x for x in b["k"] if x is not None)
-        state.update((",".join(sorted(seen)),))
-        yield pd.DataFrame({"user_id": [key[0]], "n": [len(seen - {""})]})
+        if not state.exists:
+            state.update((True,))
+            yield pd.DataFrame({"user_id": [key[0]], "fresh": [int(key[1] is not None)]})
 
     e = events(spark, sf_dir).select("user_id", F.get_json_object("props", "$.k").alias("k"))
-    out = drained(e.groupBy("user_id").applyInPandasWithState(update, "user_id long, n long", "seen string", "update", "NoTimeout"), "update")
-    return out.groupBy("user_id").agg(F.max("n").alias("n"))
+    out = drained(e.groupBy("user_id", "k").applyInPandasWithState(update, "user_id long, fresh long", "seen boolean", "append", "NoTimeout"), "append")
+    return out.groupBy("user_id").agg(F.sum("fresh").alias("n"))
 
 
 @stream("SELECT event_type, count(*) AS n FROM events GROUP BY event_type")
@@ -131,7 +139,7 @@ def stream_foreach_batch(spark, sf_dir):
     return spark.read.parquet(where).groupBy("event_type").agg(F.sum("n").alias("n"))
 
 
-@stream()
+@stream(USER_DISTANCE)
 def stream_user_distance(spark, sf_dir):
     """A standing relevance query over users: new events lower a user's distances, nothing is precomputed for documents."""
     o = S.activity(spark, sf_dir)

@@ -75,15 +75,75 @@ def test_insertion_in_any_order(fig):
     at = {tuple(r["addr"]): r["concept_id"] for r in rows}
     own = [(c, a) for a, c in at.items() if c in {G(x) for x in "FRTVILU"}]
     want = {(G(a), G(b), n) for a, b, n in {("A", "G", 3), ("A", "F", 2), ("G", "I", 1), ("G", "J", 1), ("J", "R", 2), ("J", "V", 3), ("R", "U", 1), ("F", "J", 1), ("F", "H", 1), ("H", "L", 1), ("H", "T", 2)}}
-    for seed in range(30):
+    for seed in range(200):
         random.Random(seed).shuffle(own)
         dag = pairtrie.RadixDag(fig.root, at.__getitem__)
-        for c, a in own if seed else sorted(own, key=lambda x: x[1]):
+        for c, a in own:
             dag.insert_path(c, a)
-        if seed == 0:
+        assert dag.triples() == want
+
+
+def test_insertion_on_random_dags():
+    """Grown path by path in any order, against the compressed trie that sorted addresses give."""
+    for seed in range(120):
+        rng = random.Random(seed)
+        n = rng.choice([8, 15, 30])
+        children = {c: [] for c in range(n)}
+        for c in range(1, n):
+            for p in rng.sample(range(c), min(c, rng.choice([1, 1, 2, 3]))):
+                children[p].append(c)
+        at, level = {(): 0}, [((), 0)]
+        while level:
+            level = [((*a, i), c) for a, p in level for i, c in enumerate(children[p], 1)]
+            at |= dict(level)
+        chosen = set(rng.sample(range(n), rng.randint(1, 6)))
+        own = sorted(a for a, c in at.items() if c in chosen)
+        nodes = {(), *own}
+        for a, b in zip(own, own[1:]):
+            k = next((i for i in range(min(len(a), len(b))) if a[i] != b[i]), min(len(a), len(b)))
+            nodes.add(a[:k])
+        want = set()
+        for a in nodes - {()}:
+            k = max(k for k in range(len(a)) if a[:k] in nodes)
+            want.add((at[a[:k]], at[a], len(a) - k))
+        for _ in range(5):
+            order = own[:]
+            rng.shuffle(order)
+            dag = pairtrie.RadixDag(0, at.__getitem__)
+            for a in order:
+                dag.insert_path(at[a], a)
             assert dag.triples() == want
 
 
+def test_address_lookup(spark, fig):
+    asked = spark.createDataFrame([([3, 1, 1],), ([1, 1, 1, 2],), ([9],)], "addr array<int>")
+    assert {tuple(r["addr"]): r["concept_id"] for r in ontology.concept_at(ontology.path_addresses(fig), asked).collect()} == {(3, 1, 1): G("J"), (1, 1, 1, 2): G("J")}
+
+
+def test_annotation(spark):
+    from ontorank.operators.collection import annotate
+
+    terms = spark.createDataFrame([("bradycardia", 1), ("heart failure", 2), ("cough", 3), ("history of", 4)], "term string, concept_id long")
+    texts = ["Absence of bradycardia.", "No evidence of heart failure, severe cough", "pt with hx cough; heart failure", "", None, "not only a mild dry cough"]
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    got = {(r["doc_id"], r["concept_id"]) for r in annotate(docs, terms).collect()}
+    assert got == {(1, 3), (2, 4), (2, 3), (2, 2), (5, 3)}
+    assert annotate(docs, terms.limit(0)).count() == 0 and annotate(docs.limit(0), terms).count() == 0
+
+
+def test_similarity_join_brute_force(spark, fig):
+    rng = random.Random(1)
+    docs = {d: rng.sample(range(1, 22), rng.choice([1, 2, 3, 4])) for d in range(40)}
+    docs |= {100 + d: docs[d] for d in range(5)}
+    c = Collection.of(spark.createDataFrame([(d, x) for d, cs in docs.items() for x in cs], "doc_id long, concept_id long"), ("join-test",))
+    ids = sorted(docs)
+    every = [(i * 1000 + j, s, x) for i in ids for j in ids if i < j for s, d in (("d", i), ("q", j)) for x in docs[d]]
+    dist = {r["pair_id"]: r["dist"] for r in distance.lift_distance(spark.createDataFrame(every, "pair_id long, side string, concept_id long"), fig, "similarity").collect()}
+    for threshold in (0.0, 0.8, 1.5, 1.99, 2.0, 3.2, 4.5):
+        got = {(r["a"], r["b"]): round(r["dist"], 9) for r in scan.similarity_join(fig, c, threshold).collect()}
+        assert got == {(p // 1000, p % 1000): round(x, 9) for p, x in dist.items() if x <= threshold}
+
+
 @pytest.mark.parametrize("method", [distance.lift_distance, pairtrie.pair_distance, pairtrie.pair_distance_kernel, baselines.pairwise_distance])
 def test_pair_distances(spark, fig, method):
     pairs = pairs_of(spark, "FRTV", "ILU")

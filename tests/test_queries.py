@@ -6,7 +6,7 @@ import pytest
 from ontorank.catalogue import ORACLE_SQL, QUERIES
 
 SF = "/root/testdata/sf0.001"
-SLOW = ("workload_", "frontier_similarity", "frontier_batch", "similarity_join", "annotate")
+SLOW = ("workload_",)
 
 
 @pytest.fixture(scope="module")
@@ -39,7 +39,7 @@ def test_distances_reach_every_customer(spark, con):
 
 
 def test_every_query_has_sql_or_is_known_not_to():
-    assert {n for n in QUERIES if n not in ORACLE_SQL} == {*(f"workload_w{i}" for i in range(1, 15)), "ta_cost", "ta_similarity_cost", "stream_user_distance", "op_agg_approx_distinct", "op_agg_sketch", "op_agg_percentile"}
+    assert {n for n in QUERIES if n not in ORACLE_SQL} == {f"workload_w{i}" for i in range(1, 15)}
 
 
 def test_scan_is_pruned_and_pushed_down(spark):
@@ -59,6 +59,42 @@ def test_measures(spark):
     assert M.speedup(1, 100)[1] == 99
 
 
+def test_precision_and_phases_of_a_search(spark):
+    from ontorank.operators.search import frontier_search
+    from ontorank.plans import measures as M
+    from ontorank.plans.workloads import queries_for
+    from ontorank.sources import collections as C
+    from ontorank.sources import ontologies as S
+
+    q = queries_for(spark, SF, "ord", "relevance", 2)
+    for err in (0.0, 1.0):
+        top, trace = frontier_search(S.catalog(spark, SF), C.ordered(spark, SF), q, 5, err, reuse_covered=err > 0)
+        last = {r["query_id"]: r for r in trace.orderBy("level").collect()}
+        got = {r["query_id"]: r["precision"] for r in M.probe_precision(trace).collect()}
+        for i, r in last.items():
+            # without covered results, every result was probed
+            assert 0 <= r["probe_hits"] <= min(5, r["probes"]) and (r["probe_hits"] == 5 or err > 0)
+            assert got[i] == (pytest.approx(r["probe_hits"] / r["probes"]) if r["probes"] else None)
+        phases = M.phase_times(trace)
+        assert set(phases) == {"expand", "index", "bound", "distance"} and phases["expand"] > 0 and phases["index"] > 0
+
+
+def test_shared_folder_and_indexes(spark, tmp_path):
+    from ontorank import session
+
+    inside = []
+    with session.scratch(spark):
+        inside.append(session.cut(spark.range(5)).inputFiles()[0])
+        kept = session.kept(spark, ("test-kept", 1), lambda: spark.range(3).toDF("x"))
+    import os
+
+    assert not os.path.exists(inside[0].removeprefix("file://").removeprefix("file:")) and kept.count() == 3
+    # an index of a table that changed is made anew
+    for n in (2, 4):
+        spark.range(n).write.mode("overwrite").parquet(f"{tmp_path}/t.parquet")
+        assert session.kept(spark, (str(tmp_path), "rows"), lambda: spark.read.parquet(f"{tmp_path}/t.parquet")).count() == n
+
+
 def test_planner(spark):
     from ontorank.plans.planner import choose
     from ontorank.plans.workloads import queries_for
