@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
+import atexit
 import ctypes
+import shutil
 import tempfile
 import uuid
 from collections.abc import Callable, Iterator
@@ -25,11 +27,17 @@ def table(spark: SparkSession, sf_dir: str, name: str, *columns: str) -> DataFra
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share; a temporary one only where the session has none (tests)."""
+    """The folder that driver and executors share. Only a local session without one gets a temporary folder, which goes with the driver."""
     given = spark.conf.get("spark.checkpoint.dir", None)
     if not given:
         found = spark.sparkContext._jsc.sc().getCheckpointDir()
-        given = found.get() if found.isDefined() else tempfile.mkdtemp(prefix="ontorank-")
+        if found.isDefined():
+            given = found.get()
+        elif spark.sparkContext.master.startswith("local"):
+            given = tempfile.mkdtemp(prefix="ontorank-")
+            atexit.register(shutil.rmtree, given, True)
+        else:
+            raise ValueError("spark.checkpoint.dir isn't set: a cluster needs a folder that driver and executors share")
     if not spark.sparkContext._jsc.sc().getCheckpointDir().isDefined():
         spark.sparkContext.setCheckpointDir(given)
     return given.rstrip("/")
@@ -39,14 +47,51 @@ def shared_path(spark: SparkSession, what: str) -> str:
     return f"{shared_dir(spark)}/{what}-{uuid.uuid4().hex}"
 
 
+#: Folders written and not yet deleted.
+_WRITTEN: list[str] = []
+
+
 def materialize(df: DataFrame, what: str) -> DataFrame:
     """Writes df to the shared folder and reads it back: lineage ends there and survives lost executors."""
     spark = df.sparkSession
     path = shared_path(spark, what)
+    _WRITTEN.append(path)
     df.write.parquet(path)
     return spark.read.schema(df.schema).parquet(path)
 
 
+def written() -> int:
+    """A mark: how many folders are there by now."""
+    return len(_WRITTEN)
+
+
+def remove_written(spark: SparkSession, since: int, upto: int) -> None:
+    """Deletes what was written between two marks, once nothing reads it any more."""
+    for path in _WRITTEN[since:upto]:
+        remove(spark, path)
+    del _WRITTEN[since:upto]
+
+
+def broadcast_if_small(df: DataFrame, rows: int = 2_000_000) -> DataFrame:
+    """df, to be broadcast if it has at most so many rows; reads no more than needed to tell."""
+    return F.broadcast(df) if df.limit(rows + 1).count() <= rows else df
+
+
+def join_to_groups(left: DataFrame, groups: DataFrame, key: str, size: str, total: int, hot: int = 1_000, most_hot: int = 100_000) -> DataFrame:
+    """left with the columns of groups (one row for each key), without rows whose key isn't there.
+
+    groups tells in the column `size` how many rows of left have the key. Keys of more than `hot` rows (or their 1 / most_hot,
+    so there are at most most_hot of them) are broadcast, so no task gets all of a large group; the others are shuffled.
+    """
+    limit = max(hot, total // most_hot)
+    large = groups.where(F.col(size) > limit)
+    if large.isEmpty():
+        return left.join(groups, key)
+    few = F.broadcast(large)
+    cold = left.join(few.select(key), key, "left_anti").join(groups.where(F.col(size) <= limit), key)
+    return left.join(few, key).unionByName(cold)
+
+
 def remove(spark: SparkSession, path: str) -> None:
     jvm = spark.sparkContext._jvm
     where = jvm.org.apache.hadoop.fs.Path(path)

@@ -6,7 +6,8 @@ window once, under that word. Document words meet the index by an equi-join; a c
 (the window starts in the text and ends in it), and only then are its words compared with the document's, one by one.
 
 The index grows with the benchmark, so its size is checked: up to `BROADCAST_WINDOWS` windows it is broadcast and document
-rows carry their word array by reference; beyond that each word carries its neighbours and the join shuffles.
+rows carry their word array by reference. Beyond that the join shuffles: only document words that the index has as a rarest
+word go on, with their neighbours, and words that stand in documents very often are dealt to as many salts as it takes.
 
 Defined cases: null or wordless texts have no words, hits or items; wordless or null items have no window; items without
 item_id mark words but aren't listed; equal windows of several items count for each; rows that share a doc_id are one
@@ -18,10 +19,12 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ontorank.llm.common import ascii_lower, materialize, table
+from ontorank.llm.common import ascii_lower, broadcast_if_small, materialize, table
 
 WIDTH = 10
 BROADCAST_WINDOWS = 200_000
+#: Rarest words, at most, that are broadcast to sift document words; places of a word for each of its salts.
+BROADCAST_WORDS, SALT_PLACES = 2_000_000, 1_000_000
 
 
 def words(text: Column) -> Column:
@@ -36,15 +39,16 @@ def windows(items: DataFrame, width: int = WIDTH) -> DataFrame:
 
 
 def index_of(found: DataFrame, frequency: DataFrame) -> DataFrame:
-    """Each window under its rarest word (ties: the smaller word), with that word's place in it."""
+    """Each window under its rarest word (ties: the smaller word), with that word's place in it and number of places in documents (seen)."""
     each = found.select("window", "items", F.explode(F.array_distinct("window")).alias("word"))
-    rated = each.join(frequency, "word", "left").groupBy("window", "items").agg(F.min(F.struct(F.coalesce("seen", F.lit(0).cast("long")).alias("seen"), "word")).alias("rare"))
-    return rated.select(F.col("rare.word").alias("word"), "window", "items", (F.array_position("window", F.col("rare.word")) - 1).cast("int").alias("offset"))
+    rated = each.join(broadcast_if_small(frequency, BROADCAST_WORDS), "word", "left").groupBy("window", "items").agg(F.min(F.struct(F.coalesce("seen", F.lit(0).cast("long")).alias("seen"), "word")).alias("rare"))
+    return rated.select(F.col("rare.word").alias("word"), "window", "items", (F.array_position("window", F.col("rare.word")) - 1).cast("int").alias("offset"), F.col("rare.seen").alias("seen"))
 
 
-def matches(docs: DataFrame, index: DataFrame, width: int, broadcast: bool) -> DataFrame:
+def matches(docs: DataFrame, index: DataFrame, width: int, broadcast: bool, salt_places: int = SALT_PLACES) -> DataFrame:
     """doc_id, start, len, items of each place of docs (doc_id, w) where a window stands; and a row with start = n_words, len null, for each document."""
     if broadcast:
+        index = index.drop("seen")
         # an empty word behind the last one meets the index's empty row: that row reports the document's length
         end = index.sparkSession.range(1).select(F.lit("").alias("word"), F.lit(None).cast(index.schema["window"].dataType).alias("window"), F.lit(None).cast(index.schema["items"].dataType).alias("items"), F.lit(None).cast("int").alias("offset"))
         each = docs.select("doc_id", "w", F.posexplode(F.array_append("w", F.lit(""))).alias("pos", "word"))
@@ -53,9 +57,12 @@ def matches(docs: DataFrame, index: DataFrame, width: int, broadcast: bool) -> D
         fits = (start >= 0) & (start + F.size("window") <= F.size("w"))
         same = F.when(fits, F.slice("w", F.greatest(start, F.lit(0)) + 1, F.size("window")) == F.col("window")).otherwise(False)
         return met.where(F.col("offset").isNull() | same).select("doc_id", F.coalesce(start, F.col("pos")).alias("start"), F.size(F.col("window")).alias("len"), "items")
-    near = F.transform("w", lambda x, i: F.struct(i.alias("pos"), x.alias("word"), F.slice("w", F.greatest(i - (width - 1), F.lit(0)) + 1, F.lit(2 * width - 1)).alias("near")))
-    each = docs.select("doc_id", F.size("w").alias("n"), F.explode(near).alias("e")).select("doc_id", "n", "e.*")
-    met = each.join(index, "word")
+    keys = index.groupBy("word").agg((F.ceil(F.max("seen") / salt_places) + 1).cast("int").alias("salts"))
+    each = docs.select("doc_id", F.size("w").alias("n"), "w", F.posexplode("w").alias("pos", "word")).join(broadcast_if_small(keys, BROADCAST_WORDS), "word")
+    near = F.slice("w", F.greatest(F.col("pos") - (width - 1), F.lit(0)) + 1, F.lit(2 * width - 1))
+    each = each.select("doc_id", "n", "pos", "word", near.alias("near"), F.pmod(F.xxhash64("doc_id", "pos"), F.col("salts")).cast("int").alias("salt"))
+    dealt = index.join(keys, "word").withColumn("salt", F.explode(F.sequence(F.lit(0), F.col("salts") - 1))).drop("salts", "seen")
+    met = each.join(dealt, ["word", "salt"])
     start = F.col("pos") - F.col("offset")
     first = F.least(F.col("pos"), F.lit(width - 1)) - F.col("offset")  # of the window among the neighbours
     fits = (start >= 0) & (start + F.size("window") <= F.col("n"))
@@ -64,7 +71,7 @@ def matches(docs: DataFrame, index: DataFrame, width: int, broadcast: bool) -> D
     return met.where(same).select("doc_id", start.alias("start"), F.size("window").alias("len"), "items").unionByName(lengths)
 
 
-def decontaminate(docs: DataFrame, items: DataFrame, width: int = WIDTH, broadcast_windows: int = BROADCAST_WINDOWS) -> DataFrame:
+def decontaminate(docs: DataFrame, items: DataFrame, width: int = WIDTH, broadcast_windows: int = BROADCAST_WINDOWS, salt_places: int = SALT_PLACES) -> DataFrame:
     """doc_id, n_words, n_hit, n_items, items_sha256, contaminated, item_ids and hits (places and lengths) of docs (doc_id, text)."""
     found = windows(items, width)
     small = found.count() <= broadcast_windows
@@ -72,7 +79,7 @@ def decontaminate(docs: DataFrame, items: DataFrame, width: int = WIDTH, broadca
     parted = docs.select("doc_id", words(F.col("text")).alias("w"))
     vocabulary = found.select(F.explode("window").alias("word")).distinct()
     frequency = parted.select(F.explode("w").alias("word")).join(hint(vocabulary), "word", "left_semi").groupBy("word").agg(F.count(F.lit(1)).alias("seen"))
-    met = matches(parted, index_of(found, frequency), width, small)
+    met = matches(parted, index_of(found, frequency), width, small, salt_places)
     hit = F.col("items").isNotNull()
     by_doc = met.groupBy("doc_id").agg(
         F.max(F.when(~hit, F.col("start"))).cast("long").alias("n_words"),

@@ -26,7 +26,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ontorank.llm.common import held_out, map_arrow, slices, table
+from ontorank.llm.common import give_back, held_out, map_arrow, slices, table
 
 MARK = "▁"
 #: Documents that the model is fitted on, at most: those of smallest hash.
@@ -208,7 +208,7 @@ def expected(words: pa.Array, weight: np.ndarray, model: Model) -> np.ndarray:
     """How often each piece is used, by language, over all segmentations of the words (weight: a row for each word): forward and backward in logarithms."""
     n_lang, none = len(model.languages), len(model.keys)
     seen = np.zeros((none + 1, n_lang))
-    for rows, grid in by_length(words, (1 << 21) // max(4, n_lang)):
+    for rows, grid in by_length(words, (1 << 19) // max(4, n_lang)):
         n, width = grid.shape
         steps = [steps_to(grid, model, e) for e in range(1, width + 1)]
         forward, backward = np.zeros((width + 1, n, n_lang)), np.zeros((width + 1, n, n_lang))
@@ -273,10 +273,12 @@ def word_counts(docs: DataFrame, most: int) -> dict[str, dict[str, int]]:
                 pair, n = np.unique(code[rows] * max(1, len(words)) + number, return_counts=True)
                 yield pa.RecordBatch.from_arrays([lang.dictionary.take(pa.array(pair // max(1, len(words)))), words.take(pa.array(pair % max(1, len(words)))), pa.array(n, pa.int64())], ["lang", "word", "n"])
 
-    found: dict[str, dict[str, int]] = {}
+    # bounded by the sample
     rows = map_arrow(sample, run, "lang string, word string, n long").groupBy("lang", "word").agg(F.sum("n").alias("n")).toArrow()
-    for lang, word, n in zip(*(rows.column(i).to_pylist() for i in range(3))):
-        found.setdefault(lang, {})[word] = n
+    found: dict[str, dict[str, int]] = {}
+    for batch in rows.to_batches(max_chunksize=50_000):
+        for lang, word, n in zip(*(batch.column(i).to_pylist() for i in range(3))):
+            found.setdefault(lang, {})[word] = n
     return found
 
 
@@ -341,7 +343,9 @@ def with_language(docs: DataFrame, model: Model, wanted: tuple[str, ...] | None
 def fit_on(docs: DataFrame, most: int = FIT_DOCS) -> Model:
     from ontorank import _tokenizer_assets
 
-    return fit(word_counts(docs, most), vocabulary(_tokenizer_assets.path("piece_bpe_32k.model")))
+    model = fit(word_counts(docs, most), vocabulary(_tokenizer_assets.path("piece_bpe_32k.model")))
+    give_back()
+    return model
 
 
 def op2_language(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -8,6 +8,10 @@ threshold. Words are summed by source and first-level hash bucket; running sums
 the budget ends, and only that bucket is summed again by finer buckets, and once more. Documents are then filtered by
 comparing hashes with thresholds. No document is sorted. A smaller budget has smaller thresholds, so mixes are nested.
 
+Sizes and hashes are taken once and written; so are the few rows of sums and thresholds, a row for each source and bucket.
+Rows meet their source's by a broadcast of at most `BROADCAST_SOURCES` sources; beyond, those with the most words are, and
+the others are shuffled, so a source that holds a third of all rows is no one task's.
+
 Defined cases: null texts have no words; null sources come last and mix like any other; a source without words has target 0
 and takes nothing; repeated rows with one doc_id have one hash and are taken together.
 """
@@ -17,13 +21,14 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from ontorank.llm.common import table
+from ontorank.llm.common import materialize, table
 
 # Weights of sources by code point, repeating; most repeats of a document.
 WEIGHTS = (5, 2, 1)
 MOST_REPEATS = 3
 #: Buckets of each level, as bits of the hash.
 BITS, LEVELS = 10, 3
+BROADCAST_SOURCES = 1_000_000
 
 
 def words_in(text: Column) -> Column:
@@ -38,7 +43,8 @@ def bucket(level: int) -> Column:
 
 def targets(sizes: DataFrame) -> DataFrame:
     """k, source, source_size, target from one row for each source (k, source, source_size)."""
-    order = Window.orderBy(F.col("source").asc_nulls_last())  # a row for each source: few
+    # windows over all sources: a few numbers for each, so a task holds tens of millions of sources
+    order = Window.orderBy(F.col("source").asc_nulls_last())
     w = F.element_at(F.array(*map(F.lit, WEIGHTS)), (F.row_number().over(order) - 1) % len(WEIGHTS) + 1)
     s = sizes.select("k", "source", "source_size", w.cast("long").alias("w"))
     rank = Window.orderBy((F.col("source_size").cast("double") / F.col("w")).asc(), F.col("source").asc_nulls_last())
@@ -65,34 +71,43 @@ def boundary(sums: DataFrame, budgets: DataFrame, level: int) -> DataFrame:
     return found.select("k", F.coalesce("x.b", F.lit(1 << BITS).cast("long")).alias(f"b{level}"), F.coalesce("x.remainder", F.lit(0.0)).alias("remainder"), F.coalesce("x.words", F.lit(0).cast("long")).alias("words"))
 
 
+def to_sources(rows: DataFrame, plan: DataFrame) -> DataFrame:
+    """rows (k, ...) with the columns of plan, which has a row for each source (k)."""
+    if plan.limit(BROADCAST_SOURCES + 1).count() <= BROADCAST_SOURCES:
+        return rows.join(F.broadcast(plan), "k")
+    large = plan.join(F.broadcast(plan.orderBy(F.desc("source_size"), "k").limit(BROADCAST_SOURCES).select("k")), "k", "left_semi")
+    few = F.broadcast(materialize(large, "mix-large"))
+    cold = rows.join(few.select("k"), "k", "left_anti").join(plan.join(few.select("k"), "k", "left_anti"), "k")
+    return rows.join(few, "k").unionByName(cold)
+
+
 def mix(docs: DataFrame, keep: tuple[str, ...] = ()) -> DataFrame:
     """doc_id, size, source_size, target, taken, and the columns to keep, of each row of docs (doc_id, text, source)."""
     digest = F.conv(F.substring(F.md5(F.coalesce(F.col("doc_id").cast("string"), F.lit("null")).cast("binary")), 1, 8), 16, 10).cast("long")
     # k: the source as a key that is never null
     hashed = ["doc_id", F.coalesce(F.concat(F.lit("+"), "source"), F.lit("")).alias("k"), words_in(F.col("text")).alias("size"), F.shiftright(digest, 32 - BITS * LEVELS).alias("h")]
-    sized = docs.select("source", *hashed)
-    first = sized.groupBy("k", "source", bucket(1).alias("b")).agg(F.sum("size").alias("words"))
-    plan = targets(first.groupBy("k", "source").agg(F.sum("words").alias("source_size")))
+    sized = materialize(docs.select(*hashed), "mix-sizes")
+    first = materialize(sized.groupBy("k", bucket(1).alias("b")).agg(F.sum("size").alias("words")), "mix-sums")
+    named = first.groupBy("k").agg(F.sum("words").alias("source_size")).withColumn("source", F.when(F.col("k") != "", F.substring("k", 2, 1 << 30)))
+    plan = targets(named)
     whole = F.when(F.col("source_size") > 0, F.least(F.floor(F.col("target") / F.col("source_size")), F.lit(MOST_REPEATS))).otherwise(F.lit(0)).cast("long")
-    plan = plan.withColumn("whole", whole).withColumn("remainder", F.col("target") - F.col("whole") * F.col("source_size"))
-    cut = boundary(first.select("k", "b", "words"), plan.select("k", "remainder"), 1)
+    plan = materialize(plan.withColumn("whole", whole).withColumn("remainder", F.col("target") - F.col("whole") * F.col("source_size")), "mix-plan")
+    cut = materialize(boundary(first, plan.select("k", "remainder"), 1), "mix-cut")
     for level in range(2, LEVELS + 1):
-        past = [f"b{k}" for k in range(1, level)]
-        within = F.col("k") == F.col("edge_k")
+        past = [f"b{n}" for n in range(1, level)]
+        met = to_sources(sized, cut.select("k", *past).join(plan.select("k", "source_size"), "k"))
         for n in range(1, level):
-            within = within & (bucket(n) == F.col(f"b{n}"))
-        inside = sized.join(F.broadcast(cut.select(F.col("k").alias("edge_k"), *past)), within)
-        sums = inside.groupBy("k", bucket(level).alias("b")).agg(F.sum("size").alias("words"))
+            met = met.where(bucket(n) == F.col(f"b{n}"))
+        sums = met.groupBy("k", bucket(level).alias("b")).agg(F.sum("size").alias("words"))
         found = boundary(sums, cut.select("k", "remainder"), level)
         # a budget that a level above held whole leaves nothing here
         cut = cut.select("k", *past).join(found, "k", "left").select("k", *past, F.coalesce(f"b{level}", F.lit(0).cast("long")).alias(f"b{level}"), F.coalesce("remainder", F.lit(0.0)).alias("remainder"), F.coalesce("words", F.lit(0).cast("long")).alias("words"))
+        cut = materialize(cut, "mix-cut")
     # of the last bucket, all or none is taken: what comes nearer
     nearer = F.when((F.col("words") > 0) & (F.col("words") - F.col("remainder") < F.col("remainder")), 1).otherwise(0)
     threshold = sum((F.col(f"b{n}") * (1 << BITS * (LEVELS - n)) for n in range(1, LEVELS + 1)), nearer).cast("long")
     plan = plan.join(cut.select("k", threshold.alias("threshold")), "k").select("k", "source_size", "target", "whole", F.when(F.col("remainder") > 0, F.col("threshold")).otherwise(F.lit(0)).alias("threshold"))
-    if keep:
-        sized = docs.select(*keep, *hashed)
-    out = sized.select("doc_id", *keep, "k", "size", "h").join(F.broadcast(plan), "k")  # a row for each source
+    out = to_sources(docs.select(*keep, *hashed) if keep else sized, materialize(plan, "mix-thresholds"))
     return out.select("doc_id", *keep, "size", "source_size", "target", (F.col("size") * (F.col("whole") + (F.col("h") < F.col("threshold")).cast("long"))).alias("taken"))
 
 

@@ -13,12 +13,14 @@ components can be missed, and rows of one component need no more links to be fou
 
 Which columns are common is counted over all columns of all documents: tasks send sorted arrays of hash prefixes, four
 bytes a column, and groups of prefixes are added up apart. It only sets the order: any set of common columns gives the same
-links. Before overlaps are counted, a pair's bound is checked on small bitmaps of its rows: the bits in which parities of
+links. It also tells which columns very many documents hold: their blocks are dealt over all tasks, and what a block must know
+of itself (its pivot, its components) is aggregated and broadcast back. Before overlaps are counted, a pair's bound is checked on small bitmaps of its rows: the bits in which parities of
 two rows differ are no more than the columns in which the rows do.
 
 Defined cases: documents without words or text have n_shingles 0 and are their own component; those of fewer words than
 `width` have one n-gram, their whole sequence; rows without doc_id get their count and a null component; rows that share
-a doc_id are one node, linked by any of their texts; extra columns are ignored; texts are read whole.
+a doc_id are one node, linked by any of their texts (and link what each of these is linked with); extra columns are
+ignored; texts are read whole.
 """
 
 from __future__ import annotations
@@ -30,10 +32,10 @@ import numpy as np
 import pandas as pd
 import pyarrow as pa
 import pyarrow.compute as pc
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from ontorank.llm.common import map_arrow, materialize, slices, table
+from ontorank.llm.common import broadcast_if_small, join_to_groups, map_arrow, materialize, slices, table
 
 WIDTH, PERCENT = 5, 75
 #: Ids that are broadcast, at most; more are joined by shuffle.
@@ -42,6 +44,8 @@ BROADCAST_IDS = 2_000_000
 COMMON, MOST_COMMON = 8, 1_000_000
 #: Columns that a group adds up, about; bits of the largest bitmap.
 GROUP, MOST_BITS = 1_000_000, 1 << 13
+#: A block or class of more rows than this is never one task's; nor one of more than 1 / MOST_HOT of all rows.
+HOT, MOST_HOT, SALTS = 1_000, 100_000, 16
 #: Bytes of text that a worker cuts at a time, and columns that it holds before it sends them.
 SLICE, HELD = 2 << 20, 1_000_000
 
@@ -118,8 +122,8 @@ def summaries(docs: DataFrame, width: int) -> DataFrame:
     return map_arrow(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text"), run, "doc_id long, n_shingles long, digest binary, bits binary")
 
 
-def common_columns(docs: DataFrame, total: int, width: int) -> tuple[np.ndarray, int]:
-    """Sorted prefixes of the commonest columns' hashes, and how many bits they are shifted by. total: columns of all rows."""
+def common_columns(docs: DataFrame, total: int, width: int) -> tuple[np.ndarray, np.ndarray, int]:
+    """Sorted prefixes of the commonest columns' hashes, which of them are hot, and how many bits they are shifted by. total: columns of all rows."""
     group_bits = max(5, (max(1, total) // GROUP).bit_length())
     shift = 32 - group_bits
 
@@ -131,7 +135,7 @@ def common_columns(docs: DataFrame, total: int, width: int) -> tuple[np.ndarray,
             held.clear()
             group, at = np.unique(key >> np.uint64(32), return_index=True)
             edge = [*at.tolist(), len(key)]
-            low, n = (key & np.uint64(0xFFFFFFFF)).astype(np.uint32), np.minimum(n, 255).astype(np.uint8)
+            low, n = (key & np.uint64(0xFFFFFFFF)).astype(np.uint32), n.astype(np.uint32)
             once = [low[i:j][n[i:j] == 1].tobytes() for i, j in zip(edge, edge[1:])]
             more = [low[i:j][n[i:j] > 1].tobytes() for i, j in zip(edge, edge[1:])]
             times = [n[i:j][n[i:j] > 1].tobytes() for i, j in zip(edge, edge[1:])]
@@ -146,23 +150,25 @@ def common_columns(docs: DataFrame, total: int, width: int) -> tuple[np.ndarray,
 
     def add_up(key: tuple, t: pa.Table) -> pa.Table:
         read = lambda c, kind: np.frombuffer(b"".join(t.column(c).to_pylist()), kind)
-        once, more, times = read("once", np.uint32), read("more", np.uint32), read("times", np.uint8)
+        once, more, times = read("once", np.uint32), read("more", np.uint32), read("times", np.uint32)
         low, at = np.unique(np.concatenate([once, more]), return_inverse=True)
         n = np.bincount(at, np.concatenate([np.ones(len(once)), times.astype(float)]), len(low)).astype(np.int64)
         keep = n >= COMMON
         return pa.table({"k": (low[keep].astype(np.int64) | key[0].as_py() << 32), "n": n[keep]})
 
     found = map_arrow(docs.select("text"), send, "g long, once binary, more binary, times binary").groupBy("g").applyInArrow(add_up, "k long, n long")
-    kept = found.orderBy(F.desc("n"), "k").limit(MOST_COMMON).select("k").toArrow().column("k").to_numpy().astype(np.int64)
-    return np.sort(kept).astype(np.uint64), shift
+    kept = found.orderBy(F.desc("n"), "k").limit(MOST_COMMON).toArrow()
+    k, n = (kept.column(c).to_numpy().astype(np.int64) for c in ("k", "n"))
+    order = np.argsort(k)
+    return k[order].astype(np.uint64), n[order] > max(HOT, total // MOST_HOT), shift
 
 
-def entries(docs: DataFrame, common: np.ndarray, shift: int, width: int, percent: int) -> DataFrame:
-    """h, id, n, k, r: the entries of each document's row that must be multiplied; k: its common columns; r: its columns from h on, by the one order."""
-    sent = docs.sparkSession.sparkContext.broadcast(common)
+def entries(docs: DataFrame, common: np.ndarray, hot: np.ndarray, shift: int, width: int, percent: int) -> DataFrame:
+    """h, id, n, k, r, hot: the entries of each document's row that must be multiplied; k: its common columns; r: its columns from h on, by the one order; hot: whether h is."""
+    sent = docs.sparkSession.sparkContext.broadcast((common, hot))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        common = sent.value
+        common, hot = sent.value
         for big in batches:
             for b in slices(big, "text", SLICE):
                 sets = shingles(b.column("text"), width)
@@ -179,9 +185,11 @@ def entries(docs: DataFrame, common: np.ndarray, shift: int, width: int, percent
                     rest.append(np.arange(n, n - p, -1, dtype=np.int32))
                 of = np.repeat(np.arange(len(sets)), [len(o) for o in out])
                 h = np.concatenate(out) if out else flat
-                yield pa.RecordBatch.from_arrays([pa.array(h.view(np.int64)), b.column("id").take(pa.array(of)), pa.array(size[of].astype(np.int32)), pa.array(n_common[of].astype(np.int32)), pa.array(np.concatenate(rest))], ["h", "id", "n", "k", "r"])
+                place = np.minimum(np.searchsorted(common, h >> np.uint64(shift)), max(0, len(common) - 1))
+                is_hot = hot[place] & (common[place] == h >> np.uint64(shift)) if len(common) else np.zeros(len(h), bool)
+                yield pa.RecordBatch.from_arrays([pa.array(h.view(np.int64)), b.column("id").take(pa.array(of)), pa.array(size[of].astype(np.int32)), pa.array(n_common[of].astype(np.int32)), pa.array(np.concatenate(rest)), pa.array(is_hot)], ["h", "id", "n", "k", "r", "hot"])
 
-    return map_arrow(docs.select("id", "text"), run, "h long, id long, n int, k int, r int")
+    return map_arrow(docs.select("id", "text"), run, "h long, id long, n int, k int, r int, hot boolean")
 
 
 def sets_of(docs: DataFrame, width: int) -> DataFrame:
@@ -252,35 +260,67 @@ def bounded(percent: int):
     return 100 * most >= percent * (F.col("n") + F.col("m") - most)
 
 
+def with_block(rows: DataFrame, what: Column, name: str) -> DataFrame:
+    """rows (h, hot, ...) with an aggregate over their block. Hot blocks aren't gathered: each task adds up its part, and the sums (MOST_HOT at most) come back by broadcast."""
+    cold = rows.where("not hot").withColumn(name, what.over(Window.partitionBy("h")))
+    hot = rows.where("hot")
+    return cold.unionByName(hot.join(F.broadcast(hot.groupBy("h").agg(what.alias(name))), "h"))
+
+
+def mixed_blocks(rows: DataFrame) -> DataFrame:
+    """rows (h, hot, c, ...) of blocks that hold more than one component."""
+    mixed = rows.groupBy("h", "hot").agg(F.min("c").alias("lo"), F.max("c").alias("hi")).where("lo <> hi")
+    cold = rows.where("not hot").join(mixed.where("not hot").select("h"), "h", "left_semi")
+    return cold.unionByName(rows.where("hot").join(F.broadcast(mixed.where("hot").select("h")), "h", "left_semi"))
+
+
+def outside_against_all(rows: DataFrame) -> DataFrame:
+    """Of each block, the rows outside its largest component with all rows of other components; each such pair once. Hot blocks are salted."""
+    largest = rows.groupBy("h", "hot", "c").count().groupBy("h", "hot").agg(F.max(F.struct("count", "c")).alias("x")).select("h", "hot", F.col("x.c").alias("big"))
+    named = rows.where("not hot").join(largest.where("not hot").drop("hot"), "h").unionByName(rows.where("hot").join(F.broadcast(largest.where("hot").drop("hot")), "h"))
+    salts = F.when(F.col("hot"), F.sequence(F.lit(0), F.lit(SALTS - 1))).otherwise(F.array(F.lit(0)))
+    outside = named.where("c <> big").select("h", F.explode(salts).alias("salt"), F.col("id").alias("other"), F.col("n").alias("m"), F.col("r").alias("s"), F.col("c").alias("d"), "big")
+    salted = rows.withColumn("salt", F.when(F.col("hot"), F.pmod(F.xxhash64("id"), F.lit(SALTS)).cast("int")).otherwise(F.lit(0)))
+    return salted.join(outside, ["h", "salt"]).where((F.col("c") == F.col("big")) | (F.col("other") < F.col("id")))
+
+
 def near_duplicates(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT) -> DataFrame:
     """doc_id, n_shingles, component_id, and n_class (documents with the same set) of each row of docs (doc_id, text)."""
     own = materialize(summaries(docs, width), "sets")
-    classes = own.where(F.col("digest").isNotNull() & F.col("doc_id").isNotNull()).groupBy("digest").agg(F.min("doc_id").alias("rep"), F.count(F.lit(1)).alias("n_class"))
+    classes = own.where(F.col("digest").isNotNull()).groupBy("digest").agg(F.min("doc_id").alias("rep"), F.greatest(F.count("doc_id"), F.lit(1)).alias("n_class"), F.count(F.lit(1)).alias("n_rows"))
+    classes = materialize(classes, "classes")
     texts = docs.select(F.col("doc_id").cast("long").alias("id"), "text").where(F.col("id").isNotNull() & F.col("text").isNotNull())
-    copies = own.join(classes, "digest").where(F.col("doc_id") != F.col("rep")).select(F.col("doc_id").alias("id")).distinct()
-    copies = materialize(copies.join(classes.select(F.col("rep").alias("id")).distinct(), "id", "left_anti"), "copies")
-    reps = only(texts, copies, "left_anti")
-    total = own.agg(F.sum("n_shingles")).collect()[0][0] or 0
-    common, shift = common_columns(reps, total, width)
-    bits = own.join(classes.select(F.col("rep").alias("doc_id"), "digest"), ["doc_id", "digest"], "left_semi").select("doc_id", "n_shingles", "bits")
-    block = Window.partitionBy("h")
-    blocks = materialize(entries(reps, common, shift, width, percent).withColumn("c", F.count(F.lit(1)).over(block)).where("c > 1").drop("c"), "blocks")
+    sums = own.agg(F.sum("n_shingles"), F.count(F.lit(1))).collect()[0]
+    total = sums[0] or 0
+    members = materialize(join_to_groups(own.where(F.col("digest").isNotNull()).select("doc_id", "n_shingles", "digest"), classes, "digest", "n_rows", sums[1], HOT, MOST_HOT).drop("digest", "n_rows"), "members")
+    reps = classes.where(F.col("rep").isNotNull()).select(F.col("rep").alias("id"), "digest")
+    copies = members.where(F.col("doc_id") != F.col("rep")).select(F.col("doc_id").alias("id")).distinct()
+    copies = materialize(copies.join(reps.select("id").distinct(), "id", "left_anti"), "copies")
+    leading = only(texts, copies, "left_anti")
+    common, hot, shift = common_columns(leading, total, width)
+    bits = own.join(reps.withColumnRenamed("id", "doc_id"), ["doc_id", "digest"], "left_semi").select("doc_id", "n_shingles", "bits")
+    # a row alone in its block meets no other; hot blocks have more than one anyway
+    in_block = F.count(F.lit(1)).over(Window.partitionBy("h", F.when(F.col("hot"), F.col("id"))))
+    blocks = materialize(entries(leading, common, hot, shift, width, percent).withColumn("c", in_block).where("hot or c > 1").drop("c"), "blocks")
     links: list[DataFrame] = []
     done: list[DataFrame] = []
     labels = None
+    # a document that has several texts links their classes
+    several = members.where(F.col("doc_id").isNotNull()).groupBy("doc_id").agg(F.min("rep").alias("a"), F.max("rep").alias("z")).where("a <> z").select("doc_id", "a")
+    several = materialize(several.join(members.select("doc_id", F.col("rep").alias("b")), "doc_id").where("a <> b").select("a", "b").distinct(), "links")
+    if not several.isEmpty():
+        links.append(several)
+        labels = components(several)
     for rank, part in enumerate((blocks.where(F.pmod("h", F.lit(8)) == 0), blocks, blocks)):
         left = part.withColumn("c", F.col("id")) if labels is None else part.join(labels.withColumnRenamed("v", "id"), "id", "left").withColumn("c", F.coalesce("c", "id"))
         if labels is not None:
-            mixed_blocks = left.groupBy("h").agg(F.min("c").alias("lo"), F.max("c").alias("hi")).where("lo <> hi").select("h")
-            left = materialize(left.join(mixed_blocks, "h", "left_semi"), "blocks-left")
+            left = materialize(mixed_blocks(left), "blocks-left")
         if rank < 2:
             # some row, then the one with the least beside common columns: the nearest to what its block shares
-            pivot = F.min(F.struct((F.xxhash64("id") if rank == 0 else F.col("n") - F.col("k")).alias("x"), "id", "n", "r", "c")).over(block)
-            met = left.withColumn("p", pivot).select("id", "n", "r", "c", F.col("p.id").alias("other"), F.col("p.n").alias("m"), F.col("p.r").alias("s"), F.col("p.c").alias("d"))
+            pivot = F.min(F.struct((F.xxhash64("id") if rank == 0 else F.col("n") - F.col("k")).alias("x"), "id", "n", "r", "c"))
+            met = with_block(left, pivot, "p").select("id", "n", "r", "c", F.col("p.id").alias("other"), F.col("p.n").alias("m"), F.col("p.r").alias("s"), F.col("p.c").alias("d"))
         else:
-            largest = left.groupBy("h", "c").count().groupBy("h").agg(F.max(F.struct("count", "c")).alias("x")).select("h", F.col("x.c").alias("big"))
-            outside = left.join(largest, "h").where("c <> big").select("h", F.col("id").alias("other"), F.col("n").alias("m"), F.col("r").alias("s"), F.col("c").alias("d"), "big")
-            met = left.join(outside, "h").where((F.col("c") == F.col("big")) | (F.col("other") < F.col("id")))
+            met = outside_against_all(left)
         pairs = met.where((F.col("c") != F.col("d")) & (F.col("id") != F.col("other")) & bounded(percent)).select(F.col("other").alias("a"), F.col("id").alias("b")).distinct()
         for before in done:
             pairs = pairs.join(before, ["a", "b"], "left_anti")
@@ -290,23 +330,24 @@ def near_duplicates(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT)
             continue
         links.append(verified(texts, pairs, width, percent))
         labels = components(reduce(DataFrame.union, links), labels)
-    out = own.drop("bits").join(classes, "digest", "left")
-    if labels is not None:
-        out = out.join(labels.withColumnRenamed("v", "rep"), "rep", "left")
-    else:
-        out = out.withColumn("c", F.lit(None).cast("long"))
-    return out.select("doc_id", "n_shingles", F.when(F.col("doc_id").isNotNull(), F.coalesce("c", "rep", "doc_id")).alias("component_id"), F.coalesce("n_class", F.lit(1).cast("long")).alias("n_class"))
+    labelled = members.withColumn("c", F.lit(None).cast("long")) if labels is None else members.join(broadcast_if_small(labels.withColumnRenamed("v", "rep")), "rep", "left")
+    out = labelled.select("doc_id", "n_shingles", F.when(F.col("doc_id").isNotNull(), F.coalesce("c", "rep")).alias("component_id"), "n_class")
+    return out.unionByName(own.where(F.col("digest").isNull()).select("doc_id", "n_shingles", F.col("doc_id").alias("component_id"), F.lit(1).cast("long").alias("n_class")))
 
 
 def one_of_each(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT) -> DataFrame:
-    """The rows of docs, with all columns, whose doc_id is the smallest of its component; of rows that repeat a doc_id one stays."""
+    """The rows of docs, with all columns, whose doc_id is the smallest of its component; of rows that repeat a doc_id one stays, the same in every run."""
     found = materialize(near_duplicates(docs, width, percent).select("doc_id", "component_id"), "near-duplicates")
     gone = found.where("doc_id <> component_id").select("doc_id").distinct()
     repeated = found.where(F.col("doc_id").isNotNull()).groupBy("doc_id").count().where("count > 1").select("doc_id")
     left = docs.join(F.broadcast(gone) if gone.count() <= BROADCAST_IDS else gone, "doc_id", "left_anti").select(docs.columns)
     if repeated.isEmpty():
         return left
-    return left.join(repeated, "doc_id", "left_anti").select(docs.columns).union(left.join(repeated, "doc_id", "left_semi").select(docs.columns).dropDuplicates(["doc_id"]))
+    repeated = broadcast_if_small(repeated, BROADCAST_IDS)
+    # equal rows are taken together first, so a row that repeats very often is added up before it is shuffled
+    first = Window.partitionBy("doc_id").orderBy(F.xxhash64(*docs.columns), *(c for c, kind in docs.dtypes if not kind.startswith("map")))
+    once = left.join(repeated, "doc_id", "left_semi").select(docs.columns).distinct().withColumn("_first", F.row_number().over(first)).where(F.col("_first") == 1)
+    return left.join(repeated, "doc_id", "left_anti").select(docs.columns).unionByName(once.select(docs.columns))
 
 
 def op6_ngram_join(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -261,16 +261,22 @@ def test_decontaminate_brute_force_and_shuffle_path(spark):
                         ids.add(j)
         ids = sorted(str(j) for j in ids if j is not None)
         want[i] = (len(w), len(hit), len(ids), hashlib.sha256(",".join(ids).encode()).hexdigest(), bool(hit))
-    for most in (200_000, 0):
-        got = {r["doc_id"]: tuple(r)[1:6] for r in decontaminate(d, b, broadcast_windows=most).collect()}
+    for most, places in ((200_000, 1), (0, 1_000_000), (0, 3)):
+        got = {r["doc_id"]: tuple(r)[1:6] for r in decontaminate(d, b, broadcast_windows=most, salt_places=places).collect()}
         assert got == want
+    clash = d.withColumn("w", F.lit("x")).withColumn("items", F.lit(1)).withColumn("start", F.lit(2))
+    assert {r["doc_id"]: tuple(r)[1:6] for r in decontaminate(clash, b.withColumn("window", F.lit(0))).collect()} == want
     assert decontaminate(empty_docs(spark), b).count() == 0
     assert {r["n_hit"] for r in decontaminate(d, b.limit(0)).collect()} == {0}
 
 
-def test_near_duplicates_brute_force(spark):
+@pytest.mark.parametrize("hot", [1_000, 3])
+def test_near_duplicates_brute_force(spark, monkeypatch, hot):
+    from ontorank.llm import ngram_join
     from ontorank.llm.ngram_join import near_duplicates, one_of_each
 
+    monkeypatch.setattr(ngram_join, "HOT", hot)  # by 3, most blocks and classes are hot ones
+    monkeypatch.setattr(ngram_join, "COMMON", min(hot, 8))
     rng = random.Random(3)
     docs = []
     passage = [f"p{i}" for i in range(60)]
@@ -314,9 +320,25 @@ def test_near_duplicates_brute_force(spark):
     assert near_duplicates(empty_docs(spark)).count() == 0
 
 
-def test_mixing_edges(spark):
+def test_near_duplicates_of_documents_with_several_texts(spark):
+    from ontorank.llm.ngram_join import near_duplicates, one_of_each
+
+    a, b, c = (" ".join(f"{x}{i}" for i in range(40)) for x in "abc")
+    rows = [(7, a), (7, b), (3, b + " more"), (5, b), (9, a), (8, c), (None, a), (None, c + " x y z"), (None, None)]
+    df = spark.createDataFrame([(i, t, i) for i, t in rows], "doc_id long, text string, c long")
+    got = {(r["doc_id"], r["component_id"]) for r in near_duplicates(df).collect()}
+    assert got == {(7, 3), (3, 3), (5, 3), (9, 3), (8, 8), (None, None)} and near_duplicates(df).count() == len(rows)
+    assert sorted((r["doc_id"] or 0) for r in one_of_each(df).collect()) == [0, 0, 0, 3, 8]
+    twice = spark.createDataFrame([(1, a), (1, b), (1, a)], "doc_id long, text string")
+    assert one_of_each(twice).collect() == one_of_each(twice.repartition(3)).collect() and one_of_each(twice).count() == 1
+
+
+@pytest.mark.parametrize("sources", [1_000_000, 1])
+def test_mixing_edges(spark, monkeypatch, sources):
+    from ontorank.llm import mixing
     from ontorank.llm.mixing import mix
 
+    monkeypatch.setattr(mixing, "BROADCAST_SOURCES", sources)
     rng = random.Random(1)
     docs = [(i, " ".join("w" for _ in range(rng.randrange(30))), "en", rng.choice(["a", "b", "c", None]), "x") for i in range(3000)] + [(9000 + i, "big " * 200, "en", "hot", "x") for i in range(1500)]
     df = spark.createDataFrame(docs, DOCS)
