@@ -51,12 +51,12 @@ def shared_path(spark: SparkSession, what: str) -> str:
 _WRITTEN: list[str] = []
 
 
-def materialize(df: DataFrame, what: str) -> DataFrame:
-    """Writes df to the shared folder and reads it back: lineage ends there and survives lost executors."""
+def materialize(df: DataFrame, what: str, by: str | None = None) -> DataFrame:
+    """Writes df to the shared folder and reads it back: lineage ends there and survives lost executors. by: a column of few values whose rows are read apart."""
     spark = df.sparkSession
     path = shared_path(spark, what)
     _WRITTEN.append(path)
-    df.write.parquet(path)
+    (df.write.partitionBy(by) if by else df.write).parquet(path)
     return spark.read.schema(df.schema).parquet(path)
 
 

@@ -79,6 +79,7 @@ def decontaminate(docs: DataFrame, items: DataFrame, width: int = WIDTH, broadca
     parted = docs.select("doc_id", words(F.col("text")).alias("w"))
     vocabulary = found.select(F.explode("window").alias("word")).distinct()
     frequency = parted.select(F.explode("w").alias("word")).join(hint(vocabulary), "word", "left_semi").groupBy("word").agg(F.count(F.lit(1)).alias("seen"))
+    frequency = materialize(frequency, "word-frequency")  # read twice: to tell its size, and to join it
     met = matches(parted, index_of(found, frequency), width, small, salt_places)
     hit = F.col("items").isNotNull()
     by_doc = met.groupBy("doc_id").agg(

@@ -301,7 +301,7 @@ def near_duplicates(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT)
     bits = own.join(reps.withColumnRenamed("id", "doc_id"), ["doc_id", "digest"], "left_semi").select("doc_id", "n_shingles", "bits")
     # a row alone in its block meets no other; hot blocks have more than one anyway
     in_block = F.count(F.lit(1)).over(Window.partitionBy("h", F.when(F.col("hot"), F.col("id"))))
-    blocks = materialize(entries(leading, common, hot, shift, width, percent).withColumn("c", in_block).where("hot or c > 1").drop("c"), "blocks")
+    blocks = materialize(entries(leading, common, hot, shift, width, percent).withColumn("c", in_block).where("hot or c > 1").drop("c"), "blocks", "hot")
     links: list[DataFrame] = []
     done: list[DataFrame] = []
     labels = None
@@ -314,7 +314,7 @@ def near_duplicates(docs: DataFrame, width: int = WIDTH, percent: int = PERCENT)
     for rank, part in enumerate((blocks.where(F.pmod("h", F.lit(8)) == 0), blocks, blocks)):
         left = part.withColumn("c", F.col("id")) if labels is None else part.join(labels.withColumnRenamed("v", "id"), "id", "left").withColumn("c", F.coalesce("c", "id"))
         if labels is not None:
-            left = materialize(mixed_blocks(left), "blocks-left")
+            left = materialize(mixed_blocks(left), "blocks-left", "hot")
         if rank < 2:
             # some row, then the one with the least beside common columns: the nearest to what its block shares
             pivot = F.min(F.struct((F.xxhash64("id") if rank == 0 else F.col("n") - F.col("k")).alias("x"), "id", "n", "r", "c"))
