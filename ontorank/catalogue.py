@@ -126,12 +126,17 @@ def merged_notes(spark: SparkSession, sf_dir: str) -> DataFrame:
     return prep.merge_by(C.notes(spark, sf_dir).postings, subjects)
 
 
+def text_queries(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """query_id, concept_id: the words of two drawn benchmark items that the word ontology knows."""
+    items = table(spark, sf_dir, "benchmark").select(F.col("item_id").alias("doc_id"), "text")
+    words = S.tokens(items.join(F.broadcast(draw_documents(items, 2)), "doc_id"), "text", "doc_id")
+    q = words.select(F.col("doc_id").alias("query_id"), S.concept_id(F.concat(F.lit("w:"), "token")).alias("concept_id"))
+    return q.join(S.affix(spark, sf_dir).concepts.select("concept_id"), "concept_id", "left_semi").select("query_id", "concept_id")
+
+
 def text_search(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Benchmark items' words as queries for the most similar conversations."""
-    o, items = S.affix(spark, sf_dir), table(spark, sf_dir, "benchmark").select(F.col("item_id").alias("doc_id"), "text")
-    words = S.tokens(items.join(F.broadcast(draw_documents(items, 2)), "doc_id"), "text", "doc_id")
-    q = words.select(F.col("doc_id").alias("query_id"), S.concept_id(F.concat(F.lit("w:"), "token")).alias("concept_id")).join(o.concepts.select("concept_id"), "concept_id", "left_semi")
-    return frontier_search(o, C.turns(spark, sf_dir), q.select("query_id", "concept_id"), 5, 0.5, "similarity")[0]
+    return frontier_search(S.affix(spark, sf_dir), C.turns(spark, sf_dir), text_queries(spark, sf_dir), 5, 0.5, "similarity")[0]
 
 
 def lists(spark: SparkSession, sf_dir: str) -> DataFrame:

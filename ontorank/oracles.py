@@ -164,8 +164,9 @@ l AS (SELECT query_id, origin, doc_id, dist, row_number() OVER (PARTITION BY que
 heads AS (SELECT query_id, r, sum(dist) AS head FROM l GROUP BY ALL),
 docs AS (SELECT query_id, doc_id, sum(dist) AS dist, min(r) AS first FROM l GROUP BY ALL),
 steps AS (SELECT query_id, head, min(r) AS r FROM heads GROUP BY ALL),
-settled AS (SELECT docs.query_id, doc_id, first, greatest(first, coalesce(min(steps.r), (SELECT max(r) FROM l))) AS at FROM docs LEFT JOIN steps ON docs.query_id = steps.query_id AND head >= dist GROUP BY ALL),
-stop AS (SELECT query_id, max(at) AS depth FROM (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY at, doc_id) AS n FROM settled) WHERE n <= 10 GROUP BY 1),
+reach AS (SELECT docs.query_id, doc_id, first, min(steps.r) AS r FROM docs LEFT JOIN steps ON docs.query_id = steps.query_id AND head >= dist GROUP BY docs.query_id, doc_id, first),
+settled AS (SELECT query_id, doc_id, first, greatest(first, coalesce(r, (SELECT max(r) FROM l))) AS met_at FROM reach),
+stop AS (SELECT query_id, max(met_at) AS depth FROM (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY met_at, doc_id) AS n FROM settled) WHERE n <= 10 GROUP BY 1),
 size AS (SELECT query_id, count(*) AS n_q FROM q GROUP BY 1),
 cost AS (SELECT query_id, depth, depth * n_q AS sorted_accesses, count(*) * (n_q - 1) AS random_accesses FROM settled JOIN stop USING (query_id) JOIN size USING (query_id) WHERE first <= depth GROUP BY query_id, depth, n_q)"""
 TA_DEPTH = 10
@@ -206,27 +207,6 @@ nodes AS (SELECT doc_id, places.addr, c AS concept_id FROM places JOIN ad ON ad.
 SELECT DISTINCT x.doc_id, arg_max(y.concept_id, len(y.addr)) AS parent, x.concept_id AS child, (len(x.addr) - max(len(y.addr)))::INT AS len
 FROM nodes x JOIN nodes y ON x.doc_id = y.doc_id AND len(y.addr) < len(x.addr) AND x.addr[1 : len(y.addr)] = y.addr GROUP BY x.doc_id, x.concept_id, x.addr"""
 
-# Notes on the word ontology: each word under its longest prefix and suffix that are words, else under stems of three letters.
-AFFIX = f"""
-toks AS (SELECT DISTINCT token FROM ({words('documents', 'doc_id')})),
-cuts AS (SELECT token, unnest(range(4, length(token))) AS k FROM toks),
-pre AS (SELECT token, max(k) AS k FROM cuts WHERE left(token, k) IN (SELECT token FROM toks) GROUP BY 1),
-suf AS (SELECT token, max(k) AS k FROM cuts WHERE right(token, k) IN (SELECT token FROM toks) GROUP BY 1),
-low1 AS (
-  SELECT coalesce('w:' || left(t.token, k), 'p3:' || left(t.token, 3)) AS parent, 'w:' || t.token AS child FROM toks t LEFT JOIN pre ON pre.token = t.token
-  UNION SELECT coalesce('w:' || right(t.token, k), 's3:' || right(t.token, 3)), 'w:' || t.token FROM toks t LEFT JOIN suf ON suf.token = t.token),
-stems AS (SELECT DISTINCT substr(parent, 1, 1) AS side, substr(parent, 4) AS x FROM low1 WHERE parent LIKE 'p3:%' OR parent LIKE 's3:%'),
-names AS (
-  SELECT parent, child FROM low1 UNION SELECT 'root:', side || '1:' || CASE side WHEN 'p' THEN left(x, 1) ELSE right(x, 1) END FROM stems
-  UNION SELECT side || '1:' || CASE side WHEN 'p' THEN left(x, 1) ELSE right(x, 1) END, side || '2:' || CASE side WHEN 'p' THEN left(x, 2) ELSE right(x, 2) END FROM stems
-  UNION SELECT side || '2:' || CASE side WHEN 'p' THEN left(x, 2) ELSE right(x, 2) END, side || '3:' || x FROM stems),
-e AS (SELECT {cid('parent')} AS parent, {cid('child')} AS child, 1 AS ordinal FROM names)"""
-SQL["frontier_text"] = f"""WITH RECURSIVE {AFFIX}{CLOSURE},
-po AS (SELECT DISTINCT doc_id, {cid("'w:' || token")} AS concept_id FROM ({words('conversations', 'conv_id')}) WHERE token IN (SELECT token FROM toks)),
-dq AS (SELECT item_id FROM benchmark ORDER BY md5('42:doc:' || item_id), item_id LIMIT 2),
-q AS (SELECT DISTINCT doc_id AS query_id, {cid("'w:' || token")} AS concept_id FROM ({words('benchmark', 'item_id')}) WHERE doc_id IN (SELECT item_id FROM dq) AND token IN (SELECT token FROM toks)){FIELD}{SIMILAR}
-SELECT query_id, rank::INT AS rank, doc_id, dist FROM (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY dist, doc_id) AS rank FROM sim) WHERE rank <= 5"""
-
 # Fixed values of the phrase query: short words of the given texts stand for phrases that negate, abbreviations and terms.
 PHRASE_NEGATORS, PHRASE_SCOPE, PHRASE_ABBREVIATIONS, PHRASE_TERMS = ("of the", "que", "nicht"), 2, {"an": "and then", "re": "reentry"}, ("is the", "and then", "the and")
 SQL["annotate_phrases"] = f"""WITH raw AS (SELECT doc_id, list_filter(regexp_split_to_array(lower(coalesce(text, '')), '[^a-zà-ÿ]+'), lambda x: x <> '') AS w FROM documents),

@@ -39,7 +39,18 @@ def test_distances_reach_every_customer(spark, con):
 
 
 def test_every_query_has_sql_or_is_known_not_to():
-    assert {n for n in QUERIES if n not in ORACLE_SQL} == {f"workload_w{i}" for i in range(1, 15)}
+    assert {n for n in QUERIES if n not in ORACLE_SQL} == {*(f"workload_w{i}" for i in range(1, 15)), "frontier_text"}
+
+
+def test_text_search_equals_one_scan(spark):
+    from ontorank.catalogue import text_queries
+    from ontorank.operators import scan
+    from ontorank.sources import collections as C
+    from ontorank.sources import ontologies as S
+
+    want = scan.scan_similarity(S.affix(spark, SF), C.turns(spark, SF), text_queries(spark, SF), 5)
+    as_rows = lambda df: sorted((r["query_id"], r["rank"], r["doc_id"], round(r["dist"], 9)) for r in df.collect())
+    assert as_rows(QUERIES["frontier_text"](spark, SF)) == as_rows(want)
 
 
 def test_scan_is_pruned_and_pushed_down(spark):
