@@ -212,6 +212,8 @@ QUERIES: dict[str, Query] = {
     "ta_cost": threshold(1),
     "ta_accesses": lambda s, d: M.access_counts(threshold(1)(s, d)),
     "ta_similarity_cost": lambda s, d: baselines.threshold_similarity_cost(S.catalog(s, d), C.ordered(s, d), queries_for(s, d, "ord", "similarity", 2), TA_DEPTH),
+    "exhaustive_relevance_cust": ranked(baselines.exhaustive_search, "cust", "relevance", 2, "relevance"),
+    "exhaustive_pairtrie_cust": ranked(baselines.exhaustive_search, "cust", "relevance", 2, "relevance", "pairtrie"),
     "exhaustive_pairtrie": ranked(baselines.exhaustive_search, "cust", "similarity", 1, "similarity", "pairtrie"),
     "exhaustive_cust": ranked(baselines.exhaustive_search, "cust", "similarity", 2, "similarity", k=100),
     "frontier_similarity_k100": search("cust", "similarity", 1, k=100),

@@ -182,6 +182,8 @@ SQL |= {
         l2 AS ({TA_LISTS.format('asked')})
         SELECT query_id, (SELECT count(*) FROM q WHERE q.query_id = asked.query_id) * {TA_DEPTH} AS sorted_accesses, count(DISTINCT asked.doc_id) AS met, sum(r)::BIGINT AS list_reads
         FROM asked JOIN l2 ON l2.concept_id = asked.concept_id AND l2.doc_id = query_id GROUP BY query_id""",
+    "exhaustive_relevance_cust": top("rel", 10, 2, "cust"),
+    "exhaustive_pairtrie_cust": top("rel", 10, 2, "cust"),
     "exhaustive_pairtrie": top("sim", 10, 1, "cust"),
     "exhaustive_cust": top("sim", 100, 2, "cust"),
     "frontier_similarity_k100": top("sim", 100, 1, "cust"),
