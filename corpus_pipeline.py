@@ -13,7 +13,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ontorank.llm import decontaminate, language, mixing, ngram_join, toxicity
-from ontorank.llm.common import materialize, table
+from ontorank.llm.common import materialize, remove_written, table, written
 
 #: Languages of the corpus that the pipeline makes.
 LANGUAGES = ("en",)
@@ -50,7 +50,9 @@ ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
-    docs = table(spark, sf_dir, "documents")
+    docs, mark = table(spark, sf_dir, "documents"), written()
     for name, stage in STAGES[:-1]:
         docs = materialize(stage(spark, docs, sf_dir), f"stage-{name}")
+        # the stage's result is written: what led to it, the stage before included, isn't read any more
+        remove_written(spark, mark, written() - 1)
     return STAGES[-1][1](spark, docs, sf_dir)
