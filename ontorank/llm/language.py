@@ -36,6 +36,8 @@ LONG = 256
 #: Probability of a character that no piece covers.
 UNKNOWN = 1e-7
 BASE = np.uint64(0x9E3779B97F4A7C15)
+#: Any large odd number whose bits are mixed.
+MIX = np.uint64(0xD6E8FEB86659FD93)
 
 
 @dataclass
@@ -56,25 +58,33 @@ class Model:
         return self.languages, self.keys, self.prob, self.prior, self.longest
 
 
+def mixed(h: np.ndarray) -> np.ndarray:
+    """Spreads the hashes: as they are, a piece's last characters reach no high bit, and its first ones few of the low."""
+    with np.errstate(over="ignore"):
+        h = (h ^ (h >> np.uint64(32))) * MIX
+    return h ^ (h >> np.uint64(29))
+
+
 def finder(keys: np.ndarray) -> Callable[[np.ndarray], np.ndarray]:
     """Hashes to their numbers among keys (len(keys): not there): two direct tables, as large as it takes to hold every key in one of them."""
-    bits, number = max(8, (8 * len(keys)).bit_length()), np.arange(len(keys), dtype=np.int32)
+    bits, number, spread = max(8, (8 * len(keys)).bit_length()), np.arange(len(keys), dtype=np.int32), mixed(keys)
     while True:
         shift, mask = np.uint64(64 - bits), np.uint64((1 << bits) - 1)
         high, low = np.full(1 << bits, len(keys), np.int32), np.full(1 << bits, len(keys), np.int32)
-        high[keys >> shift] = number
-        rest = number[high[keys >> shift] != number]
-        low[keys[rest] & mask] = rest
-        if (low[keys[rest] & mask] == rest).all():
+        high[spread >> shift] = number
+        rest = number[high[spread >> shift] != number]
+        low[spread[rest] & mask] = rest
+        if (low[spread[rest] & mask] == rest).all():
             break
         bits += 1
     held = np.append(keys, np.uint64(0))
 
     def find(h: np.ndarray) -> np.ndarray:
-        at = high[h >> shift]
+        m = mixed(h)
+        at = high[m >> shift]
         miss = np.flatnonzero(held[at] != h)
         if len(miss):
-            other = low[h[miss] & mask]
+            other = low[m[miss] & mask]
             at[miss] = np.where(held[other] == h[miss], other, len(keys))
         return at
 

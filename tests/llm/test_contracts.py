@@ -125,6 +125,8 @@ def test_language_words_and_pieces_of_any_length(spark):
     # a language known by long words alone, and a piece of more characters than any short cut would allow
     m = fit({"a": {"donaudampfschifffahrtsgesellschaft" * 40: 5, "responsibilities": 3}, "b": {"xyz" * 300: 7}}, pieces)
     assert m.longest == max(map(len, pieces)) and len(m.keys) == len({p.lower() for p in pieces})
+    # the tables that pieces are found by are some megabytes
+    assert sum(x.cell_contents.nbytes for x in m.find.__closure__ if isinstance(x.cell_contents, np.ndarray)) < 32 << 20
     got = log_likelihood(pa.array(["donaudampf" * 2_000, "xyz" * 5_000, "responsibilities"]), m)
     from ontorank.llm import language
 
