@@ -32,6 +32,24 @@ def test_query_equals_sql(spark, con, name):
     assert got == sorted(tuple(plain(r[i]) for i in order) for r in cur.fetchall())
 
 
+def test_not_in_without_a_broadcast_of_its_keys(spark, tmp_path):
+    from ontorank.operators.relational import SUBQUERIES
+
+    part, items = "p_partkey long", "l_partkey long, l_returnflag string"
+    cases = {"plain": ([1, 2, 3, 3, None], [(1, "R"), (1, "R"), (2, "N"), (None, "N")]), "null": ([1, 2, None], [(1, "R"), (None, "R")]), "none": ([1, None], [(1, "N")]), "only-null": ([1, None], [(None, "R")])}
+    for name, (p, li) in cases.items():
+        spark.createDataFrame([(x,) for x in p], part).write.parquet(f"{tmp_path}/{name}/part.parquet")
+        spark.createDataFrame(li, items).write.parquet(f"{tmp_path}/{name}/lineitem.parquet")
+        c = duckdb.connect()
+        for t in ("part", "lineitem"):
+            c.execute(f"create view {t} as select * from '{tmp_path}/{name}/{t}.parquet/*.parquet'")
+        df = QUERIES["op_sub_in"](spark, f"{tmp_path}/{name}")
+        as_text = lambda rows: sorted(str(r[0]) for r in rows)
+        assert as_text(df.collect()) == as_text(c.execute(SUBQUERIES["sub_in"]).fetchall()), name
+        plan = df._jdf.queryExecution().sparkPlan().toString()
+        assert "SortMergeJoin" in plan and "BroadcastHashJoin" not in plan
+
+
 def test_distances_reach_every_customer(spark, con):
     want = {r[0] for r in con.execute("select distinct o_custkey from orders join lineitem on l_orderkey = o_orderkey").fetchall()}
     for name in ("doc_query_distance_all", "doc_doc_distance_all", "pairtrie_similarity_all"):
