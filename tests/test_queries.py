@@ -50,6 +50,36 @@ def test_not_in_without_a_broadcast_of_its_keys(spark, tmp_path):
         assert "SortMergeJoin" in plan and "BroadcastHashJoin" not in plan
 
 
+def test_pairwise_takes_a_concept_and_a_query_once(spark):
+    from ontorank.operators import baselines, distance
+    from ontorank.sources import ontologies as S
+
+    o = S.catalog(spark, SF)
+    ids = [r["concept_id"] for r in o.concepts.where("kind = 'part'").orderBy("concept_id").limit(60).collect()]
+    # pairs of three queries, one of them with an unknown concept and a repeated one; pair 999 has no document and 998 no query
+    rows = [(i, "d", c) for i in range(300) for c in ids[i % 5 : i % 5 + 30]] + [(i, "q", c) for i in range(300) for c in ids[20 * (i % 3) : 20 * (i % 3) + 20]]
+    rows += [(0, "q", -7), (0, "d", -8), (0, "q", ids[0]), (0, "d", ids[0]), (999, "q", ids[0]), (998, "d", ids[0])]
+    pairs = spark.createDataFrame(rows, "pair_id long, side string, concept_id long")
+    as_rows = lambda df: sorted((r["pair_id"], round(r["dist"], 9)) for r in df.collect())
+
+    def widest(plan) -> int:
+        """Rows of the operator that gave most."""
+        kind = plan.getClass().getSimpleName()
+        if kind == "AdaptiveSparkPlanExec":
+            return widest(plan.executedPlan())
+        if kind.endswith("QueryStageExec"):
+            return widest(plan.plan())
+        n, below = plan.metrics().get("numOutputRows"), plan.children()
+        return max([n.get().value() if n.isDefined() else 0, *(widest(below.apply(i)) for i in range(below.size()))])
+
+    for mode in ("relevance", "similarity"):
+        df = baselines.pairwise_distance(pairs, o, mode)
+        assert as_rows(df) == as_rows(distance.lift_distance(pairs, o, mode)) and df.count() == 300
+        df.collect()
+        # it made a row for each concept pair of each pair and common ancestor
+        assert 0 < widest(df._jdf.queryExecution().executedPlan()) < 2 * 300 * 30 * 20
+
+
 def test_distances_reach_every_customer(spark, con):
     want = {r[0] for r in con.execute("select distinct o_custkey from orders join lineitem on l_orderkey = o_orderkey").fetchall()}
     for name in ("doc_query_distance_all", "doc_doc_distance_all", "pairtrie_similarity_all"):
