@@ -80,6 +80,23 @@ def test_pairwise_takes_a_concept_and_a_query_once(spark):
         assert 0 < widest(df._jdf.queryExecution().executedPlan()) < 2 * 300 * 30 * 20
 
 
+def test_exhaustive_pair_trie_deals_bare_concepts(spark):
+    from ontorank.operators import baselines
+    from ontorank.plans.workloads import queries_for
+    from ontorank.sources import collections as C
+    from ontorank.sources import ontologies as S
+
+    o, c = S.catalog(spark, SF), C.customers(spark, SF)
+    as_rows = lambda df: sorted((r["query_id"], r["rank"], r["doc_id"], round(r["dist"], 9)) for r in df.collect())
+    for mode in ("relevance", "similarity"):
+        q = queries_for(spark, SF, "cust", mode, 3)
+        df = baselines.exhaustive_search(o, c, q, 20, mode, "pairtrie")
+        assert as_rows(df) == as_rows(baselines.exhaustive_search(o, c, q, 20, mode, "lift")) and df.count() == 60
+        # addresses went through shuffles, a row for each prefix of each of them
+        plan = df._jdf.queryExecution().optimizedPlan().toString()
+        assert "MapInArrow" in plan and "transform(" not in plan
+
+
 def test_distances_reach_every_customer(spark, con):
     want = {r[0] for r in con.execute("select distinct o_custkey from orders join lineitem on l_orderkey = o_orderkey").fetchall()}
     for name in ("doc_query_distance_all", "doc_doc_distance_all", "pairtrie_similarity_all"):
