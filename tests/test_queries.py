@@ -97,6 +97,25 @@ def test_exhaustive_pair_trie_deals_bare_concepts(spark):
         assert "MapInArrow" in plan and "transform(" not in plan
 
 
+def test_places_in_lists_make_no_row_for_a_document_and_a_list(spark):
+    from pyspark.sql import functions as F
+
+    from ontorank.operators import baselines
+    from ontorank.operators.ontology import ancestor_closure
+    from ontorank.plans.workloads import queries_for
+    from ontorank.sources import collections as C
+    from ontorank.sources import ontologies as S
+
+    o, c = S.catalog(spark, SF), C.ordered(spark, SF)
+    lists = baselines.distance_lists(o, c, queries_for(spark, SF, "ord", "similarity", 3)).cache()
+    at = lists.join(c.sizes.orderBy("doc_id").limit(7).select("doc_id"), "doc_id").select(F.col("doc_id").alias("query_id"), "concept_id", F.col("dist").alias("mine"), "rank")
+    want = {(r["query_id"], r["concept_id"]): r["rank"] for r in at.collect()}
+    wanted = lists.select("concept_id").distinct().join(ancestor_closure(o), "concept_id")
+    for cells in (1, 8_000_000):
+        df = baselines.list_places(o, c, wanted, at.drop("rank"), cells)
+        assert {(r["query_id"], r["concept_id"]): r["reads"] for r in df.collect()} == want and len(want) > 20
+
+
 def test_distances_reach_every_customer(spark, con):
     want = {r[0] for r in con.execute("select distinct o_custkey from orders join lineitem on l_orderkey = o_orderkey").fetchall()}
     for name in ("doc_query_distance_all", "doc_doc_distance_all", "pairtrie_similarity_all"):
