@@ -174,6 +174,45 @@ def test_precision_and_phases_of_a_search(spark):
         assert set(phases) == {"expand", "index", "bound", "distance"} and phases["expand"] > 0 and phases["index"] > 0
 
 
+def test_search_takes_few_jobs_for_many_probes(spark):
+    from ontorank.operators import scan
+    from ontorank.operators.search import frontier_search
+    from ontorank.plans.workloads import queries_for
+    from ontorank.sources import collections as C
+    from ontorank.sources import ontologies as S
+
+    o, c, q = S.catalog(spark, SF), C.ordered(spark, SF), queries_for(spark, SF, "ord", "relevance", 2)
+    as_rows = lambda df: sorted((r["query_id"], r["rank"], r["doc_id"], r["dist"]) for r in df.collect())
+    want = as_rows(scan.scan_search(o, c, q, 5))
+    frontier_search(o, c, q, 5)  # makes the indexes
+    # read: many at a time, and so few that heads must be read anew; both ways of touching documents
+    for read, near, most in ((2048, 0.05, 60), (64, 0.05, 10_000), (2048, 0.0, 60), (2048, 1.0, 60)):
+        with pytest.MonkeyPatch.context() as m:
+            m.setattr("ontorank.operators.search.READ", read)
+            m.setattr("ontorank.operators.search.NEAR", near)
+            spark.sparkContext.setJobGroup(f"search-{read}-{near}", "")
+            top, trace = frontier_search(o, c, q, 5, 0.25, batch=1, reuse_covered=False)
+            jobs = len(spark.sparkContext.statusTracker().getJobIdsForGroup(f"search-{read}-{near}"))
+            spark.sparkContext.setLocalProperty("spark.jobGroup.id", None)
+        probes = sum(r["p"] for r in trace.groupBy("query_id").agg({"probes": "max"}).toDF("query_id", "p").collect())
+        # it ran several jobs for each probe
+        assert as_rows(top) == want and probes > 20 and 0 < jobs < most, (read, near, probes, jobs)
+
+
+def test_walks_are_shared_in_parts(spark, monkeypatch):
+    from ontorank.operators.search import frontier_search
+    from ontorank.plans.workloads import queries_for
+    from ontorank.sources import collections as C
+    from ontorank.sources import ontologies as S
+
+    o, c, q = S.catalog(spark, SF), C.customers(spark, SF), queries_for(spark, SF, "cust", "similarity", 2)
+    as_rows = lambda df: sorted(tuple(x for n, x in r.asDict().items() if not n.startswith("seconds")) for r in df.collect())
+    whole = [as_rows(df) for df in frontier_search(o, c, q, 5, 0.5, "similarity")]
+    monkeypatch.setattr("ontorank.operators.search.CELLS", 1)
+    monkeypatch.setattr("ontorank.operators.search.TASK_CELLS", 1)
+    assert [as_rows(df) for df in frontier_search(o, c, q, 5, 0.5, "similarity")] == whole
+
+
 def test_shared_folder_and_indexes(spark, tmp_path):
     from ontorank import session
 
