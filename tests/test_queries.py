@@ -97,6 +97,26 @@ def test_exhaustive_pair_trie_deals_bare_concepts(spark):
         assert "MapInArrow" in plan and "transform(" not in plan
 
 
+def test_exhaustive_pair_trie_broadcasts_no_addresses(spark, monkeypatch):
+    from ontorank.operators import baselines
+    from ontorank.plans.workloads import queries_for
+    from ontorank.sources import collections as C
+    from ontorank.sources import ontologies as S
+
+    o, c = S.catalog(spark, SF), C.customers(spark, SF)
+    as_rows = lambda df: sorted((r["query_id"], r["rank"], r["doc_id"], round(r["dist"], 9)) for r in df.collect())
+    # documents and queries in parts, too
+    for cells in (8_000_000, 1):
+        monkeypatch.setattr("ontorank.operators.pairtrie.TASK_CELLS", cells)
+        monkeypatch.setattr("ontorank.operators.pairtrie.CELLS", cells)
+        for mode in ("relevance", "similarity"):
+            q = queries_for(spark, SF, "cust", mode, 3)
+            df = baselines.exhaustive_search(o, c, q, 20, mode, "pairtrie")
+            assert as_rows(df) == as_rows(baselines.exhaustive_search(o, c, q, 20, mode, "lift"))
+            # the driver built a table of all concepts' addresses
+            assert "Join" not in df._jdf.queryExecution().optimizedPlan().toString()
+
+
 def test_places_in_lists_make_no_row_for_a_document_and_a_list(spark):
     from pyspark.sql import functions as F
 
