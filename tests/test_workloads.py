@@ -26,6 +26,14 @@ def test_settings_share_a_start(spark, monkeypatch):
     assert figures(got) == figures(want) and all(x[4] >= 0 for x in got if x[3].startswith("seconds"))
 
 
+def test_settings_build_their_plans_once(spark, monkeypatch):
+    built = []
+    monkeypatch.setattr(W.S, "catalog", lambda *x, f=S.catalog: built.append(x) or f(*x))
+    got = W.w4(spark, SF, 1, (0.9, 1.0), ("ord",)).collect()
+    assert len(built) == 1
+    assert {r["setting"] for r in got} == {f"ord similarity k=10 n_q=5 err={e}" for e in (0.9, 1.0)}
+
+
 def test_closure_climbed_by_the_driver(spark, monkeypatch):
     children = {"phase": S.PHASE, "figure": S.FIGURE, "cycle": {"r": ["a"], "a": ["b", "d"], "b": ["c"], "c": ["a"]}}
     found = {name: as_rows(ontology.ancestor_closure(S.from_children(spark, c, (name, "climbed"), validate=False))) for name, c in children.items()}
