@@ -1,6 +1,8 @@
 """Searches of the same queries share their start; indexes and rankings that the workloads rest on."""
 
-from ontorank.operators import ontology, search
+import pytest
+
+from ontorank.operators import baselines, ontology, scan, search
 from ontorank.plans import workloads as W
 from ontorank.sources import ontologies as S
 
@@ -40,3 +42,22 @@ def test_closure_climbed_by_the_driver(spark, monkeypatch):
     monkeypatch.setattr(ontology, "climbed", lambda o: None)
     for name, c in children.items():
         assert found[name] == as_rows(ontology.ancestor_closure(S.from_children(spark, c, (name, "levels"), validate=False))), name
+
+
+@pytest.mark.parametrize("mode", ["relevance", "similarity"])
+def test_lift_and_scan_in_tasks(spark, monkeypatch, mode):
+    o, c, q = S.catalog(spark, SF), W.collection_of(spark, SF, "cust"), W.queries_for(spark, SF, "cust", mode, 3)
+    q = q.union(spark.createDataFrame([(0, -5), (77, -5)], "query_id long, concept_id long"))
+    got = baselines.exhaustive_search(o, c, q, 7, mode, "lift")
+    plan = got._jdf.queryExecution().sparkPlan().toString()
+    assert "MapInArrow" in plan and "Join" not in plan
+    one = as_rows((scan.scan_search if mode == "relevance" else scan.scan_similarity)(o, c, q, 7))
+    few = as_rows(baselines.lift_search(c, baselines.shared_lifts(o, q.distinct()), 7, mode, cells=20_000))
+    refined = scan.refine_search(o, c, q, 7)[0] if mode == "similarity" else None
+    assert refined is None or "MapInArrow" in refined._jdf.queryExecution().sparkPlan().toString()
+    refined = refined and as_rows(refined)
+    for module in (baselines, scan):
+        monkeypatch.setattr(module, "shared_lifts", lambda *x: None)
+    want = as_rows(baselines.exhaustive_search(o, c, q, 7, mode, "lift"))
+    assert len(want) == 21 and as_rows(got) == want and one == want and few == want
+    assert refined is None or refined == want == as_rows(scan.refine_search(o, c, q, 7)[0])
