@@ -1,6 +1,7 @@
 """Searches of the same queries share their start; indexes and rankings that the workloads rest on."""
 
 import pytest
+from pyspark.core.broadcast import Broadcast
 
 from ontorank.operators import baselines, ontology, scan, search
 from ontorank.plans import workloads as W
@@ -61,3 +62,40 @@ def test_lift_and_scan_in_tasks(spark, monkeypatch, mode):
     want = as_rows(baselines.exhaustive_search(o, c, q, 7, mode, "lift"))
     assert len(want) == 21 and as_rows(got) == want and one == want and few == want
     assert refined is None or refined == want == as_rows(scan.refine_search(o, c, q, 7)[0])
+
+
+def test_walks_and_tries_read_lists_without_a_shuffle(spark, monkeypatch):
+    o, c, queries = W.prepared(spark, SF, "ord", "relevance", 2)
+    ontology.ancestor_lists(o), ontology.address_lists(o), c.forward
+    plans, kind = [], type(o.edges)
+    monkeypatch.setattr(kind, "mapInArrow", lambda self, *x, f=kind.mapInArrow: (lambda df: plans.append(df) or df)(f(self, *x)))
+    search.start(o, queries).close()
+    baselines.exhaustive_search(o, c, queries, 3, "relevance", "pairtrie")
+    assert len(plans) == 3 and all("Exchange" not in p._jdf.queryExecution().executedPlan().toString() for p in plans)
+
+
+def test_addresses_descended_by_the_driver(spark, monkeypatch):
+    children = {"phase": S.PHASE, "figure": S.FIGURE, "lone": {"r": ["a"]}}
+    found = {name: as_rows(ontology.path_addresses(S.from_children(spark, c, (name, "descended")))) for name, c in children.items()}
+    with pytest.raises(ontology.OntologyError):
+        ontology.path_addresses(S.from_children(spark, S.PHASE, ("phase", "many")), 10)
+    monkeypatch.setattr(ontology, "descended", lambda *x: None)
+    for name, c in children.items():
+        assert found[name] == as_rows(ontology.path_addresses(S.from_children(spark, c, (name, "by levels")))), name
+
+
+@pytest.mark.parametrize("mode", ["relevance", "similarity"])
+def test_trie_nodes_of_address_lists(spark, mode):
+    o, c = S.phase(spark), W.C.Collection.of(spark.createDataFrame([(d, x) for d in range(9) for x in range(1 + d % 3, 16, 1 + d)], "doc_id long, concept_id long"), ("phase", "nodes", mode))
+    q = spark.createDataFrame([(1, 3), (1, 9), (2, 14), (3, 99)], "query_id long, concept_id long")
+    got = baselines.exhaustive_search(o, c, q, 4, mode, "pairtrie")
+    assert as_rows(got) == as_rows(baselines.exhaustive_search(o, c, q, 4, mode, "lift"))
+
+
+def test_single_runs_leave_nothing_shared(spark, monkeypatch):
+    shared, gone, context = [], [], type(spark.sparkContext)
+    monkeypatch.setattr(context, "broadcast", lambda self, x, f=context.broadcast: (lambda b: shared.append(b) or b)(f(self, x)))
+    monkeypatch.setattr(Broadcast, "destroy", lambda self, *x, f=Broadcast.destroy: gone.append(self) or f(self, *x))
+    times = W.single_times(spark, SF, "ord", "relevance", 2).groupBy("method").count()
+    assert as_rows(times) == [("exhaustive", 2), ("frontier", 2), ("scan", 2)]
+    assert len(shared) >= 6 and {id(b) for b in shared} == {id(b) for b in gone}
