@@ -4,6 +4,7 @@ import pytest
 from pyspark.core.broadcast import Broadcast
 
 from ontorank.operators import baselines, ontology, scan, search
+from ontorank.plans import measures as M
 from ontorank.plans import workloads as W
 from ontorank.sources import ontologies as S
 
@@ -99,3 +100,18 @@ def test_single_runs_leave_nothing_shared(spark, monkeypatch):
     times = W.single_times(spark, SF, "ord", "relevance", 2).groupBy("method").count()
     assert as_rows(times) == [("exhaustive", 2), ("frontier", 2), ("scan", 2)]
     assert len(shared) >= 6 and {id(b) for b in shared} == {id(b) for b in gone}
+
+
+@pytest.mark.parametrize("probed", [True, False])
+def test_search_figures_take_no_job(spark, probed):
+    rows = [(q, level, 10 * q + level, 5, level * q * probed, level, level * probed, None, 1.0, 0.5 * q, 0.25, 0.0, 2.0 * level) for q in (1, 2, 5) for level in range(q + 1)]
+    trace = search.told(spark, rows, search.TRACE)
+    assert trace.collect() == spark.createDataFrame(rows, search.TRACE).collect() and search.told(spark, [], search.TOPK).collect() == []
+    profile, cost, precise, phases = (f(trace).collect() if f is not M.phase_times else f(trace) for f in (M.trace_profile, M.probe_count, M.probe_precision, M.phase_times))
+    spark.sparkContext.setJobGroup(f"figures {probed}", "")
+    got = M.search_figures(trace)
+    jobs = spark.sparkContext.statusTracker().getJobIdsForGroup(f"figures {probed}")
+    spark.sparkContext.setLocalProperty("spark.jobGroup.id", None)
+    mean = lambda x: sum(x) / len(x) if x else None
+    want = {"probes": mean([r["probes"] for r in cost]), "covered": mean([r["covered"] for r in cost]), "levels": mean([r["levels"] for r in profile]), "frontier_peak": float(max(r["frontier_peak"] for r in profile)), "precision": mean([r["precision"] for r in precise if r["precision"] is not None])}
+    assert got == pytest.approx(want | {f"seconds_{p}": x for p, x in phases.items()}) and list(jobs) == []
