@@ -115,3 +115,19 @@ def test_search_figures_take_no_job(spark, probed):
     mean = lambda x: sum(x) / len(x) if x else None
     want = {"probes": mean([r["probes"] for r in cost]), "covered": mean([r["covered"] for r in cost]), "levels": mean([r["levels"] for r in profile]), "frontier_peak": float(max(r["frontier_peak"] for r in profile)), "precision": mean([r["precision"] for r in precise if r["precision"] is not None])}
     assert got == pytest.approx(want | {f"seconds_{p}": x for p, x in phases.items()}) and list(jobs) == []
+
+
+@pytest.mark.parametrize("mode", ["relevance", "similarity"])
+def test_lifts_of_a_large_ontology_stay_in_tasks(spark, monkeypatch, mode):
+    # 8 million lifts were the limit: beyond it all postings' ancestors and all bounds were shuffled and written
+    o, c, q = S.catalog(spark, SF), W.collection_of(spark, SF, "cust"), W.queries_for(spark, SF, "cust", mode, 3)
+    monkeypatch.setattr(baselines, "remembered", lambda spark, key, make, f=baselines.remembered: 12_000_000 if key[-1] == "lifts in all" else f(spark, key, make))
+    assert baselines.LIFTS >= 24_000_000 and baselines.shared_lifts(o, q, 1) is None
+    asked = q.union(spark.createDataFrame([(r["query_id"], -x) for r in q.select("query_id").distinct().collect() for x in range(1, 40)], "query_id long, concept_id long"))
+    want = as_rows(baselines.exhaustive_search(o, c, q, 5, mode, "pairtrie"))
+    assert as_rows(baselines.exhaustive_search(o, c, asked, 5, mode, "lift")) == want
+    if mode == "similarity":
+        top, candidates = scan.refine_search(o, c, asked, 5)
+        assert "Join" not in top._jdf.queryExecution().sparkPlan().toString()
+        # concepts that the ontology doesn't know raised the bounds above distances
+        assert as_rows(top) == want and all(r["candidates"] >= 5 for r in candidates.collect()) and candidates.count() == 3
