@@ -131,3 +131,43 @@ def test_lifts_of_a_large_ontology_stay_in_tasks(spark, monkeypatch, mode):
         assert "Join" not in top._jdf.queryExecution().sparkPlan().toString()
         # concepts that the ontology doesn't know raised the bounds above distances
         assert as_rows(top) == want and all(r["candidates"] >= 5 for r in candidates.collect()) and candidates.count() == 3
+
+
+def test_queries_share_a_trie_where_nodes_are_few(spark, monkeypatch):
+    # a large ontology made a pass over all documents for each query, as if a concept listed nodes for each of the queries' concepts
+    from ontorank.operators import pairtrie
+
+    made = []
+    monkeypatch.setattr(pairtrie, "_by_trie", lambda *x, f=pairtrie._by_trie: made.append(x) or f(*x))
+    o, c, q = S.catalog(spark, SF), W.collection_of(spark, SF, "ord"), W.queries_for(spark, SF, "ord", "relevance", 5, 19)
+    held = ontology.address_lists(o).collect()
+    monkeypatch.setattr(pairtrie, "CELLS", sum(1 + sum(len(a) for a in r["addrs"]) for r in held))
+    assert pairtrie.CELLS < 8 * len(held) * 19
+    got = as_rows(baselines.exhaustive_search(o, c, q, 4, "relevance", "pairtrie"))
+    assert len(made) == 1 and got == as_rows(baselines.exhaustive_search(o, c, q, 4, "relevance", "lift"))
+
+
+def test_collection_is_written_once(spark, monkeypatch):
+    from ontorank import session
+
+    rows = [(1, 5), (1, 5), (2, 5), (2, None), (None, 7), (2, 8)]
+    written = []
+    monkeypatch.setattr(session, "cut", lambda df, f=session.cut: written.append(df) or f(df))
+    c = W.C.Collection.of(spark.createDataFrame(rows, "doc_id long, concept_id long"), ("written once",))
+    assert as_rows(c.postings) == [(1, 5), (2, 5), (2, 8)] and as_rows(c.sizes) == [(1, 1), (2, 2)]
+    assert sorted((r["doc_id"], sorted(r["concepts"])) for r in c.forward.collect()) == [(1, [5]), (2, [5, 8])] and len(written) == 1
+
+
+@pytest.mark.parametrize("mode", ["relevance", "similarity"])
+def test_candidates_are_cut_to_what_is_read(spark, mode):
+    o, c, q = W.prepared(spark, SF, "ord", mode, 2)
+    with W.begun(spark, SF, "ord", mode, 2) as begun:
+        w = begun.parts[0]
+        state = {x: search.Query(n) for x, n in begun.sizes.items()}
+        for level in range(5):
+            few, n = search.candidates(w, c, mode, level, state, w.queries, 7)
+            most, m = search.candidates(w, c, mode, level, state, w.queries, 10**6)
+            assert n == m and all(few[x] == most[x][:7] and most[x] == sorted(most[x]) for x in w.queries)
+            for x in w.queries:
+                state[x].past.append((level, 8.0, *(most[x][9][:2] if len(most[x]) > 9 else (float("-inf"), 0))))
+        assert all(len(x) == n[y] for y, x in most.items()) and sum(n.values())
